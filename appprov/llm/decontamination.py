@@ -56,7 +56,12 @@ class WordHash:
             return np.fromiter(map(kept.__getitem__, words), np.uint64, n)
 
 
-_hashes = WordHash()
+_kept = WordHash()
+
+
+def word_hashes(words: list[bytes]) -> np.ndarray:
+    """With what this process has kept: functions sent to workers refer to this one, not to a copy of the cache."""
+    return _kept(words)
 
 
 def shingles(hashes: np.ndarray, size: int) -> np.ndarray:
@@ -82,7 +87,7 @@ class Index:
         self.parts = []  # for each window: shingle size and shingle hashes
         for words in self.windows:
             own = min(size, len(words))
-            self.parts.append((own, shingles(_hashes(list(words)), own)))
+            self.parts.append((own, shingles(word_hashes(list(words)), own)))
         self.sizes = sorted({own for own, _ in self.parts})
         self.tokens = {own: np.unique(np.concatenate([t for o, t in self.parts if o == own])) for own in self.sizes}
 
@@ -99,7 +104,7 @@ class Index:
 
     def match(self, words: list[bytes]) -> tuple[int, list[int]]:
         """Words hit, and the items whose windows occur."""
-        hashes = _hashes(words)
+        hashes = word_hashes(words)
         hit, owners = None, set()
         for own, keys in self.keys.items():
             tokens = shingles(hashes, own)
@@ -126,7 +131,7 @@ def _count(index):
         for whole in batches:
             for batch in slices(whole, "text"):
                 for text in raw(batch.column("text")):
-                    hashes = _hashes(words_of(text))
+                    hashes = word_hashes(words_of(text))
                     for own, known in block.tokens.items():
                         tokens = shingles(hashes, own)
                         if len(tokens):

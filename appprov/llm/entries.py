@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from appprov.llm import best_fit, decontamination, exact_dedup, simhash
+from appprov.llm import best_fit, decontamination, exact_dedup, line_dedup, quality, simhash, toxicity
 from appprov.llm.common import table
 
 
@@ -22,8 +22,20 @@ def op7_exact_dedup(spark, sf_dir):
     return exact_dedup.exact_dedup(table(spark, sf_dir, "documents"))
 
 
+def op8_line_dedup(spark, sf_dir):
+    return line_dedup.line_dedup(table(spark, sf_dir, "documents"), stable=True)
+
+
+def op9_toxicity(spark, sf_dir):
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op10_quality(spark, sf_dir):
+    return quality.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries():
-    own = (op2_decontamination, op3_best_fit_packing, op5_simhash, op7_exact_dedup)
+    own = (op2_decontamination, op3_best_fit_packing, op5_simhash, op7_exact_dedup, op8_line_dedup, op9_toxicity, op10_quality)
     return {f.__name__: f for f in own}
 
 

@@ -1,59 +1,86 @@
 """Token ids of whole texts by a public tokenizer file, fast through a cache of words.
 
-Valid for tokenizers whose pieces never span white space and that drop white space, as `word_bpe_49k.json`:
-then the ids of a text are those of its words, one after the other.
+Valid for tokenizers whose pieces never span white space and that drop white space, lower-case letters and split
+runs of letters from what follows, as `word_bpe_49k.json`: the ids of a text are those of its words, one after
+the other, and those of a word are those of its leading letters and of the marks after them.
 """
 
 from __future__ import annotations
 
 import os
+import struct
+import unicodedata
 
 import numpy as np
 
 _coders: dict[str, "WordCoder"] = {}
+MARKS = b".,;:!?*$%&#|)"
+
+
+def byte_letters() -> list[str]:
+    """The printable character that stands for each byte in byte-level vocabularies."""
+    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    out, spare = [], 256
+    for b in range(256):
+        out.append(chr(b) if b in plain else chr(spare))
+        spare += b not in plain
+    return out
 
 
 class WordCoder:
-    """bytes of a text -> its ids as little-endian unsigned 32-bit bytes.  The cache is bounded."""
+    """Bytes of a text -> its ids as little-endian unsigned 32-bit bytes.  The caches are bounded."""
 
-    MOST, LONG = 300_000, 48
+    MOST, LONG = 400_000, 48
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.cache: dict[bytes, bytes] = {}
-
-    def _fresh(self, words: list[bytes]) -> None:
-        if len(self.cache) + len(words) > self.MOST:
-            self.cache.clear()
-        for at in range(0, len(words), 4096):
-            part = words[at : at + 4096]
-            coded = self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in part], add_special_tokens=False)
-            self.cache.update((w, np.array(c.ids, "<u4").tobytes()) for w, c in zip(part, coded))
+        self.letters = dict(enumerate(byte_letters()))
+
+    def _whole(self, word: str) -> bytes:
+        return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _fresh(self, word: bytes) -> bytes:
+        """The ids of a word that isn't in the cache."""
+        core = word.rstrip(MARKS)
+        if core is not word and len(core) < len(word) and core and core.decode("utf-8", "replace")[-1].isalpha():
+            marks = word[len(core) :]
+            if (tail := self.cache.get(marks)) is None:
+                tail = self.cache[marks] = self._whole(marks.decode())
+            return (self.cache.get(core) or self._fresh(core)) + tail
+        text = word.decode("utf-8", "replace")
+        if text.isalpha() and text == text.lower() and (text.isascii() or unicodedata.is_normalized("NFC", text)):
+            # one run of letters, as the normaliser would leave it: straight to the merges
+            ids = [t.id for t in self.model.tokenize(text if text.isascii() else word.decode("latin-1").translate(self.letters))]
+            coded = struct.pack(f"<{len(ids)}I", *ids)
+        else:
+            coded = self._whole(text)
+        if len(word) <= self.LONG:
+            self.cache[word] = coded
+        return coded
 
     def encode(self, texts: list[bytes | None]) -> list[bytes]:
-        split = [(t or b"").split() for t in texts]
         known = self.cache
-        need = {w for words in split for w in words if w not in known}
-        if need:
-            self._fresh(sorted(w for w in need if len(w) <= self.LONG))
-        longer = {}
-        for w in need:
-            if len(w) > self.LONG:
-                longer[w] = np.array(self.tokenizer.encode(w.decode("utf-8", "replace"), add_special_tokens=False).ids, "<u4").tobytes()
+        if len(known) > self.MOST:
+            known.clear()
         out = []
-        for words in split:
+        for text in texts:
+            # the tokenizer lower-cases, too, but looks for special tokens before
+            words = [] if text is None else (text if b"<|" in text else text.lower()).split()
             try:
                 out.append(b"".join(map(known.__getitem__, words)))
-            except KeyError:  # a long word, or one that clearing the cache took
+            except KeyError:
                 parts = []
                 for w in words:
-                    if (x := known.get(w)) is None and (x := longer.get(w)) is None:
-                        self._fresh([w])
-                        x = known[w]
-                    parts.append(x)
+                    if (ids := known.get(w)) is None:
+                        ids = self._fresh(w)
+                        if len(w) <= self.LONG:
+                            known[w] = ids
+                    parts.append(ids)
                 out.append(b"".join(parts))
         return out
 
