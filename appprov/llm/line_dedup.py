@@ -19,6 +19,8 @@ first lose their lines.  All other columns are kept, whatever their names.
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -26,46 +28,55 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from appprov.llm.common import raw, slices, written
-from appprov.llm.decontamination import word_hashes
 
-BITMAP = 1 << 24
+CELLS = 1 << 24  # bits of the bitmaps that are broadcast: 2 MB, whatever the input's size
+SLICE = 1 << 20  # bytes of text that are hashed at once
+FLUSH = 1 << 20  # tokens that a task holds before it ships them
+_powers: dict[str, np.ndarray] = {}
+
+
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd number and of its inverse, modulo 2**64; kept per process."""
+    if len(_powers.get("up", ())) < n:
+        up = 0x9E3779B97F4A7C15
+        for name, base in (("up", up), ("down", pow(up, -1, 1 << 64))):
+            out = np.full(n, np.uint64(base))
+            out[0] = 1
+            _powers[name] = np.multiply.accumulate(out)
+        _powers["bytes"] = np.array([xxhash.xxh3_64_intdigest(bytes([b])) for b in range(256)], np.uint64)
+    return _powers["up"], _powers["down"]
 
 
 def lines_of(text: bytes | None):
-    """(line number, words) of the lines that have words."""
+    """(line number, normalised line) of the lines that have words."""
     if text:
         for k, line in enumerate(text.lower().split(b"\n")):
             if words := line.split():
-                yield k, words
-
-
-def digest(words: list[bytes]) -> bytes:
-    return xxhash.xxh3_128_digest(b" ".join(words))
-
-
-def tokens_of(lines: list[list[bytes]], size: int) -> tuple[np.ndarray, np.ndarray]:
-    """(line, token) of the distinct tokens of all lines, sorted by line, then token."""
-    lengths = np.fromiter(map(len, lines), np.int64, len(lines))
-    hashes = word_hashes([w for words in lines for w in words])
-    starts = np.cumsum(lengths) - lengths
-    multiplier = np.uint64(0x9E3779B97F4A7C15)
-    owners, tokens = [], []
-    folded = np.zeros(len(hashes), np.uint64)  # at place i: the words i .. i + k - 1
-    for k in range(1, size + 1):
-        n = len(hashes) - k + 1
-        if n <= 0:
-            break
-        folded = folded[:n] * multiplier + hashes[k - 1 :]
-        if k < size:
-            own = np.flatnonzero(lengths == k)
-            at = starts[own]
-        else:
-            own = np.repeat(np.arange(len(lines)), np.maximum(lengths - size + 1, 0))
-            count = np.maximum(lengths - size + 1, 0)
-            at = np.arange(len(own)) - np.repeat(np.cumsum(count) - count, count) + np.repeat(starts, count)
-        owners.append(own)
-        tokens.append((folded[at] ^ (folded[at] >> np.uint64(29))) + np.uint64(k))
-    owner, token = np.concatenate(owners), np.concatenate(tokens).view(np.int64)
+                yield k, b" ".join(words)
+
+
+def tokens_of(lines: list[bytes], size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(line, token) of the distinct tokens of all normalised lines, sorted by line, then token.
+
+    A token is the hash of its words' bytes: differences of one running polynomial hash of all lines.
+    """
+    data = np.frombuffer(b"\n".join(lines) + b"\n", np.uint8)
+    up, down = powers(len(data) + 1)
+    running = np.zeros(len(data) + 1, np.uint64)
+    np.cumsum(_powers["bytes"][data] * up[: len(data)], out=running[1:])
+    ends = np.flatnonzero((data == 32) | (data == 10))
+    starts = np.concatenate(([0], ends[:-1] + 1))
+    last = np.flatnonzero(data[ends] == 10)  # the last word of each line
+    n = np.diff(np.concatenate(([-1], last)))
+    first = last - n + 1
+    count = np.maximum(n - size + 1, 1)
+    owner = np.repeat(np.arange(len(lines)), count)
+    place = np.arange(len(owner)) - np.repeat(np.cumsum(count) - count, count) + np.repeat(first, count)
+    stop = ends[np.minimum(place + size - 1, last[owner])]
+    begin = starts[place]
+    token = (running[stop] - running[begin]) * down[begin]
+    token = (token ^ (token >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
+    token = (token ^ (token >> np.uint64(29))).view(np.int64)
     order = np.lexsort((token, owner))
     owner, token = owner[order], token[order]
     new = np.ones(len(owner), bool)
@@ -82,27 +93,25 @@ def _occurrences(batches):
         for batch in slices(whole, "text"):
             keys, docs, rows, numbers = [], [], [], []
             for doc, row, text in zip(batch.column("d").to_pylist(), batch.column("r").to_pylist(), raw(batch.column("text"))):
-                for k, words in lines_of(text):
-                    keys.append(digest(words))
+                for k, line in lines_of(text):
+                    keys.append(xxhash.xxh3_128_digest(line))
                     docs.append(doc)
                     rows.append(row)
                     numbers.append(k)
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(docs, pa.int64()), pa.array(rows, pa.int64()), pa.array(numbers, pa.int32())], names=["key", "d", "r", "l"])
 
 
-def _fresh_lines(batch, seen: set[bytes], accept=None, most: int = 200_000):
+def _fresh_lines(batch, seen: set[bytes], accept=None, most: int = 100_000):
     """Lines of a batch, without most of those that this task had before; and their digests."""
     lines, keys = [], []
     for text in raw(batch.column("text")):
-        for _, words in lines_of(text):
-            key = digest(words)
-            if accept is not None and not accept(key):
-                continue
-            if key not in seen:
+        for _, line in lines_of(text):
+            key = xxhash.xxh3_128_digest(line)
+            if key not in seen and (accept is None or accept(key)):
                 if len(seen) >= most:
                     seen.clear()
                 seen.add(key)
-                lines.append(words)
+                lines.append(line)
                 keys.append(key)
     return lines, keys
 
@@ -112,13 +121,66 @@ def _short(keys: list[bytes]) -> np.ndarray:
     return np.frombuffer(b"".join(k[:8] for k in keys), "<i8")
 
 
-def _prefixes(size: int, percent: int):
-    """(token, h): the prefix of every line in the order of tokens' hashes; h is half the line's digest."""
+def _bucket(token: np.ndarray, buckets: int) -> np.ndarray:
+    return (token.view(np.uint64) >> np.uint64(32)).astype(np.int64) % buckets
+
+
+def _shipped(token: np.ndarray, value: np.ndarray, buckets: int) -> pa.RecordBatch:
+    """(bucket, tokens, values): packed, a row per bucket, so that an exchange moves few rows."""
+    bucket = _bucket(token, buckets)
+    order = np.argsort(bucket, kind="stable")
+    bucket, token, value = bucket[order], token[order], value[order]
+    cut = np.concatenate((np.flatnonzero(np.diff(bucket, prepend=-1)), [len(bucket)]))
+    packed = lambda x: pa.array([x[a:b].tobytes() for a, b in zip(cut, cut[1:])], pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(bucket[cut[:-1]].astype(np.int32)), packed(token), packed(value)], names=["bucket", "tokens", "values"])
+
+
+def _unpacked(batches):
+    """Bucket by bucket (rows are sorted by it): tokens and values."""
+    held, at = [], None
+    for batch in batches:
+        for bucket, tokens, values in zip(*(batch.column(c).to_pylist() for c in ("bucket", "tokens", "values"))):
+            if bucket != at and held:
+                yield tuple(np.concatenate([np.frombuffer(x[i], np.int64) for x in held]) for i in (0, 1))
+                held = []
+            at = bucket
+            held.append((tokens, values))
+    if held:
+        yield tuple(np.concatenate([np.frombuffer(x[i], np.int64) for x in held]) for i in (0, 1))
+
+
+def _under_one_token(token: np.ndarray, h: np.ndarray):
+    """Groups of equal tokens: which entries share theirs with a different h, and one entry of each group."""
+    order = np.lexsort((h, token))
+    token, h = token[order], h[order]
+    first = np.ones(len(token), bool)
+    first[1:] = token[1:] != token[:-1]
+    group = np.cumsum(first) - 1
+    lead = h[np.flatnonzero(first)]
+    many = np.zeros(len(lead), bool)
+    many[group[h != lead[group]]] = True
+    return token, h, many[group], first
+
+
+def _prefixes(size: int, percent: int, buckets: int):
+    """The prefix of every line in the order of tokens' hashes, as packed (token, h); h is half the line's digest.
+
+    A task keeps to itself what it can tell alone: lines that share a token within one flush are reported (values
+    without tokens), and only one of them is shipped, so that a frequent token doesn't gather all its lines.
+    """
+
+    def flush(parts):
+        token, h, shared, first = _under_one_token(*(np.concatenate(x) for x in zip(*parts)))
+        sure = np.unique(h[shared])
+        if len(sure):
+            yield pa.RecordBatch.from_arrays([pa.array([int(sure[0]) % buckets], pa.int32()), pa.array([b""], pa.binary()), pa.array([sure.tobytes()], pa.binary())], names=["bucket", "tokens", "values"])
+        yield _shipped(token[first], h[first], buckets)
 
     def run(batches):
         seen: set[bytes] = set()
+        parts, held = [], 0
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 lines, keys = _fresh_lines(batch, seen)
                 if not lines:
                     continue
@@ -126,47 +188,61 @@ def _prefixes(size: int, percent: int):
                 n = np.bincount(owner, minlength=len(lines))
                 rank = np.arange(len(owner)) - np.repeat(np.cumsum(n) - n, n)
                 keep = rank < prefix_length(n, percent)[owner]
-                yield pa.RecordBatch.from_arrays([pa.array(token[keep]), pa.array(_short(keys)[owner[keep]])], names=["token", "h"])
+                parts.append((token[keep], _short(keys)[owner[keep]]))
+                held += int(keep.sum())
+                if held >= FLUSH:
+                    yield from flush(parts)
+                    parts, held = [], 0
+        if parts:
+            yield from flush(parts)
 
     return run
 
 
 def _shared(batches):
-    """Rows sorted by token: h of the lines under tokens that two different lines have."""
-
-    def emit(token, h):
-        first = np.ones(len(token), bool)
-        first[1:] = token[1:] != token[:-1]
-        group = np.cumsum(first) - 1
-        lead = h[np.flatnonzero(first)][group]
-        many = np.zeros(group[-1] + 1, bool)
-        many[group[h != lead]] = True
-        return pa.RecordBatch.from_arrays([pa.array(np.unique(h[many[group]]))], names=["h"])
-
-    token, h = np.empty(0, np.int64), np.empty(0, np.int64)
-    for batch in batches:
-        token = np.concatenate([token, batch.column("token").to_numpy()])
-        h = np.concatenate([h, batch.column("h").to_numpy()])
-        if len(token) and token[0] != token[-1]:
-            cut = int(np.searchsorted(token, token[-1]))
-            yield emit(token[:cut], h[:cut])
-            token, h = token[cut:], h[cut:]
-        if len(h) > 2 and token[0] == token[-1]:  # a huge group: what is sure may go on
-            if (h != h[0]).any():
-                yield pa.RecordBatch.from_arrays([pa.array(np.unique(h))], names=["h"])
-                token, h = token[:2], np.array([h[0], h[h != h[0]][0]])
-            else:
-                token, h = token[:1], h[:1]
-    if len(token):
-        yield emit(token, h)
-
-
-def _bits(batches):
-    bitmap = np.zeros(BITMAP // 8, np.uint8)
+    """h of the lines under tokens that two different lines have: rows of a bucket are looked at together."""
+
+    def sort(batches):
+        for batch in batches:
+            sure = [i for i, t in enumerate(batch.column("tokens").to_pylist()) if not t]
+            rest = batch.filter(pa.array([bool(t) for t in batch.column("tokens").to_pylist()], pa.bool_())) if sure else batch
+            for i in sure:
+                known.append(np.frombuffer(batch.column("values")[i].as_py(), np.int64))
+            yield rest
+
+    known: list[np.ndarray] = []
+    for token, h in _unpacked(sort(batches)):
+        _, h, shared, _ = _under_one_token(token, h)
+        known.append(np.unique(h[shared]))
+        yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate(known)))], names=["h"])
+        known.clear()
+    if known:
+        yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate(known)))], names=["h"])
+
+
+def _bits(column: str):
+    def run(batches):
+        bitmap = np.zeros(CELLS // 8, np.uint8)
+        for batch in batches:
+            at = batch.column(column).to_numpy() & (CELLS - 1)
+            np.bitwise_or.at(bitmap, at >> 3, (1 << (at & 7)).astype(np.uint8))
+        yield pa.RecordBatch.from_arrays([pa.array([bitmap.tobytes()], pa.binary())], names=["bits"])
+
+    return run
+
+
+def _merge_bits(batches):
+    whole = np.zeros(CELLS // 8, np.uint8)
     for batch in batches:
-        at = batch.column("h").to_numpy() & (BITMAP - 1)
-        np.bitwise_or.at(bitmap, at >> 3, (1 << (at & 7)).astype(np.uint8))
-    yield pa.RecordBatch.from_arrays([pa.array([bitmap.tobytes()], pa.binary())], names=["bits"])
+        for bits in batch.column("bits").to_pylist():
+            whole |= np.frombuffer(bits, np.uint8)
+    yield pa.RecordBatch.from_arrays([pa.array([whole.tobytes()], pa.binary())], names=["bits"])
+
+
+def bitmap_of(values: DataFrame, column: str) -> np.ndarray:
+    """A bit for each value's low digits; of a fixed size, joined over two levels.  It only rules out."""
+    parts = values.select(column).mapInArrow(_bits(column), "bits binary").repartition(8).mapInArrow(_merge_bits, "bits binary").collect()
+    return np.bitwise_or.reduce([np.frombuffer(bytes(p["bits"]), np.uint8) for p in parts])
 
 
 def _live_tokens(bitmap, size: int):
@@ -175,29 +251,62 @@ def _live_tokens(bitmap, size: int):
         seen: set[bytes] = set()
 
         def accept(key):
-            at = int.from_bytes(key[:8], "little", signed=True) & (BITMAP - 1)
+            at = int.from_bytes(key[:8], "little", signed=True) & (CELLS - 1)
             return bits[at >> 3] >> (at & 7) & 1
 
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 lines, keys = _fresh_lines(batch, seen, accept)
                 if not lines:
                     continue
                 owner, token = tokens_of(lines, size)
                 ends = np.searchsorted(owner, np.arange(len(lines) + 1)).astype(np.int32)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(keys, pa.binary()), pa.array(_short(keys)), pa.ListArray.from_arrays(pa.array(ends), pa.array(token))], names=["key", "h", "tokens"]
-                )
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.ListArray.from_arrays(pa.array(ends), pa.array(token))], names=["key", "tokens"])
 
     return run
 
 
-def _merge_bits(batches):
-    whole = np.zeros(BITMAP // 8, np.uint8)
-    for batch in batches:
-        for bits in batch.column("bits").to_pylist():
-            whole |= np.frombuffer(bits, np.uint8)
-    yield pa.RecordBatch.from_arrays([pa.array([whole.tobytes()], pa.binary())], names=["bits"])
+def _count_tokens(buckets: int):
+    """In how many of a task's lines each token is, packed."""
+
+    def run(batches):
+        parts, held = [], 0
+        for batch in batches:
+            parts.append(batch.column("tokens").flatten().to_numpy())
+            held += len(parts[-1])
+            if held >= FLUSH:
+                yield _shipped(*np.unique(np.concatenate(parts), return_counts=True), buckets)
+                parts, held = [], 0
+        if held:
+            yield _shipped(*np.unique(np.concatenate(parts), return_counts=True), buckets)
+
+    return run
+
+
+def _common(batches):
+    """(token, df) of the tokens that two lines or more have."""
+    for token, n in _unpacked(batches):
+        order = np.argsort(token, kind="stable")
+        token, n = token[order], n[order]
+        at = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
+        df = np.add.reduceat(n, at)
+        yield pa.RecordBatch.from_arrays([pa.array(token[at][df > 1]), pa.array(df[df > 1])], names=["token", "df"])
+
+
+def _maybe_common(bitmap):
+    """(key, token) of tokens that may be common."""
+
+    def run(batches):
+        bits = bitmap.value
+        for batch in batches:
+            tokens = batch.column("tokens")
+            flat = tokens.flatten().to_numpy()
+            at = flat & (CELLS - 1)
+            owner = np.repeat(np.arange(batch.num_rows), np.asarray(tokens.value_lengths()))
+            keep = (bits[at >> 3] >> (at & 7) & 1).astype(bool)
+            yield pa.RecordBatch.from_arrays([batch.column("key").take(pa.array(owner[keep])), pa.array(flat[keep])], names=["key", "token"])
+
+    return run
 
 
 def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
@@ -206,17 +315,20 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
     text: column text.  firsts: key and the first place (d, r, l) of every class.
     """
     spark = text.sparkSession
-    live = text.mapInArrow(_prefixes(size, percent), "token long, h long").repartition("token").sortWithinPartitions("token")
-    live = written(live.mapInArrow(_shared, "h long").distinct(), "lines-live")
-    # a bitmap of a fixed size (2 MB), joined over two levels
-    parts = live.mapInArrow(_bits, "bits binary").repartition(8).mapInArrow(_merge_bits, "bits binary").collect()
-    bitmap = spark.sparkContext.broadcast(np.bitwise_or.reduce([np.frombuffer(bytes(p["bits"]), np.uint8) for p in parts]))
-    sets = text.mapInArrow(_live_tokens(bitmap, size), "key binary, h long, tokens array<long>").join(live, "h", "left_semi")
-    sets = sets.groupBy("key").agg(F.first("tokens").alias("tokens")).join(firsts.select("key", "first"), "key")
-    sets = written(sets.select("key", "first", "tokens", F.size("tokens").alias("n")), "lines-sets")
-
-    each = sets.select("key", F.explode("tokens").alias("token"))
-    common = each.groupBy("token").agg(F.count("*").alias("df")).where("df > 1")
+    buckets = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    packed = "bucket int, tokens binary, values binary"
+
+    def by_bucket(df):
+        return df.repartition("bucket").sortWithinPartitions("bucket")
+
+    live = written(by_bucket(text.mapInArrow(_prefixes(size, percent, buckets), packed)).mapInArrow(_shared, "h long"), "lines-live")
+    bitmap = spark.sparkContext.broadcast(bitmap_of(live, "h"))
+    sets = text.mapInArrow(_live_tokens(bitmap, size), "key binary, tokens array<long>").groupBy("key").agg(F.first("tokens").alias("tokens"))
+    sets = written(sets.join(firsts.select("key", "first"), "key").select("key", "first", "tokens", F.size("tokens").alias("n")), "lines-sets")
+
+    common = written(by_bucket(sets.select("tokens").mapInArrow(_count_tokens(buckets), packed)).mapInArrow(_common, "token long, df long"), "lines-common")
+    bitmap = spark.sparkContext.broadcast(bitmap_of(common, "token"))
+    each = sets.select("key", "tokens").mapInArrow(_maybe_common(bitmap), "key binary, token long")
     ordered = each.join(common, "token").groupBy("key").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("shared"))
     need = F.col("n") - F.floor((percent * F.col("n") + 99) / 100) + 1
     prefixes = (
@@ -250,6 +362,18 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
     return matched.union(verified(rest.select(F.col("x_key").alias("x"), F.col("y_key").alias("y")))).distinct()
 
 
+def _small(keep: list[str]):
+    """`_text` compressed, for the way through an exchange."""
+
+    def run(batches):
+        for whole in batches:
+            for batch in slices(whole, "_text"):
+                texts = [None if t is None else zlib.compress(t, 1) for t in raw(batch.column("_text"))]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(texts, pa.binary())], names=[*keep, "_text"])
+
+    return run
+
+
 def _without(keep: list[str]):
     """Drop the numbered lines; `text` is replaced, n_lines and n_removed are added."""
 
@@ -257,7 +381,8 @@ def _without(keep: list[str]):
         for whole in batches:
             for batch in slices(whole, "_text"):
                 texts, counts, gone = [], [], []
-                for text, out in zip(raw(batch.column("_text")), batch.column("_out").to_pylist()):
+                for text, out in zip(batch.column("_text").to_pylist(), batch.column("_out").to_pylist()):
+                    text = text and zlib.decompress(text)
                     lines = [] if text is None else text.split(b"\n")
                     out = set(out or ())
                     counts.append(len(lines))
@@ -285,6 +410,7 @@ def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80, stable: bool =
     doc = inner[names.index("doc_id")]
     text = rows.select(F.coalesce(F.col(doc).cast("long"), F.lit((1 << 63) - 1)).alias("d"), F.col("_r").alias("r"), F.col(inner[at]).cast("string").alias("text"))
     places = text.mapInArrow(_occurrences, "key binary, d long, r long, l int").withColumn("first", F.struct("d", "r", "l"))
+    places = written(places, "lines-places")
     firsts = written(places.groupBy("key").agg(F.min("first").alias("first"), F.count("*").alias("times")), "lines-first")
     similar = written(similar_to_earlier(text.select("text"), firsts, size, percent).withColumn("all", F.lit(True)), "lines-similar")
     marked = firsts.join(similar, "key", "left").where("times > 1 or all").select("key", F.col("first").alias("stays"), "all")
@@ -296,7 +422,8 @@ def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80, stable: bool =
     )
     others = [c for c in inner if c != inner[at]]
     kinds = dict(rows.dtypes)
-    joined = rows.withColumnRenamed(inner[at], "_text").join(out.withColumnRenamed("r", "_r"), "_r", "left").select(*others, "_text", "_out")
-    schema = ", ".join(f"{c} {kinds[c]}" for c in others) + ", _text string, _lines long, _removed long"
-    cleaned = joined.mapInArrow(_without(others), schema)
+    listed = ", ".join(f"{c} {kinds[c]}" for c in others)
+    small = rows.withColumnRenamed(inner[at], "_text").select("_r", *others, "_text").mapInArrow(_small(["_r", *others]), f"_r long, {listed}, _text binary")
+    joined = small.join(out.withColumnRenamed("r", "_r"), "_r", "left").select(*others, "_text", "_out")
+    cleaned = joined.mapInArrow(_without(others), f"{listed}, _text string, _lines long, _removed long")
     return cleaned.select(*(F.col("_text" if i == at else c).alias(n) for i, (c, n) in enumerate(zip(inner, names))), F.col("_lines").alias("n_lines"), F.col("_removed").alias("n_removed"))

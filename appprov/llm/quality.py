@@ -27,8 +27,8 @@ WIDTH, CHUNK, FILTERS, EMBEDDED = 8, 128, 24, 8
 
 
 def laid_out(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """All texts in one buffer, each padded to whole chunks; the number of chunks of each.  WIDTH - 1 bytes follow."""
-    chunks = np.array([max(1, -(-len(t) // CHUNK)) for t in texts], np.int64)
+    """All texts in one buffer, each padded to whole chunks by WIDTH - 1 zeros or more; the number of chunks of each."""
+    chunks = np.array([-(-(len(t) + WIDTH - 1) // CHUNK) for t in texts], np.int64)
     joined = b"".join(t.ljust(c * CHUNK, b"\0") for t, c in zip(texts, chunks.tolist()))
     return np.frombuffer(joined + bytes(WIDTH - 1), np.uint8), chunks
 
@@ -117,6 +117,7 @@ class Scorer:
         buffer, chunks = laid_out([t or b"" for t in texts])
         pairs = (buffer[:-1].astype(np.uint16) << 8) | buffer[1:]
         total = int(chunks.sum())
+        lasts = np.cumsum(chunks) - 1
         top = np.empty((total, FILTERS), np.float32)
         rows = 256  # chunks at a time: the responses stay in the cache
         held = np.empty((rows * CHUNK, FILTERS), np.float32)
@@ -129,6 +130,8 @@ class Scorer:
                 np.take(self.tables[k], pairs[lo + 2 * k : lo + 2 * k + n], axis=0, out=part[:n], mode="clip")
                 held[:n] += part[:n]
             halved = held[:n].reshape(-1, CHUNK, FILTERS)
+            # the last places of a document's padding would look into the next document
+            halved[lasts[np.searchsorted(lasts, at) : np.searchsorted(lasts, at + n // CHUNK)] - at, 1 - WIDTH :] = -1e30
             width = CHUNK
             while width > 1:  # pairwise: long, contiguous inner loops
                 width //= 2
