@@ -47,7 +47,7 @@ def raw(column: pa.ChunkedArray | pa.Array) -> list[bytes | None]:
     return column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()).to_pylist()
 
 
-def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20):
+def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 4 << 20):
     """A batch in pieces of about `most_bytes` of one column, so that memory doesn't follow the batch's rows."""
     if batch.num_rows == 0:
         return
@@ -56,6 +56,7 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 8 << 20):
     cuts = [0, *(np.flatnonzero(np.diff(share)) + 1).tolist(), batch.num_rows]
     for lo, hi in zip(cuts, cuts[1:]):
         yield batch.slice(lo, hi - lo)
+    pa.default_memory_pool().release_unused()
 
 
 def components(edges: DataFrame, label: str = "component", most_rounds: int = 40) -> DataFrame:

@@ -38,7 +38,7 @@ def words_of(text: bytes | None) -> list[bytes]:
 class WordHash:
     """64-bit hashes of words, kept for each worker process and bounded."""
 
-    def __init__(self, most: int = 300_000):
+    def __init__(self, most: int = 120_000):
         self.kept: dict[bytes, int] = {}
         self.most = most
 

@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from appprov.llm.common import raw, slices, written
 
-CELLS = 1 << 24  # bits of the bitmaps that are broadcast: 2 MB, whatever the input's size
+CELLS = 1 << 26  # bits of the bitmaps that are broadcast: 8 MB, whatever the input's size
 SLICE = 1 << 20  # bytes of text that are hashed at once
 FLUSH = 1 << 20  # tokens that a task holds before it ships them
 _powers: dict[str, np.ndarray] = {}
@@ -58,8 +58,12 @@ def lines_of(text: bytes | None):
 def tokens_of(lines: list[bytes], size: int) -> tuple[np.ndarray, np.ndarray]:
     """(line, token) of the distinct tokens of all normalised lines, sorted by line, then token.
 
-    A token is the hash of its words' bytes: differences of one running polynomial hash of all lines.
+    A token is a 48-bit hash of its words' bytes, from differences of one running polynomial hash of all lines;
+    with the line's number before it, it makes one number to sort.
     """
+    if len(lines) > 1 << 16:
+        parts = [tokens_of(lines[i : i + (1 << 16)], size) for i in range(0, len(lines), 1 << 16)]
+        return np.concatenate([o + (i << 16) for i, (o, _) in enumerate(parts)]), np.concatenate([t for _, t in parts])
     data = np.frombuffer(b"\n".join(lines) + b"\n", np.uint8)
     up, down = powers(len(data) + 1)
     running = np.zeros(len(data) + 1, np.uint64)
@@ -76,12 +80,10 @@ def tokens_of(lines: list[bytes], size: int) -> tuple[np.ndarray, np.ndarray]:
     begin = starts[place]
     token = (running[stop] - running[begin]) * down[begin]
     token = (token ^ (token >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
-    token = (token ^ (token >> np.uint64(29))).view(np.int64)
-    order = np.lexsort((token, owner))
-    owner, token = owner[order], token[order]
-    new = np.ones(len(owner), bool)
-    new[1:] = (owner[1:] != owner[:-1]) | (token[1:] != token[:-1])
-    return owner[new], token[new]
+    token ^= token >> np.uint64(29)
+    both = np.sort((owner.astype(np.uint64) << np.uint64(48)) | (token >> np.uint64(16)))
+    both = both[np.concatenate(([True], both[1:] != both[:-1]))]
+    return (both >> np.uint64(48)).astype(np.int64), (both & np.uint64((1 << 48) - 1)).astype(np.int64)
 
 
 def prefix_length(n, percent: int):
@@ -101,7 +103,7 @@ def _occurrences(batches):
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(docs, pa.int64()), pa.array(rows, pa.int64()), pa.array(numbers, pa.int32())], names=["key", "d", "r", "l"])
 
 
-def _fresh_lines(batch, seen: set[bytes], accept=None, most: int = 100_000):
+def _fresh_lines(batch, seen: set[bytes], accept=None, most: int = 50_000):
     """Lines of a batch, without most of those that this task had before; and their digests."""
     lines, keys = [], []
     for text in raw(batch.column("text")):
@@ -122,7 +124,7 @@ def _short(keys: list[bytes]) -> np.ndarray:
 
 
 def _bucket(token: np.ndarray, buckets: int) -> np.ndarray:
-    return (token.view(np.uint64) >> np.uint64(32)).astype(np.int64) % buckets
+    return (token >> 24) % buckets
 
 
 def _shipped(token: np.ndarray, value: np.ndarray, buckets: int) -> pa.RecordBatch:
@@ -151,7 +153,7 @@ def _unpacked(batches):
 
 def _under_one_token(token: np.ndarray, h: np.ndarray):
     """Groups of equal tokens: which entries share theirs with a different h, and one entry of each group."""
-    order = np.lexsort((h, token))
+    order = np.argsort(token)
     token, h = token[order], h[order]
     first = np.ones(len(token), bool)
     first[1:] = token[1:] != token[:-1]
@@ -221,12 +223,11 @@ def _shared(batches):
 
 
 def _bits(column: str):
+    """The bits' numbers, each once."""
+
     def run(batches):
-        bitmap = np.zeros(CELLS // 8, np.uint8)
-        for batch in batches:
-            at = batch.column(column).to_numpy() & (CELLS - 1)
-            np.bitwise_or.at(bitmap, at >> 3, (1 << (at & 7)).astype(np.uint8))
-        yield pa.RecordBatch.from_arrays([pa.array([bitmap.tobytes()], pa.binary())], names=["bits"])
+        at = np.unique(np.concatenate([np.empty(0, np.int64), *(np.unique(batch.column(column).to_numpy() & (CELLS - 1)) for batch in batches)]))
+        yield pa.RecordBatch.from_arrays([pa.array([at.astype(np.uint32).tobytes()], pa.binary())], names=["bits"])
 
     return run
 
@@ -235,14 +236,18 @@ def _merge_bits(batches):
     whole = np.zeros(CELLS // 8, np.uint8)
     for batch in batches:
         for bits in batch.column("bits").to_pylist():
-            whole |= np.frombuffer(bits, np.uint8)
-    yield pa.RecordBatch.from_arrays([pa.array([whole.tobytes()], pa.binary())], names=["bits"])
+            at = np.frombuffer(bits, np.uint32)
+            np.bitwise_or.at(whole, at >> 3, (1 << (at & 7)).astype(np.uint8))
+    yield pa.RecordBatch.from_arrays([pa.array([zlib.compress(whole.tobytes(), 1)], pa.binary())], names=["bits"])
 
 
 def bitmap_of(values: DataFrame, column: str) -> np.ndarray:
     """A bit for each value's low digits; of a fixed size, joined over two levels.  It only rules out."""
-    parts = values.select(column).mapInArrow(_bits(column), "bits binary").repartition(8).mapInArrow(_merge_bits, "bits binary").collect()
-    return np.bitwise_or.reduce([np.frombuffer(bytes(p["bits"]), np.uint8) for p in parts])
+    parts = values.select(column).mapInArrow(_bits(column), "bits binary").repartition(2).mapInArrow(_merge_bits, "bits binary").collect()
+    whole = np.zeros(CELLS // 8, np.uint8)
+    for p in parts:
+        whole |= np.frombuffer(zlib.decompress(bytes(p["bits"])), np.uint8)
+    return whole
 
 
 def _live_tokens(bitmap, size: int):
@@ -294,7 +299,7 @@ def _common(batches):
 
 
 def _maybe_common(bitmap):
-    """(key, token) of tokens that may be common."""
+    """(id, token) of tokens that may be common."""
 
     def run(batches):
         bits = bitmap.value
@@ -304,7 +309,7 @@ def _maybe_common(bitmap):
             at = flat & (CELLS - 1)
             owner = np.repeat(np.arange(batch.num_rows), np.asarray(tokens.value_lengths()))
             keep = (bits[at >> 3] >> (at & 7) & 1).astype(bool)
-            yield pa.RecordBatch.from_arrays([batch.column("key").take(pa.array(owner[keep])), pa.array(flat[keep])], names=["key", "token"])
+            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(owner[keep])), pa.array(flat[keep])], names=["id", "token"])
 
     return run
 
@@ -324,42 +329,44 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
     live = written(by_bucket(text.mapInArrow(_prefixes(size, percent, buckets), packed)).mapInArrow(_shared, "h long"), "lines-live")
     bitmap = spark.sparkContext.broadcast(bitmap_of(live, "h"))
     sets = text.mapInArrow(_live_tokens(bitmap, size), "key binary, tokens array<long>").groupBy("key").agg(F.first("tokens").alias("tokens"))
-    sets = written(sets.join(firsts.select("key", "first"), "key").select("key", "first", "tokens", F.size("tokens").alias("n")), "lines-sets")
+    sets = sets.join(firsts.select("key", "first"), "key").select(F.monotonically_increasing_id().alias("id"), "key", "first", "tokens", F.size("tokens").alias("n"))
+    sets = written(sets, "lines-sets")
 
     common = written(by_bucket(sets.select("tokens").mapInArrow(_count_tokens(buckets), packed)).mapInArrow(_common, "token long, df long"), "lines-common")
     bitmap = spark.sparkContext.broadcast(bitmap_of(common, "token"))
-    each = sets.select("key", "tokens").mapInArrow(_maybe_common(bitmap), "key binary, token long")
-    ordered = each.join(common, "token").groupBy("key").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("shared"))
+    each = sets.select("id", "tokens").mapInArrow(_maybe_common(bitmap), "id long, token long")
+    ordered = each.join(common, "token").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("shared"))
     need = F.col("n") - F.floor((percent * F.col("n") + 99) / 100) + 1
     prefixes = (
-        ordered.join(sets.select("key", "first", "n"), "key")
-        .select("key", "first", "n", F.size("shared").alias("k"), F.posexplode("shared").alias("i", "t"), need.alias("most"))
-        .select("key", "first", "n", F.col("t.token").alias("token"), (F.col("n") - F.col("k") + F.col("i")).alias("at"), "most")
+        ordered.join(sets.select("id", "first", "n"), "id")
+        .select("id", "first", "n", F.size("shared").alias("k"), F.posexplode("shared").alias("i", "t"), need.alias("most"))
+        .select("id", "first", "n", F.col("t.token").alias("token"), (F.col("n") - F.col("k") + F.col("i")).alias("at"), "most")
         .where("at < most")
         .drop("most")
     )
     prefixes = written(prefixes, "lines-prefixes")
 
     def verified(pairs: DataFrame) -> DataFrame:
-        x = sets.select(F.col("key").alias("x"), F.col("tokens").alias("x_tokens"), F.col("n").alias("x_n"))
-        y = sets.select(F.col("key").alias("y"), F.col("tokens").alias("y_tokens"), F.col("n").alias("y_n"))
+        x = sets.select(F.col("id").alias("x"), F.col("tokens").alias("x_tokens"), F.col("n").alias("x_n"))
+        y = sets.select(F.col("id").alias("y"), F.col("tokens").alias("y_tokens"), F.col("n").alias("y_n"))
         both = F.size(F.array_intersect("x_tokens", "y_tokens"))
-        return pairs.distinct().join(x, "x").join(y, "y").where(both * (100 + percent) >= percent * (F.col("x_n") + F.col("y_n"))).select(F.col("y").alias("key")).distinct()
+        return pairs.distinct().join(x, "x").join(y, "y").where(both * (100 + percent) >= percent * (F.col("x_n") + F.col("y_n"))).select(F.col("y").alias("id")).distinct()
 
     def long_enough(a: str, b: str):
         return (100 * F.col(a) >= percent * F.col(b)) & (100 * F.col(b) >= percent * F.col(a))
 
-    earliest = prefixes.groupBy("token").agg(F.min(F.struct("first", "key", "n")).alias("e"))
-    near = prefixes.join(earliest, "token").where((F.col("e.key") != F.col("key")) & long_enough("n", "e.n"))
-    matched = written(verified(near.select(F.col("e.key").alias("x"), F.col("key").alias("y"))), "lines-matched")
+    earliest = prefixes.groupBy("token").agg(F.min(F.struct("first", "id", "n")).alias("e"))
+    near = prefixes.join(earliest, "token").where((F.col("e.id") != F.col("id")) & long_enough("n", "e.n"))
+    matched = written(verified(near.select(F.col("e.id").alias("x"), F.col("id").alias("y"))), "lines-matched")
 
-    later = prefixes.join(matched, "key", "left_anti").select(*(F.col(c).alias(f"y_{c}") for c in ("key", "first", "n", "at")), "token")
-    sooner = prefixes.select(*(F.col(c).alias(f"x_{c}") for c in ("key", "first", "n", "at")), "token")
+    later = prefixes.join(matched, "id", "left_anti").select(*(F.col(c).alias(f"y_{c}") for c in ("id", "first", "n", "at")), "token")
+    sooner = prefixes.select(*(F.col(c).alias(f"x_{c}") for c in ("id", "first", "n", "at")), "token")
     overlap = F.least(F.col("x_n") - F.col("x_at"), F.col("y_n") - F.col("y_at"))
     rest = later.join(sooner, "token").where(
         (F.col("x_first") < F.col("y_first")) & long_enough("x_n", "y_n") & (overlap * (100 + percent) >= percent * (F.col("x_n") + F.col("y_n")))
     )
-    return matched.union(verified(rest.select(F.col("x_key").alias("x"), F.col("y_key").alias("y")))).distinct()
+    removed = matched.union(verified(rest.select(F.col("x_id").alias("x"), F.col("y_id").alias("y")))).distinct()
+    return sets.select("id", "key").join(removed, "id").select("key")
 
 
 def _small(keep: list[str]):
