@@ -94,14 +94,20 @@ def quotation_links(messages: DataFrame) -> DataFrame:
     # pointer jumping: `up` is the ancestor 2**k steps above, `depth` the steps taken; roots point nowhere
     jump = linked.where("conv_id is not null and turn is not null").groupBy("conv_id", "turn").agg(F.max("reply_to").alias("up"))
     jump = written(jump.select("conv_id", "turn", "up", F.when(F.col("up").isNull(), F.lit(0)).otherwise(1).alias("depth"), F.coalesce("up", "turn").alias("root")), "quotes-jump")
-    while not jump.where("up is not null").isEmpty():
-        above = jump.select("conv_id", F.col("turn").alias("up"), F.col("up").alias("up2"), F.col("depth").alias("depth2"), F.col("root").alias("root2"))
-        jump = written(
-            jump.join(above, ["conv_id", "up"], "left").select(
+    done = jump.where("up is null")
+    left = written(jump.where("up is not null"), "quotes-left")
+    while not left.isEmpty():  # half of what is open ends in each round
+        above = left.union(done.join(left.select("conv_id", F.col("up").alias("turn")).distinct(), ["conv_id", "turn"], "left_semi").select(*left.columns))
+        above = above.select("conv_id", F.col("turn").alias("up"), F.col("up").alias("up2"), F.col("depth").alias("depth2"), F.col("root").alias("root2"))
+        step = written(
+            left.join(above, ["conv_id", "up"], "left").select(
                 "conv_id", "turn", F.col("up2").alias("up"), (F.col("depth") + F.coalesce("depth2", F.lit(0))).alias("depth"), F.coalesce("root2", "root").alias("root")
             ),
             "quotes-jump",
         )
+        done = done.union(step.where("up is null"))
+        left = step.where("up is not null")
+    jump = done
     order = Window.partitionBy("conv_id").orderBy("root", "depth", "turn")
     placed = jump.select("conv_id", "turn", F.col("root").alias("thread"), "depth", F.row_number().over(order).alias("place"))
     return linked.join(placed, ["conv_id", "turn"], "left").select(
