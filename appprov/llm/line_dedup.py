@@ -24,6 +24,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -50,9 +51,10 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 def lines_of(text: bytes | None):
     """(line number, normalised line) of the lines that have words."""
     if text:
+        plain = not any(odd in text for odd in (b"  ", b"\t", b"\r", b"\x0b", b"\x0c"))
         for k, line in enumerate(text.lower().split(b"\n")):
-            if words := line.split():
-                yield k, b" ".join(words)
+            if line := line.strip(b" ") if plain else b" ".join(line.split()):
+                yield k, line
 
 
 def tokens_of(lines: list[bytes], size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -298,8 +300,8 @@ def _common(batches):
         yield pa.RecordBatch.from_arrays([pa.array(token[at][df > 1]), pa.array(df[df > 1])], names=["token", "df"])
 
 
-def _maybe_common(bitmap):
-    """(id, token) of tokens that may be common."""
+def _maybe_common(bitmap, percent: int):
+    """(id, token) of tokens that may be common; lines whose prefix is full of tokens of their own are out."""
 
     def run(batches):
         bits = bitmap.value
@@ -307,8 +309,11 @@ def _maybe_common(bitmap):
             tokens = batch.column("tokens")
             flat = tokens.flatten().to_numpy()
             at = flat & (CELLS - 1)
-            owner = np.repeat(np.arange(batch.num_rows), np.asarray(tokens.value_lengths()))
+            n = np.asarray(tokens.value_lengths()).astype(np.int64)
+            owner = np.repeat(np.arange(batch.num_rows), n)
             keep = (bits[at >> 3] >> (at & 7) & 1).astype(bool)
+            own = n - np.bincount(owner[keep], minlength=batch.num_rows)
+            keep &= (own < prefix_length(n, percent))[owner]
             yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(owner[keep])), pa.array(flat[keep])], names=["id", "token"])
 
     return run
@@ -329,22 +334,23 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
     live = written(by_bucket(text.mapInArrow(_prefixes(size, percent, buckets), packed)).mapInArrow(_shared, "h long"), "lines-live")
     bitmap = spark.sparkContext.broadcast(bitmap_of(live, "h"))
     sets = text.mapInArrow(_live_tokens(bitmap, size), "key binary, tokens array<long>").groupBy("key").agg(F.first("tokens").alias("tokens"))
-    sets = sets.join(firsts.select("key", "first"), "key").select(F.monotonically_increasing_id().alias("id"), "key", "first", "tokens", F.size("tokens").alias("n"))
-    sets = written(sets, "lines-sets")
+    sets = written(sets.select(F.monotonically_increasing_id().alias("id"), "key", "tokens", F.size("tokens").alias("n")), "lines-sets")
 
     common = written(by_bucket(sets.select("tokens").mapInArrow(_count_tokens(buckets), packed)).mapInArrow(_common, "token long, df long"), "lines-common")
     bitmap = spark.sparkContext.broadcast(bitmap_of(common, "token"))
-    each = sets.select("id", "tokens").mapInArrow(_maybe_common(bitmap), "id long, token long")
+    each = sets.select("id", "tokens").mapInArrow(_maybe_common(bitmap, percent), "id long, token long")
     ordered = each.join(common, "token").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("shared"))
     need = F.col("n") - F.floor((percent * F.col("n") + 99) / 100) + 1
     prefixes = (
-        ordered.join(sets.select("id", "first", "n"), "id")
-        .select("id", "first", "n", F.size("shared").alias("k"), F.posexplode("shared").alias("i", "t"), need.alias("most"))
-        .select("id", "first", "n", F.col("t.token").alias("token"), (F.col("n") - F.col("k") + F.col("i")).alias("at"), "most")
+        ordered.join(sets.select("id", "key", "n"), "id")
+        .select("id", "key", "n", F.size("shared").alias("k"), F.posexplode("shared").alias("i", "t"), need.alias("most"))
+        .select("id", "key", "n", F.col("t.token").alias("token"), (F.col("n") - F.col("k") + F.col("i")).alias("at"), "most")
         .where("at < most")
         .drop("most")
     )
     prefixes = written(prefixes, "lines-prefixes")
+    places = prefixes.select("id", "key").distinct().join(firsts.select("key", "first"), "key").select("id", "first")
+    prefixes = written(prefixes.drop("key").join(places, "id"), "lines-placed")
 
     def verified(pairs: DataFrame) -> DataFrame:
         x = sets.select(F.col("id").alias("x"), F.col("tokens").alias("x_tokens"), F.col("n").alias("x_n"))
@@ -373,9 +379,10 @@ def _small(keep: list[str]):
     """`_text` compressed, for the way through an exchange."""
 
     def run(batches):
+        squeeze = zstandard.ZstdCompressor(level=1).compress
         for whole in batches:
             for batch in slices(whole, "_text"):
-                texts = [None if t is None else zlib.compress(t, 1) for t in raw(batch.column("_text"))]
+                texts = [None if t is None else squeeze(t) for t in raw(batch.column("_text"))]
                 yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(texts, pa.binary())], names=[*keep, "_text"])
 
     return run
@@ -385,11 +392,12 @@ def _without(keep: list[str]):
     """Drop the numbered lines; `text` is replaced, n_lines and n_removed are added."""
 
     def run(batches):
+        widen = zstandard.ZstdDecompressor().decompress
         for whole in batches:
             for batch in slices(whole, "_text"):
                 texts, counts, gone = [], [], []
                 for text, out in zip(batch.column("_text").to_pylist(), batch.column("_out").to_pylist()):
-                    text = text and zlib.decompress(text)
+                    text = text and widen(text)
                     lines = [] if text is None else text.split(b"\n")
                     out = set(out or ())
                     counts.append(len(lines))
