@@ -37,7 +37,17 @@ def written(df: DataFrame, label: str) -> DataFrame:
     df.write.parquet(path)
     # lets go of the shuffle files behind it; the context's cleaner waits for a collection otherwise
     spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_to = path
+    return out
+
+
+def erase(*tables: DataFrame) -> None:
+    """Delete written tables that nothing will read any more."""
+    for df in tables:
+        jvm = df.sparkSession.sparkContext._jvm
+        path = jvm.org.apache.hadoop.fs.Path(df._written_to)
+        path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
 def raw(column: pa.ChunkedArray | pa.Array) -> list[bytes | None]:

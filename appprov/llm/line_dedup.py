@@ -28,7 +28,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from appprov.llm.common import raw, slices, written
+from appprov.llm.common import erase, raw, slices, written
 
 CELLS = 1 << 26  # bits of the bitmaps that are broadcast: 8 MB, whatever the input's size
 SLICE = 1 << 20  # bytes of text that are hashed at once
@@ -320,7 +320,7 @@ def _maybe_common(bitmap, percent: int):
 
 
 def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
-    """Keys of the line classes that have an earlier class `percent` similar.
+    """Keys of the line classes that have an earlier class `percent` similar, with `all` true.
 
     text: column text.  firsts: key and the first place (d, r, l) of every class.
     """
@@ -333,6 +333,7 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
 
     live = written(by_bucket(text.mapInArrow(_prefixes(size, percent, buckets), packed)).mapInArrow(_shared, "h long"), "lines-live")
     bitmap = spark.sparkContext.broadcast(bitmap_of(live, "h"))
+    erase(live)
     sets = text.mapInArrow(_live_tokens(bitmap, size), "key binary, tokens array<long>").groupBy("key").agg(F.first("tokens").alias("tokens"))
     sets = written(sets.select(F.monotonically_increasing_id().alias("id"), "key", "tokens", F.size("tokens").alias("n")), "lines-sets")
 
@@ -348,7 +349,8 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
         .where("at < most")
         .drop("most")
     )
-    prefixes = written(prefixes, "lines-prefixes")
+    found = prefixes = written(prefixes, "lines-prefixes")
+    erase(common)
     places = prefixes.select("id", "key").distinct().join(firsts.select("key", "first"), "key").select("id", "first")
     prefixes = written(prefixes.drop("key").join(places, "id"), "lines-placed")
 
@@ -372,7 +374,9 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
         (F.col("x_first") < F.col("y_first")) & long_enough("x_n", "y_n") & (overlap * (100 + percent) >= percent * (F.col("x_n") + F.col("y_n")))
     )
     removed = matched.union(verified(rest.select(F.col("x_id").alias("x"), F.col("y_id").alias("y")))).distinct()
-    return sets.select("id", "key").join(removed, "id").select("key")
+    removed = written(sets.select("id", "key").join(removed, "id").select("key", F.lit(True).alias("all")), "lines-similar")
+    erase(found, prefixes, matched, sets)
+    return removed
 
 
 def _small(keep: list[str]):
@@ -424,14 +428,15 @@ def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80, stable: bool =
         rows = written(rows, "lines-input")
     doc = inner[names.index("doc_id")]
     text = rows.select(F.coalesce(F.col(doc).cast("long"), F.lit((1 << 63) - 1)).alias("d"), F.col("_r").alias("r"), F.col(inner[at]).cast("string").alias("text"))
-    places = text.mapInArrow(_occurrences, "key binary, d long, r long, l int").withColumn("first", F.struct("d", "r", "l"))
+    places = text.mapInArrow(_occurrences, "key binary, d long, r long, l int")
     places = written(places, "lines-places")
-    firsts = written(places.groupBy("key").agg(F.min("first").alias("first"), F.count("*").alias("times")), "lines-first")
-    similar = written(similar_to_earlier(text.select("text"), firsts, size, percent).withColumn("all", F.lit(True)), "lines-similar")
-    marked = firsts.join(similar, "key", "left").where("times > 1 or all").select("key", F.col("first").alias("stays"), "all")
+    firsts = written(places.groupBy("key").agg(F.min(F.struct("d", "r", "l")).alias("first"), F.count("*").alias("times")), "lines-first")
+    similar = similar_to_earlier(text.select("text"), firsts, size, percent)
+    marked = firsts.join(similar, "key", "left").where("times > 1 or all").select("key", F.col("first.r").alias("stays_r"), F.col("first.l").alias("stays_l"), "all")
     out = (
-        places.join(marked, "key")
-        .where(F.col("all").isNotNull() | (F.col("first") != F.col("stays")))
+        places.select("key", "r", "l")
+        .join(marked, "key")
+        .where(F.col("all").isNotNull() | (F.col("r") != F.col("stays_r")) | (F.col("l") != F.col("stays_l")))
         .groupBy("r")
         .agg(F.collect_list("l").alias("_out"))  # at most a document's lines
     )
