@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -13,10 +14,23 @@ from pyspark.sql import DataFrame, SparkSession
 SPACE = b" \t\n\x0b\x0c\r"
 
 
+#: Bytes of one Arrow batch: what a worker and the JVM hold of a table at once, however long its texts are.
+BATCH_BYTES = 8 << 20
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def _trim() -> None:
+    """Give freed memory back: a worker lives on through many stages."""
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; one of our own only where the session names none."""
     named = spark.conf.get("spark.checkpoint.dir", None)
@@ -67,6 +81,7 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = 4 << 20):
     for lo, hi in zip(cuts, cuts[1:]):
         yield batch.slice(lo, hi - lo)
     pa.default_memory_pool().release_unused()
+    _trim()
 
 
 def components(edges: DataFrame, label: str = "component", most_rounds: int = 40) -> DataFrame:

@@ -224,11 +224,29 @@ def _shared(batches):
         yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate(known)))], names=["h"])
 
 
+def _low(column) -> np.ndarray:
+    """The bit of a number, or of a digest's first half."""
+    values = _short(column.to_pylist()) if pa.types.is_binary(column.type) else column.to_numpy()
+    return values & (CELLS - 1)
+
+
+def _listed(bitmap):
+    """Rows whose key may be among those of the bitmap."""
+
+    def run(batches):
+        bits = bitmap.value
+        for batch in batches:
+            at = _low(batch.column("key"))
+            yield batch.filter(pa.array((bits[at >> 3] >> (at & 7) & 1).astype(bool)))
+
+    return run
+
+
 def _bits(column: str):
     """The bits' numbers, each once."""
 
     def run(batches):
-        at = np.unique(np.concatenate([np.empty(0, np.int64), *(np.unique(batch.column(column).to_numpy() & (CELLS - 1)) for batch in batches)]))
+        at = np.unique(np.concatenate([np.empty(0, np.int64), *(np.unique(_low(batch.column(column))) for batch in batches)]))
         yield pa.RecordBatch.from_arrays([pa.array([at.astype(np.uint32).tobytes()], pa.binary())], names=["bits"])
 
     return run
@@ -433,8 +451,11 @@ def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80, stable: bool =
     firsts = written(places.groupBy("key").agg(F.min(F.struct("d", "r", "l")).alias("first"), F.count("*").alias("times")), "lines-first")
     similar = similar_to_earlier(text.select("text"), firsts, size, percent)
     marked = firsts.join(similar, "key", "left").where("times > 1 or all").select("key", F.col("first.r").alias("stays_r"), F.col("first.l").alias("stays_l"), "all")
+    marked = written(marked, "lines-marked")
+    bitmap = docs.sparkSession.sparkContext.broadcast(bitmap_of(marked, "key"))
     out = (
         places.select("key", "r", "l")
+        .mapInArrow(_listed(bitmap), "key binary, r long, l int")
         .join(marked, "key")
         .where(F.col("all").isNotNull() | (F.col("r") != F.col("stays_r")) | (F.col("l") != F.col("stays_l")))
         .groupBy("r")

@@ -30,7 +30,7 @@ def byte_letters() -> list[str]:
 class WordCoder:
     """Bytes of a text -> its ids as little-endian unsigned 32-bit bytes.  The caches are bounded."""
 
-    MOST, LONG = 250_000, 48
+    MOST, LONG = 200_000, 48
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
