@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import ctypes
 import tempfile
 import uuid
@@ -41,6 +43,19 @@ def shared_dir(spark: SparkSession) -> str:
     return spark._appprov_shared
 
 
+_tables: list[tuple[SparkSession, str]] = []
+
+
+@atexit.register
+def sweep() -> None:
+    """Delete the tables written so far; done at the driver's end, or when no result is needed any more."""
+    while _tables:
+        spark, path = _tables.pop()
+        with contextlib.suppress(Exception):  # the session may be gone already
+            at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+
+
 def written(df: DataFrame, label: str) -> DataFrame:
     """Cut the lineage: write a table in the shared folder and read it back.
 
@@ -49,6 +64,7 @@ def written(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _tables.append((spark, path))
     # lets go of the shuffle files behind it; the context's cleaner waits for a collection otherwise
     spark.sparkContext._jvm.System.gc()
     out = spark.read.schema(df.schema).parquet(path)
