@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import tempfile
 import uuid
 
@@ -18,8 +20,22 @@ def shared_dir(spark: SparkSession) -> str:
     return spark._appprov_dir
 
 
+_tables: list[tuple[SparkSession, str]] = []
+
+
+@atexit.register
+def sweep() -> None:
+    """Delete the tables written so far; done at the driver's end, or when no result is needed any more."""
+    while _tables:
+        spark, path = _tables.pop()
+        with contextlib.suppress(Exception):  # the session may be gone already
+            at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+
+
 def cut(df: DataFrame, label: str) -> DataFrame:
     """Write df as a table in the shared folder and read it back: later plans start from files."""
     path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _tables.append((df.sparkSession, path))
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -360,11 +360,12 @@ def why_shop_price(spark, d):
     return named(why.explain_many(_users(spark, d), "Purchase")).withColumn("events", F.array_join("events", ","))
 
 
-@query(f"SELECT s, qty, 'p:0:2' AS events FROM ({stations.VIEWS['Reading']}) WHERE month = 1 AND s < 20")
+@query(f"SELECT s, qty, 'p:0:3' AS events FROM ({stations.VIEWS['Reading']}) WHERE month = 1 AND s < 20")
 def why_stations_last_writer(spark, d):
-    """A month is inserted twice: the last insert explains it."""
-    spec = ProcessSpec("twice", stations.RELATIONS, "s0", {"s2"})
-    spec.edge("e1", "s0", "s1", "+Observed(s, 1, q) <- Reading(s, 1, q)").edge("e2", "s1", "s2", "+Observed(s, 1, q) <- Reading(s, 1, q)")
+    """A month is inserted, deleted and inserted again: the last insert explains it."""
+    spec = ProcessSpec("again", stations.RELATIONS, "s0", {"s3"})
+    for k, sign in enumerate("+-+"):
+        spec.edge(f"e{k + 1}", f"s{k}", f"s{k + 1}", f"{sign}Observed(s, 1, q) <- Reading(s, 1, q)")
     run = tracker.track(spec, stations.log(spark, spec), stations.database(spark, d))
     return why.explain_many(run, "Observed", "s < 20").select("s", "qty", F.array_join("events", ",").alias("events"))
 
