@@ -318,21 +318,33 @@ def _common(batches):
         yield pa.RecordBatch.from_arrays([pa.array(token[at][df > 1]), pa.array(df[df > 1])], names=["token", "df"])
 
 
-def _maybe_common(bitmap, percent: int):
-    """(id, token) of tokens that may be common; lines whose prefix is full of tokens of their own are out."""
+def _marked(batch, bits):
+    """The tokens of a batch's lines, the line of each, and whether it may be common."""
+    tokens = batch.column("tokens")
+    flat, n = tokens.flatten().to_numpy(), np.asarray(tokens.value_lengths()).astype(np.int64)
+    at = flat & (CELLS - 1)
+    return flat, np.repeat(np.arange(batch.num_rows), n), (bits[at >> 3] >> (at & 7) & 1).astype(bool), n
+
+
+def _open(bitmap, percent: int):
+    """Lines whose prefix isn't full of tokens of their own: only these can have a similar one."""
+
+    def run(batches):
+        for batch in batches:
+            _, owner, common, n = _marked(batch, bitmap.value)
+            own = n - np.bincount(owner[common], minlength=batch.num_rows)
+            yield batch.filter(pa.array(own < prefix_length(n, percent)))
+
+    return run
+
+
+def _maybe_common(bitmap):
+    """(id, token) of tokens that may be common."""
 
     def run(batches):
-        bits = bitmap.value
         for batch in batches:
-            tokens = batch.column("tokens")
-            flat = tokens.flatten().to_numpy()
-            at = flat & (CELLS - 1)
-            n = np.asarray(tokens.value_lengths()).astype(np.int64)
-            owner = np.repeat(np.arange(batch.num_rows), n)
-            keep = (bits[at >> 3] >> (at & 7) & 1).astype(bool)
-            own = n - np.bincount(owner[keep], minlength=batch.num_rows)
-            keep &= (own < prefix_length(n, percent))[owner]
-            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(owner[keep])), pa.array(flat[keep])], names=["id", "token"])
+            flat, owner, common, _ = _marked(batch, bitmap.value)
+            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(owner[common])), pa.array(flat[common])], names=["id", "token"])
 
     return run
 
@@ -357,7 +369,9 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
 
     common = written(by_bucket(sets.select("tokens").mapInArrow(_count_tokens(buckets), packed)).mapInArrow(_common, "token long, df long"), "lines-common")
     bitmap = spark.sparkContext.broadcast(bitmap_of(common, "token"))
-    each = sets.select("id", "tokens").mapInArrow(_maybe_common(bitmap, percent), "id long, token long")
+    whole, sets = sets, written(sets.mapInArrow(_open(bitmap, percent), "id long, key binary, tokens array<long>, n int"), "lines-open")
+    erase(whole)
+    each = sets.select("id", "tokens").mapInArrow(_maybe_common(bitmap), "id long, token long")
     ordered = each.join(common, "token").groupBy("id").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("shared"))
     need = F.col("n") - F.floor((percent * F.col("n") + 99) / 100) + 1
     prefixes = (
