@@ -107,7 +107,7 @@ def touched(state_rel: DataFrame, rel: Relation, effect: DataFrame, event: DataF
     old = state_rel.select(EXEC, *rel.names, F.lit(True).alias("_there"), F.struct(F.col("_g").alias("lit"), F.col("_level").alias("level")).alias("_old"))
     keys = [EXEC, *rel.names]
     joined = effect.join(old, on=[effect[k].eqNullSafe(old[k]) for k in keys], how="left").select(*(effect[k] for k in keys), "_add", "_rem", "_made", "_there", "_old")
-    joined = joined.join(event.select(EXEC, "_f", F.col("_made").alias("_fmade")), EXEC)
+    joined = joined.join(event.select(EXEC, "_f"), EXEC)
     joined = joined.withColumn("_own", F.concat(F.lit("+"), token_of(rel.name, rel.names, True)))
     before = literal("if(_there, coalesce(_old.lit, _own), 'F')", "coalesce(_old.level, 0)")
     side = lambda c: f"if({c} IS NULL, {literal(repr('F'))}, {as_input(c)})"
@@ -116,7 +116,7 @@ def touched(state_rel: DataFrame, rel: Relation, effect: DataFrame, event: DataF
     step = step.withColumn("_kept", node("and", f"array({before}, {as_input('_out', True)})"))
     step = step.withColumn("_in", node("and", f"array({as_input('_f')}, {side('_add')})"))
     step = step.withColumn("_new", node("or", f"array({as_input('_kept')}, {as_input('_in')})"))
-    made = F.concat("_made", "_fmade", "_out.made", "_kept.made", "_in.made", "_new.made")
+    made = F.concat("_made", "_out.made", "_kept.made", "_in.made", "_new.made")
     # a tuple that was never there and isn't added makes no row
     return step.where("_there or _add is not null").select(*keys, F.col("_new.lit").alias("_g"), F.col("_new.level").alias("_level"), made.alias("_made"))
 
@@ -130,6 +130,8 @@ def apply_event(state: State, edge: Edge, events: DataFrame, inputs, step: int,
     event = event_nodes(edge.guard, frames, inputs, events, state.block, mode)
     if edge.guard.op != "true":
         event = cut(event, "event")
+    # the event's own gates once, not with every row that it touches
+    state.gates.append(event.select(F.explode("_made").alias("m")).select("m.*").withColumn("step", F.lit(step)))
     new = {}
     for name in names:
         rel = state.spec.relations[name]

@@ -163,3 +163,37 @@ def difference(a: DataFrame, b: DataFrame) -> DataFrame:
     """(side, columns): rows of one and not the other; empty where what-if and another run agree."""
     b = b.select(*a.columns)
     return a.exceptAll(b).withColumn("side", F.lit("evaluated")).unionByName(b.exceptAll(a).withColumn("side", F.lit("run again")))
+
+
+def patch(run: TrackedRun, base: DataFrame, changed: DataFrame) -> DataFrame:
+    """(lane, id, bits) of the gates and tokens whose value differs from `base` once `changed` tokens do.
+
+    base: values of all gates, computed once (`gate_values`).  Walks upward from the changed tokens and stops at
+    gates that keep their value, so a scenario of a few tokens costs what hangs on them, not the whole circuit.
+    """
+    wires = run.gates.select("id", "kind", "level", F.explode("children").alias("c")).select("id", "kind", "level", F.substring("c", 2, 1 << 20).alias("child"), (F.substring("c", 1, 1) == "-").alias("negated"))
+    wires = cut(wires, "wires")
+    found = cut(changed.select("lane", F.col("token").alias("id"), "bits"), "patch")
+    at = 0
+    while True:
+        # gates above something that changed, not looked at yet, lowest level first
+        above = wires.where(F.col("level") > at).join(found.select(F.col("id").alias("child"), "lane").distinct(), "child")
+        at = above.agg(F.min("level")).first()[0]
+        if at is None:
+            return found
+        look = above.where(F.col("level") == at).select("lane", "id").distinct()
+        children = wires.where(F.col("level") == at).join(look, "id")
+        new = found.select("lane", F.col("id").alias("child"), F.col("bits").alias("new_bits"))
+        old = base.select("lane", F.col("id").alias("child"), F.col("bits").alias("old_bits"))
+        joined = children.join(new, ["lane", "child"], "left").join(old, ["lane", "child"], "left")
+        bits = F.coalesce("new_bits", "old_bits", F.lit(ALL).cast("long"))
+        signed = joined.withColumn("v", F.when(F.col("negated"), F.bitwise_not(bits)).otherwise(bits))
+        value = signed.groupBy("lane", "id").agg(F.when(F.first("kind") == "and", F.bit_and("v")).otherwise(F.bit_or("v")).alias("bits"))
+        kept = base.select("lane", "id", F.col("bits").alias("was"))
+        differs = value.join(kept, ["lane", "id"], "left").where(F.col("was").isNull() | (F.col("was") != F.col("bits"))).select("lane", "id", "bits")
+        found = cut(found.unionByName(differs), "patch")
+
+
+def patched(base: DataFrame, changes: DataFrame) -> DataFrame:
+    """All values, with the patch in place of what it changes: `values` for evaluate_many."""
+    return base.join(changes.select("lane", "id"), ["lane", "id"], "left_anti").unionByName(changes)

@@ -236,3 +236,21 @@ def test_no_python_in_tracking(spark, sf):
     assert "Python" not in plan and "Arrow" not in plan
     found = run.gates.groupBy("kind").count().collect()
     assert found and circuit.statistics(run.gates).first()["n_wires"] > 0
+
+
+def test_patch_equals_evaluation(spark, phone):
+    ids = spark.createDataFrame([(0,), (1,)], "scenario_id int")
+    base = whatif.gate_values(phone, whatif.lanes(phone, scenarios_frame(spark, [(0, "", True), (1, "", True)])))
+    changes = scenarios_frame(spark, [(1, "p:0:5", True), (0, "t:Catalog:1|320", False)])
+    values = whatif.patched(base, whatif.patch(phone, base, whatif.lanes(phone, changes)))
+    for name in ("Basket", "Purchase"):
+        assert rows(whatif.evaluate_many(phone, name, changes, ids, values)) == rows(whatif.evaluate_many(phone, name, changes, ids))
+
+
+def test_shared_tokens(spark):
+    """Two events under one token are off together."""
+    spec = ProcessSpec("p", {"R": Relation("R", (("a", "string"),))}, "a", {"c"})
+    spec.edge("x", "a", "b", "+R('x') <- R('s')", token="both").edge("y", "b", "c", "+R('y') <- R('s')", token="both")
+    run = tracker.track(spec.validate(), tracker.make_log(spark, spec, [("x", None), ("y", None)]), {"R": spark.createDataFrame([("s",)], "a string")})
+    s = Scenario.disable(run, "edge_id = 'x'")
+    assert [r["a"] for r in whatif.evaluate(run, "R", s).collect()] == ["s"]
