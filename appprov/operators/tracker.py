@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from appprov.functions.storage import cut
 from appprov.operators import circuit
 from appprov.operators.algebra import EXEC, bindings, head_columns, token_of
-from appprov.operators.circuit import as_input, literal, no_inputs, node
+from appprov.operators.circuit import MADE, as_input, literal, no_inputs, node
 from appprov.plans.model import Edge, Guard, ProcessSpec, Relation, Rule
 
 FAN_IN = 4096  # an OR over more bindings becomes a tree of two levels
@@ -55,7 +55,21 @@ class State:
         return {k: (df, self.spec.relations[k].names) for k, df in self.relations.items()}
 
 
-def guard_node(guard: Guard, frames, inputs, events: DataFrame) -> DataFrame:
+def witnesses(found: DataFrame, gates: list[DataFrame], step: int) -> DataFrame:
+    """(_x, _n) of all bindings of a guard, with gates over large buckets of them.
+
+    A guard may have as many witnesses as a relation has rows: their gates are written here, bucket by bucket, so
+    that no row carries them all.
+    """
+    rows = found.select(EXEC, F.expr("named_struct('lit', _n.lit, 'level', _n.level)").alias("_i"), F.col("_n.made").alias("_m")).withColumn("_b", F.pmod(F.crc32("_i.lit"), F.lit(65536)))
+    parts = rows.groupBy(EXEC, "_b").agg(F.collect_set("_i").alias("_is"), F.flatten(F.collect_list("_m")).alias("_ms"))
+    parts = parts.withColumn("_p", node("or", f"if(size(_is) <= 64, {no_inputs()}, _is)"))
+    parts = cut(parts.select(EXEC, F.expr(f"if(size(_is) <= 64, _is, array({as_input('_p')}))").alias("_is"), F.concat("_ms", "_p.made").alias("_ms")), "witnesses")
+    gates.append(parts.select(F.explode("_ms").alias("m")).select("m.*").withColumn("step", F.lit(step)))
+    return parts.select(EXEC, F.explode("_is").alias("_i")).select(EXEC, F.expr(f"named_struct('lit', _i.lit, 'level', _i.level, 'made', CAST(array() AS {MADE}))").alias("_n"))
+
+
+def guard_node(guard: Guard, frames, inputs, events: DataFrame, gates: list[DataFrame], step: int) -> DataFrame:
     """(_x, _n, _made): the guard's condition for every execution that takes the step."""
     if guard.op == "true":
         return events.select(EXEC, node("and", no_inputs()).alias("_n")).withColumn("_made", F.col("_n.made"))
@@ -64,19 +78,19 @@ def guard_node(guard: Guard, frames, inputs, events: DataFrame) -> DataFrame:
         if EXEC not in found.columns:
             found = found.crossJoin(events.select(EXEC))
         found = found.select(EXEC, node("and", "_in").alias("_n"))
-        grouped = or_groups(found, [EXEC])
+        grouped = or_groups(witnesses(found, gates, step), [EXEC])
         false = node("or", no_inputs())
         return events.select(EXEC).join(grouped, EXEC, "left").select(EXEC, F.coalesce("_n", false).alias("_n"), F.coalesce("_made", false["made"]).alias("_made"))
-    parts = [guard_node(p, frames, inputs, events).select(EXEC, F.col("_n").alias(f"_n{i}"), F.col("_made").alias(f"_m{i}")) for i, p in enumerate(guard.parts)]
+    parts = [guard_node(p, frames, inputs, events, gates, step).select(EXEC, F.col("_n").alias(f"_n{i}"), F.col("_made").alias(f"_m{i}")) for i, p in enumerate(guard.parts)]
     both = reduce(lambda a, b: a.join(b, EXEC), parts)
     ins = "array(" + ", ".join(as_input(f"_n{i}", guard.op == "not") for i in range(len(parts))) + ")"
     own = node("or" if guard.op == "or" else "and", ins)
     return both.select(EXEC, own.alias("_n"), F.concat(*(F.col(f"_m{i}") for i in range(len(parts)))).alias("_made")).withColumn("_made", F.concat("_made", "_n.made"))
 
 
-def event_nodes(guard: Guard, frames, inputs, events: DataFrame, block: DataFrame | None, mode: str) -> DataFrame:
+def event_nodes(guard: Guard, frames, inputs, events: DataFrame, block: DataFrame | None, mode: str, gates: list[DataFrame], step: int) -> DataFrame:
     """(_x, f, made, g): f = token and guard (and, in block mode, not stopped before); g the guard alone."""
-    g = guard_node(guard, frames, inputs, events).join(events.select(EXEC, "token"), EXEC)
+    g = guard_node(guard, frames, inputs, events, gates, step).join(events.select(EXEC, "token"), EXEC)
     ins = [literal("concat('+', token)"), as_input("_n")]
     if mode == "block" and block is not None:
         g = g.join(block, EXEC, "left")
@@ -127,7 +141,7 @@ def apply_event(state: State, edge: Edge, events: DataFrame, inputs, step: int,
     names = sorted({r.rel for r in edge.rules})
     if not names and (mode == "skip" or edge.guard.op == "true"):
         return
-    event = event_nodes(edge.guard, frames, inputs, events, state.block, mode)
+    event = event_nodes(edge.guard, frames, inputs, events, state.block, mode, state.gates, step)
     if edge.guard.op != "true":
         event = cut(event, "event")
     # the event's own gates once, not with every row that it touches
