@@ -24,6 +24,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -124,18 +125,16 @@ def _short(keys: list[bytes]) -> np.ndarray:
     return np.frombuffer(b"".join(k[:8] for k in keys), "<i8")
 
 
-def _bucket(token: np.ndarray, buckets: int) -> np.ndarray:
-    return (token >> 24) % buckets
-
-
 def _shipped(token: np.ndarray, value: np.ndarray, buckets: int) -> pa.RecordBatch:
-    """(bucket, tokens, values): packed, a row per bucket, so that an exchange moves few rows."""
-    bucket = _bucket(token, buckets)
-    order = np.argsort(bucket, kind="stable")
-    bucket, token, value = bucket[order], token[order], value[order]
-    cut = np.concatenate((np.flatnonzero(np.diff(bucket, prepend=-1)), [len(bucket)]))
-    packed = lambda x: pa.array([x[a:b].tobytes() for a, b in zip(cut, cut[1:])], pa.binary())
-    return pa.RecordBatch.from_arrays([pa.array(bucket[cut[:-1]].astype(np.int32)), packed(token), packed(value)], names=["bucket", "tokens", "values"])
+    """(bucket, tokens, values) of sorted tokens: packed, a row per bucket, so that an exchange moves few rows.
+
+    Buckets are ranges of the 48-bit hashes, so each is a slice.
+    """
+    edges = (np.arange(buckets + 1, dtype=np.int64) * ((1 << 48) // buckets + 1)).astype(np.int64)
+    cut = np.searchsorted(token, edges)
+    some = np.flatnonzero(cut[1:] > cut[:-1])
+    packed = lambda x: pa.array([x[cut[b] : cut[b + 1]].tobytes() for b in some.tolist()], pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), packed(token), packed(value)], names=["bucket", "tokens", "values"])
 
 
 def _unpacked(batches):
@@ -410,14 +409,29 @@ def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percen
     return removed
 
 
+def _small(keep: list[str]):
+    """`_text` compressed, for the way through an exchange."""
+
+    def run(batches):
+        squeeze = zstandard.ZstdCompressor(level=1).compress
+        for whole in batches:
+            for batch in slices(whole, "_text"):
+                texts = [None if t is None else squeeze(t) for t in raw(batch.column("_text"))]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(texts, pa.binary())], names=[*keep, "_text"])
+
+    return run
+
+
 def _without(keep: list[str]):
     """Drop the numbered lines; `text` is replaced, n_lines and n_removed are added."""
 
     def run(batches):
+        widen = zstandard.ZstdDecompressor().decompress
         for whole in batches:
             for batch in slices(whole, "_text"):
                 texts, counts, gone = [], [], []
-                for text, out in zip(raw(batch.column("_text")), batch.column("_out").to_pylist()):
+                for text, out in zip(batch.column("_text").to_pylist(), batch.column("_out").to_pylist()):
+                    text = text and widen(text)
                     lines = [] if text is None else text.split(b"\n")
                     out = set(out or ())
                     counts.append(len(lines))
@@ -462,6 +476,7 @@ def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80, stable: bool =
     others = [c for c in inner if c != inner[at]]
     kinds = dict(rows.dtypes)
     listed = ", ".join(f"{c} {kinds[c]}" for c in others)
-    joined = rows.select("_r", *others, F.col(inner[at]).cast("string").alias("_text")).join(out.withColumnRenamed("r", "_r"), "_r", "left").select(*others, "_text", "_out")
+    small = rows.withColumnRenamed(inner[at], "_text").select("_r", *others, "_text").mapInArrow(_small(["_r", *others]), f"_r long, {listed}, _text binary")
+    joined = small.join(out.withColumnRenamed("r", "_r"), "_r", "left").select(*others, "_text", "_out")
     cleaned = joined.mapInArrow(_without(others), f"{listed}, _text string, _lines long, _removed long")
     return cleaned.select(*(F.col("_text" if i == at else c).alias(n) for i, (c, n) in enumerate(zip(inner, names))), F.col("_lines").alias("n_lines"), F.col("_removed").alias("n_removed"))
