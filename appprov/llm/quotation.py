@@ -8,8 +8,9 @@ replies to, and its place in reply order: threads by their first message, and in
 one that it replies to, by depth.
 
 Depth and thread come from pointer jumping, log2(longest chain) joins; nothing gathers a conversation in a task.
-The same line written by many messages of one conversation counts for the latest earlier one only (an as-of rule
-over the line's writers), so that a frequent line doesn't make all pairs.
+A line counts for every earlier message that wrote it.  So that a frequent line doesn't make all pairs, equal
+passages of a conversation are looked up once, a first guess gives each a number of lines to reach, and only lines
+rare enough to be needed for that number bring candidates; no message that could win is left out.
 
 Nulls: rows of null conv_id or turn take no part in links; they are threads of their own.  A null text is an
 empty message.  Of several rows with the same (conv_id, turn) each is a message; links to that turn mean all.
@@ -27,6 +28,7 @@ from pyspark.sql import functions as F
 
 from appprov.llm.common import raw, slices, written
 
+VOTERS = 8  # rarest lines of a passage that vote for the guess; no bound on what is found
 MARKS = re.compile(rb"^[ \t]*((?:>[ \t]?)+)")
 
 
@@ -60,6 +62,53 @@ def _parse(batches):
             )
 
 
+def replies(lines: DataFrame) -> DataFrame:
+    """(id, n_linked, reply_to) of the messages with a line that an earlier turn wrote; lines: conv_id, turn, id, level, hash."""
+    # each line of a conversation once per turn: who wrote it, who quotes it at which level
+    wrote = written(lines.where("level = 0").select("conv_id", "hash", "turn").distinct(), "quotes-wrote")
+    writers = wrote.groupBy("conv_id", "hash").agg(F.min("turn").alias("first"), F.count("*").alias("n_writers"))
+    quoted = lines.where("level > 0").groupBy("conv_id", "turn", "id", "level", "hash").agg(F.count("*").alias("n"))
+    known = written(quoted.join(writers, ["conv_id", "hash"]).where("first < turn").drop("first"), "quotes-known")
+    linked = known.groupBy("id").agg(F.min("level").alias("level"), F.sum("n").alias("n_linked"))
+    outermost = known.join(linked.select("id", "level"), ["id", "level"])
+    # equal passages of a conversation share a key, the id of the first message that quotes it
+    mark = lambda salt: F.bit_xor(F.xxhash64("hash", "n", F.lit(salt)))
+    passages = written(outermost.groupBy("conv_id", "turn", "id").agg(mark(0).alias("a"), mark(1).alias("b"), F.count("*").alias("m")), "quotes-passages")
+    same = passages.groupBy("conv_id", "a", "b", "m").agg(F.min(F.struct("turn", "id")).alias("start"), F.max("turn").alias("last"))
+    same = same.select("conv_id", "a", "b", "m", F.col("start.id").alias("key"), F.col("start.turn").alias("start"), "last")
+    askers = passages.join(same, ["conv_id", "a", "b", "m"]).select("id", "key", "turn")
+    rare_first = Window.partitionBy("key").orderBy("n_writers", "hash")
+    keyed = written(
+        outermost.drop("conv_id", "turn").join(same.withColumn("id", F.col("key")), "id").select(
+            "key", "conv_id", "start", "last", "hash", "n", F.row_number().over(rare_first).alias("k"),
+            F.sum("n").over(rare_first.rowsBetween(Window.currentRow, Window.unboundedFollowing)).alias("rest"),
+        ),
+        "quotes-keyed",
+    )
+
+    def scored(pairs: DataFrame) -> DataFrame:
+        """(key, turn, score): quoted lines of the passage that the turn wrote, all of them."""
+        each = pairs.join(keyed.select("key", "conv_id", "hash", "n"), "key")
+        return each.join(wrote, ["conv_id", "hash", "turn"]).groupBy("key", "turn").agg(F.sum("n").alias("score"))
+
+    # a guess, the turn that last wrote most of the rarest lines: what wins reaches its score, at least
+    spans = wrote.withColumn("until", F.lead("turn").over(Window.partitionBy("conv_id", "hash").orderBy("turn"))).withColumnRenamed("turn", "source")
+    latest = (F.col("source") < F.col("start")) & (F.col("until").isNull() | (F.col("start") <= F.col("until")))
+    votes = keyed.where(F.col("k") <= VOTERS).join(spans, ["conv_id", "hash"]).where(latest).groupBy("key", "source").agg(F.sum("n").alias("n"))
+    guess = votes.groupBy("key").agg(F.max(F.struct("n", "source"))["source"].alias("turn"))
+    bounds = written(scored(guess).select("key", F.col("turn").alias("guess"), F.col("score").alias("least")), "quotes-bounds")
+    # a turn without any line of `rest >= least` stays below the guess; one before a guess that wrote all loses the tie
+    total = keyed.where("k = 1").select("key", F.col("rest").alias("total"))
+    needed = keyed.join(bounds.join(total, "key"), "key").where("rest >= least")
+    pairs = needed.join(wrote, ["conv_id", "hash"]).where("turn < last and (least < total or turn >= guess)").select("key", "turn").distinct()
+    reached = scored(pairs).join(bounds, "key").where("score >= least").select("key", "score", F.col("turn").alias("source"))
+    reached = written(reached.withColumn("until", F.lead("source").over(Window.partitionBy("key", "score").orderBy("source"))), "quotes-reached")
+    # of each score the latest turn before the message, then the highest score
+    found = askers.join(reached, "key").where("source < turn and (until is null or turn <= until)")
+    best = found.groupBy("id").agg(F.max(F.struct("score", "source"))["source"].alias("reply_to"))
+    return linked.select("id", "n_linked").join(best, "id")
+
+
 def quotation_links(messages: DataFrame) -> DataFrame:
     """A row per message: conv_id, turn, role, text (without quotes), n_quoted, n_linked, deepest, reply_to, thread, depth, place."""
     rows = messages.select(
@@ -68,18 +117,7 @@ def quotation_links(messages: DataFrame) -> DataFrame:
     )
     parsed = written(rows.mapInArrow(_parse, "id long, conv_id long, turn long, role string, text string, lines array<struct<level: int, hash: long>>"), "quotes")
     lines = parsed.where("conv_id is not null and turn is not null").select("conv_id", "turn", "id", F.explode("lines").alias("x")).select("conv_id", "turn", "id", "x.level", "x.hash")
-    # each line of a conversation once per turn: who wrote it, who quotes it at which level
-    written_by = lines.where("level = 0").select("conv_id", "hash", "turn").distinct()
-    next_turn = F.lead("turn").over(Window.partitionBy("conv_id", "hash").orderBy("turn"))
-    spans = written_by.withColumn("until", next_turn)  # the latest writer before t: turn < t <= until
-    quoted = lines.where("level > 0").groupBy("conv_id", "turn", "id", "level", "hash").agg(F.count("*").alias("n"))
-    hits = (
-        quoted.alias("q")
-        .join(spans.alias("w"), (F.col("q.conv_id") == F.col("w.conv_id")) & (F.col("q.hash") == F.col("w.hash")) & (F.col("w.turn") < F.col("q.turn")) & (F.col("w.until").isNull() | (F.col("q.turn") <= F.col("w.until"))))
-        .select("q.id", "q.level", "q.n", F.col("w.turn").alias("source"))
-    )
-    votes = hits.groupBy("id", "level", "source").agg(F.sum("n").alias("n"))
-    outermost = votes.groupBy("id").agg(F.min(F.struct("level", (-F.col("n")).alias("n"), (-F.col("source")).alias("s"))).alias("best"), F.sum("n").alias("n_linked"))
+    outermost = replies(lines)
     totals = lines.where("level > 0").groupBy("id").agg(F.count("*").alias("n_quoted"), F.max("level").alias("deepest"))
     linked = (
         parsed.drop("lines")
@@ -87,7 +125,7 @@ def quotation_links(messages: DataFrame) -> DataFrame:
         .join(totals, "id", "left")
         .select(
             "id", "conv_id", "turn", "role", "text", F.coalesce("n_quoted", F.lit(0)).alias("n_quoted"), F.coalesce("n_linked", F.lit(0)).alias("n_linked"),
-            F.coalesce("deepest", F.lit(0)).alias("deepest"), (-F.col("best.s")).alias("reply_to"),
+            F.coalesce("deepest", F.lit(0)).alias("deepest"), "reply_to",
         )
     )
     linked = written(linked, "quotes-linked")

@@ -393,6 +393,34 @@ def test_quotation_links(spark):
     assert got[1, 5]["text"] == "Yes" and got[2, 2]["text"] == "" and got[2, 2]["reply_to"] == 0 and got[1, 5]["deepest"] == 2
 
 
+def quoted_brute(rows):
+    """(conv_id, turn): what it replies to and how many quoted lines are known, every writer counted."""
+    parsed = {(c, t): quotation.parse(text.encode())[1] for c, t, _, text in rows}
+    out = {}
+    for (c, t), lines in parsed.items():
+        votes, known = {}, 0
+        for level, h in lines:
+            sources = [u for (d, u), ls in parsed.items() if level and d == c and u < t and (0, h) in ls]
+            known += bool(sources)
+            for u in sources:
+                votes[level, u] = votes.get((level, u), 0) + 1
+        out[c, t] = (min(votes, key=lambda v: (v[0], -votes[v], -v[1]))[1] if votes else None, known)
+    return out
+
+
+def test_every_writer_of_a_line_counts(spark):
+    greeting = [(0, 0, "u", "Hi all\nPlan A is best\nBye"), (0, 1, "a", "Good"), (0, 2, "u", "Hi all\nOther\nBye"), (0, 3, "a", "> Hi all\n> Plan A is best\n> Bye\nYes")]
+    rng = random.Random(3)
+    rows = list(greeting)
+    for c in range(1, 9):
+        for t in range(40):  # few lines, so that most have many writers
+            pick = lambda n: [f"line {min(rng.randrange(1, 4 * c), rng.randrange(1, 30))}" for _ in range(n)]  # noqa: B023, E731
+            rows.append((c, t, "u", "\n".join([*(f"> {x}" for x in pick(rng.randrange(5))), *(f">> {x}" for x in pick(rng.randrange(3))), *pick(rng.randrange(6))])))
+    got = {(r["conv_id"], r["turn"]): (r["reply_to"], r["n_linked"]) for r in quotation.quotation_links(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
+    assert got[0, 3] == (0, 3)
+    assert got == quoted_brute(rows)
+
+
 def test_mail_round_trip(spark, sf):
     conversations = spark.read.parquet(f"{sf}/conversations.parquet")
     got = quotation.quotation_links(quotation.as_mail(conversations)).join(conversations.withColumnRenamed("text", "original"), ["conv_id", "turn"])
