@@ -22,7 +22,6 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 PERIOD_DAYS = 64
-LABELS = 8  # host suffixes looked at, from the right
 
 
 def host_of(url: Column) -> Column:
@@ -55,8 +54,8 @@ def filter_urls(captures: DataFrame, entries: DataFrame) -> DataFrame:
     url, day = F.col(inner[names.index("url")]), F.col(inner[names.index("fetched")]).cast("date")
     host, segment = host_of(url), segment_of(url)
     labels = F.split(host, r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.least(F.size(labels), F.lit(LABELS))), lambda k: F.array_join(F.slice(labels, -k, k), "."))
-    patterns = F.array_distinct(F.array_compact(F.concat(suffixes, F.array(host, F.concat(host, F.lit("/"), segment)))))
+    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda k: F.array_join(F.slice(labels, -k, k), "."))
+    patterns = F.array_distinct(F.array_compact(F.concat(suffixes, F.array(F.concat(host, F.lit("/"), segment)))))
     # one look-up for each (candidates, day) that occurs, not for each capture
     keyed = rows.withColumn("_day", day).withColumn("_patterns", F.when(host.isNotNull() & day.isNotNull(), patterns))
     asked = keyed.where("_patterns is not null").select("_patterns", "_day").distinct()

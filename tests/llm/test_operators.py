@@ -380,6 +380,18 @@ def test_url_filter_against_scan(spark, sf):
     assert {"keep", "block", "allow"} <= {r["verdict"] for r in got}
 
 
+def test_url_filter_on_deep_hosts(spark):
+    import datetime as dt
+
+    day = dt.date(2023, 5, 1)
+    deep = ".".join(f"l{i}" for i in range(12))
+    above = deep.split(".", 1)[1]
+    captures = [(1, f"http://{deep}/a", day), (2, f"http://{above}/a", day), (3, f"http://x.{above}.org/a", day), (4, f"http://{'s.' * 120}spam.example/b", day)]
+    entries = [(above, "block", "add", day), (f"{'s.' * 100}spam.example", "block", "add", day)]
+    got = url_filter.filter_urls(spark.createDataFrame(captures, "page_id long, url string, fetched date"), spark.createDataFrame(entries, "pattern string, verdict string, action string, at date"))
+    assert sorted((r["page_id"], r["verdict"], r["pattern"]) for r in got.collect()) == [(1, "block", above), (2, "block", above), (3, "keep", None), (4, "block", entries[1][0])]
+
+
 def test_quotation_links(spark):
     rows = [
         (1, 0, "u", "Hello there\nsecond line"), (1, 1, "a", "> hello   THERE\nAn answer"), (1, 2, "u", ">> Hello there\n> An answer\nNo."), (1, 3, "u", "> second line\nTo the first"),
