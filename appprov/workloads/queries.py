@@ -367,7 +367,7 @@ def why_stations_last_writer(spark, d):
     for k, sign in enumerate("+-+"):
         spec.edge(f"e{k + 1}", f"s{k}", f"s{k + 1}", f"{sign}Observed(s, 1, q) <- Reading(s, 1, q)")
     run = tracker.track(spec, stations.log(spark, spec), stations.database(spark, d))
-    return why.explain_many(run, "Observed", "s < 20").select("s", "qty", F.array_join("events", ",").alias("events"))
+    return why.explain_many(run, "Observed").select("s", "qty", F.array_join("events", ",").alias("events"))
 
 
 @query(f"SELECT u AS exec_id, item, price AS cents FROM (SELECT *, cents AS price FROM ({PICKED}) UNION ALL SELECT *, offer AS price FROM ({PICKED}))")

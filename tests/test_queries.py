@@ -1,4 +1,5 @@
 import pytest
+from pyspark.sql import functions as F
 
 from appprov.workloads.queries import QUERIES
 
@@ -16,3 +17,11 @@ def test_sql_baseline_runs_all_users(spark, larger):
     got = rows(QUERIES["run_shop_sql_baseline"](spark, larger))
     assert got == rows(QUERIES["run_many_users"](spark, larger))
     assert max(u for u, *_ in got) > 40
+
+
+def test_all_stations_are_explained(spark, larger):
+    line = spark.read.parquet(f"{larger}/lineitem.parquet").where(F.month("l_shipdate") == 1)
+    want = {(r[0], int(r[1]), "p:0:3") for r in line.select("l_suppkey", "l_quantity").collect()}
+    got = rows(QUERIES["why_stations_last_writer"](spark, larger))
+    assert got == sorted(want)
+    assert max(s for s, *_ in got) >= 20
