@@ -498,7 +498,7 @@ def _picker() -> ProcessSpec:
 def ground_edge_count(spark, d):
     """Candidates of the pick: items on offer, one fresh value of the goal's and one stub; and how many stubs it takes."""
     db = shop.database(spark, d)
-    spec, inputs = ground.ground(_picker(), {**db, "Offers": db["Offers"].where("item < 60")}, cons=[-1], stubs=[-2])
+    spec, inputs = ground.ground(_picker(), db, cons=[-1], stubs=[-2])
     assert len(inputs) == len(spec.edges) - 2
     return spark.createDataFrame([(len(spec.edges), ground.stub_count(_picker(), 1), len(_picker().edges))], "n_edges long, n_stubs int, longest int")
 
@@ -507,7 +507,7 @@ def ground_edge_count(spark, d):
 def ground_find_input(spark, d):
     """An input that leads to a purchase is found, with its value; an item nobody offers can't be bought."""
     db = shop.database(spark, d)
-    db = {"Offers": cut(db["Offers"].where("item < 60"), "offers"), "Catalog": cut(db["Catalog"].where("item < 60"), "catalog")}
+    db = {"Offers": cut(db["Offers"], "offers"), "Catalog": cut(db["Catalog"], "catalog")}
     item, cents = db["Catalog"].join(db["Offers"].select("item"), "item").orderBy("item").first()
     plan = howto.build(*(lambda s, i: (s, db, i))(*ground.ground(_picker(), db, cons=[-1], stubs=[-2])))
     goals = {"bought": Goal.contains("Purchase", item, cents), "unknown item": Goal.contains("Purchase", -1, 5)}

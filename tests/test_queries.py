@@ -1,6 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+from appprov.workloads import queries, shop
 from appprov.workloads.queries import QUERIES
 
 
@@ -25,3 +26,19 @@ def test_all_stations_are_explained(spark, larger):
     got = rows(QUERIES["why_stations_last_writer"](spark, larger))
     assert got == sorted(want)
     assert max(s for s, *_ in got) >= 20
+
+
+def test_grounding_tries_all_offers(spark, sf, monkeypatch):
+    offers = {r["item"] for r in shop.database(spark, sf)["Offers"].collect()}
+    assert max(offers) >= 60
+    tried = []
+
+    def noted(*args, plain=queries.ground.ground, **options):
+        out = plain(*args, **options)
+        tried.append({v["item"] for v in out[1].values()})
+        return out
+
+    monkeypatch.setattr(queries.ground, "ground", noted)
+    assert rows(QUERIES["ground_edge_count"](spark, sf)) == [(len(offers) + 4, 2, 3)]
+    assert rows(QUERIES["ground_find_input"](spark, sf)) == [("bought", True, True), ("unknown item", False, False)]
+    assert tried == [offers | {-1, -2}] * 2
