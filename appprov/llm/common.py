@@ -34,10 +34,12 @@ def _trim() -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where the session names none."""
+    """The folder that driver and executors share; one of our own only where there are no other machines."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     if not hasattr(spark, "_appprov_shared"):
         spark._appprov_shared = tempfile.mkdtemp(prefix="appprov-")
     return spark._appprov_shared
@@ -80,6 +82,79 @@ def erase(*tables: DataFrame) -> None:
         path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
+def renamed(df: DataFrame, made: tuple[str, ...] = ()) -> tuple[DataFrame, dict[str, str]]:
+    """df under names that can't clash, _c0 and on, and the new name of each column.
+
+    Left out are columns that share a name (in any case) with one that the operator makes, which takes their place.
+    """
+    names = df.columns
+    inner = {n: f"_c{i}" for i, n in enumerate(names) if n.lower() not in made}
+    return df.toDF(*(f"_c{i}" for i in range(len(names)))).select(*inner.values()), inner
+
+
+def identified(docs: DataFrame, file: str = "_f", row: str = "_i") -> DataFrame:
+    """docs with two longs more that name a row for good: its file, as a hash, and its place in the file.
+
+    Other numberings follow how a scan is split, which follows the executors present; a later job could number rows
+    differently.  What isn't a plain scan of files is written first.
+    """
+    from pyspark.sql import functions as F
+
+    plan = docs._jdf.queryExecution().analyzed()
+    while plan.nodeName() == "Project":
+        plan = plan.child()
+    if plan.nodeName() != "LogicalRelation":
+        docs = written(docs, "rows")
+    path = docs.metadataColumn("_metadata")["file_path"]
+    salt = 0
+    while not docs.select(path.alias("p")).distinct().groupBy(F.xxhash64("p", F.lit(salt))).count().where("count > 1").isEmpty():
+        salt += 1  # two files share a hash
+    return docs.select("*", F.xxhash64(path, F.lit(salt)).alias(file), docs.metadataColumn("_metadata")["row_index"].alias(row))
+
+
+def ranged(df: DataFrame, keys: list[str], order: list[str], label: str) -> DataFrame:
+    """df in the order of keys, then order, dealt over tasks by ranges, written; `_part` is the range's number.
+
+    A key with any share of the rows spans as many ranges as it needs.
+    """
+    from pyspark.sql import functions as F
+
+    return written(df.repartitionByRange(*keys, *order).withColumn("_part", F.spark_partition_id()), label)
+
+
+def _borders(df: DataFrame, keys: list[str], *values) -> DataFrame:
+    """(keys, _part, values) of the keys that more than one range has: two a range at most, so never more than twice the ranges."""
+    from pyspark.sql import functions as F
+
+    each = df.groupBy(*keys, "_part").agg(*values)
+    spread = each.groupBy(*keys).agg(F.count("*").alias("_parts")).where("_parts > 1").select(*keys)
+    return each.join(F.broadcast(spread), keys)
+
+
+def next_value(df: DataFrame, keys: list[str], column: str, name: str, label: str) -> DataFrame:
+    """df with the next larger row's `column` among the rows of its keys; what a window gives, but in many tasks.  Keys have no nulls."""
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    at = ranged(df, keys, [column], label)
+    later = F.lead("_first").over(Window.partitionBy(*keys).orderBy("_part"))
+    border = _borders(at, keys, F.min(column).alias("_first")).select(*keys, "_part", later.alias("_later"))
+    inside = at.withColumn(name, F.lead(column).over(Window.partitionBy("_part", *keys).orderBy(column)))
+    return inside.join(F.broadcast(border), [*keys, "_part"], "left").withColumn(name, F.coalesce(name, "_later")).drop("_later", "_part")
+
+
+def place_in(df: DataFrame, keys: list[str], order: list[str], name: str, label: str) -> DataFrame:
+    """df with each row's place, from 1, among the rows of its keys, in many tasks.  Keys have no nulls."""
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    at = ranged(df, keys, order, label)
+    before = F.sum("_n").over(Window.partitionBy(*keys).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
+    border = _borders(at, keys, F.count("*").alias("_n")).select(*keys, "_part", before.alias("_before"))
+    inside = at.withColumn(name, F.row_number().over(Window.partitionBy("_part", *keys).orderBy(*order)))
+    return inside.join(F.broadcast(border), [*keys, "_part"], "left").withColumn(name, F.col(name) + F.coalesce("_before", F.lit(0))).drop("_before", "_part")
+
+
 def raw(column: pa.ChunkedArray | pa.Array) -> list[bytes | None]:
     """UTF-8 bytes of a string column, without decoding."""
     if isinstance(column, pa.ChunkedArray):
