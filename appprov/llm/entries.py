@@ -37,7 +37,7 @@ def op7_exact_dedup(spark, sf_dir):
 
 
 def op8_line_dedup(spark, sf_dir):
-    return line_dedup.line_dedup(table(spark, sf_dir, "documents"), stable=True)
+    return line_dedup.line_dedup(table(spark, sf_dir, "documents"))
 
 
 def op9_toxicity(spark, sf_dir):

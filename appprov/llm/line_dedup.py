@@ -14,7 +14,10 @@ more; lines without words stay.  Lines equal word for word are one class; its fi
    pairs, and no pair is given up.
 
 Nulls: a null text stays null and has no lines; null doc_ids come last in the order.  Repeated rows: all but the
-first lose their lines.  All other columns are kept, whatever their names.
+first lose their lines.  All other columns are kept, whatever their names, except that n_lines and n_removed of the
+input give way to the result's.  An empty table gives an empty one.
+
+A row is named by its file and its place in it, so that jobs agree on rows whatever executors come and go.
 """
 
 from __future__ import annotations
@@ -28,9 +31,9 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from appprov.llm.common import erase, raw, slices, written
+from appprov.llm.common import erase, identified, raw, renamed, slices, written
 
-CELLS = 1 << 26  # bits of the bitmaps that are broadcast: 8 MB, whatever the input's size
+LEAST_CELLS, MOST_CELLS = 1 << 20, 1 << 29  # bits of the bitmaps that are broadcast: 64 MB at most, whatever the input's size
 SLICE = 1 << 20  # bytes of text that are hashed at once
 FLUSH = 1 << 20  # tokens that a task holds before it ships them
 _powers: dict[str, np.ndarray] = {}
@@ -95,14 +98,14 @@ def prefix_length(n, percent: int):
 def _occurrences(batches):
     for whole in batches:
         for batch in slices(whole, "text"):
-            keys, docs, rows, numbers = [], [], [], []
-            for doc, row, text in zip(batch.column("d").to_pylist(), batch.column("r").to_pylist(), raw(batch.column("text"))):
+            keys, owners, numbers = [], [], []
+            for row, text in enumerate(raw(batch.column("text"))):
                 for k, line in lines_of(text):
                     keys.append(xxhash.xxh3_128_digest(line))
-                    docs.append(doc)
-                    rows.append(row)
+                    owners.append(row)
                     numbers.append(k)
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(docs, pa.int64()), pa.array(rows, pa.int64()), pa.array(numbers, pa.int32())], names=["key", "d", "r", "l"])
+            own = [batch.column(c).take(pa.array(owners, pa.int64())) for c in ("d", "f", "i")]
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), *own, pa.array(numbers, pa.int32())], names=["key", "d", "f", "i", "l"])
 
 
 def _fresh_lines(batch, seen: set[bytes], accept=None, most: int = 50_000):
@@ -222,10 +225,10 @@ def _shared(batches):
         yield pa.RecordBatch.from_arrays([pa.array(np.unique(np.concatenate(known)))], names=["h"])
 
 
-def _low(column) -> np.ndarray:
+def _low(column, cells: int) -> np.ndarray:
     """The bit of a number, or of a digest's first half."""
     values = _short(column.to_pylist()) if pa.types.is_binary(column.type) else column.to_numpy()
-    return values & (CELLS - 1)
+    return values & (cells - 1)
 
 
 def _listed(bitmap):
@@ -234,35 +237,39 @@ def _listed(bitmap):
     def run(batches):
         bits = bitmap.value
         for batch in batches:
-            at = _low(batch.column("key"))
+            at = _low(batch.column("key"), 8 * len(bits))
             yield batch.filter(pa.array((bits[at >> 3] >> (at & 7) & 1).astype(bool)))
 
     return run
 
 
-def _bits(column: str):
+def _bits(column: str, cells: int):
     """The bits' numbers, each once."""
 
     def run(batches):
-        at = np.unique(np.concatenate([np.empty(0, np.int64), *(np.unique(_low(batch.column(column))) for batch in batches)]))
+        at = np.unique(np.concatenate([np.empty(0, np.int64), *(np.unique(_low(batch.column(column), cells)) for batch in batches)]))
         yield pa.RecordBatch.from_arrays([pa.array([at.astype(np.uint32).tobytes()], pa.binary())], names=["bits"])
 
     return run
 
 
-def _merge_bits(batches):
-    whole = np.zeros(CELLS // 8, np.uint8)
-    for batch in batches:
-        for bits in batch.column("bits").to_pylist():
-            at = np.frombuffer(bits, np.uint32)
-            np.bitwise_or.at(whole, at >> 3, (1 << (at & 7)).astype(np.uint8))
-    yield pa.RecordBatch.from_arrays([pa.array([zlib.compress(whole.tobytes(), 1)], pa.binary())], names=["bits"])
+def _merge_bits(cells: int):
+    def run(batches):
+        whole = np.zeros(cells // 8, np.uint8)
+        for batch in batches:
+            for bits in batch.column("bits").to_pylist():
+                at = np.frombuffer(bits, np.uint32)
+                np.bitwise_or.at(whole, at >> 3, (1 << (at & 7)).astype(np.uint8))
+        yield pa.RecordBatch.from_arrays([pa.array([zlib.compress(whole.tobytes(), 1)], pa.binary())], names=["bits"])
+
+    return run
 
 
 def bitmap_of(values: DataFrame, column: str) -> np.ndarray:
-    """A bit for each value's low digits; of a fixed size, joined over two levels.  It only rules out."""
-    parts = values.select(column).mapInArrow(_bits(column), "bits binary").repartition(2).mapInArrow(_merge_bits, "bits binary").collect()
-    whole = np.zeros(CELLS // 8, np.uint8)
+    """A bit for each value's low digits, 16 bits a value but never more than MOST_CELLS; joined over two levels.  It only rules out."""
+    cells = min(max(LEAST_CELLS, 1 << (16 * values.count() + 1).bit_length()), MOST_CELLS)
+    parts = values.select(column).mapInArrow(_bits(column, cells), "bits binary").repartition(2).mapInArrow(_merge_bits(cells), "bits binary").collect()
+    whole = np.zeros(cells // 8, np.uint8)
     for p in parts:
         whole |= np.frombuffer(zlib.decompress(bytes(p["bits"])), np.uint8)
     return whole
@@ -274,7 +281,7 @@ def _live_tokens(bitmap, size: int):
         seen: set[bytes] = set()
 
         def accept(key):
-            at = int.from_bytes(key[:8], "little", signed=True) & (CELLS - 1)
+            at = int.from_bytes(key[:8], "little", signed=True) & (8 * len(bits) - 1)
             return bits[at >> 3] >> (at & 7) & 1
 
         for whole in batches:
@@ -320,7 +327,7 @@ def _marked(batch, bits):
     """The tokens of a batch's lines, the line of each, and whether it may be common."""
     tokens = batch.column("tokens")
     flat, n = tokens.flatten().to_numpy(), np.asarray(tokens.value_lengths()).astype(np.int64)
-    at = flat & (CELLS - 1)
+    at = flat & (8 * len(bits) - 1)
     return flat, np.repeat(np.arange(batch.num_rows), n), (bits[at >> 3] >> (at & 7) & 1).astype(bool), n
 
 
@@ -350,14 +357,16 @@ def _maybe_common(bitmap):
 def similar_to_earlier(text: DataFrame, firsts: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """Keys of the line classes that have an earlier class `percent` similar, with `all` true.
 
-    text: column text.  firsts: key and the first place (d, r, l) of every class.
+    text: column text.  firsts: key and the first place (d, f, i, l) of every class.
     """
     spark = text.sparkSession
-    buckets = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # a task looks at a bucket of tokens as a whole: enough of them that one has about 2**18, however many lines there are
+    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), firsts.count() >> 18)
+    buckets = 4 * tasks
     packed = "bucket int, tokens binary, values binary"
 
     def by_bucket(df):
-        return df.repartition("bucket").sortWithinPartitions("bucket")
+        return df.repartition(tasks, "bucket").sortWithinPartitions("bucket")
 
     live = written(by_bucket(text.mapInArrow(_prefixes(size, percent, buckets), packed)).mapInArrow(_shared, "h long"), "lines-live")
     bitmap = spark.sparkContext.broadcast(bitmap_of(live, "h"))
@@ -445,38 +454,30 @@ def _without(keep: list[str]):
     return run
 
 
-def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80, stable: bool = False) -> DataFrame:
-    """All columns of docs, with the cleaned text, and n_lines and n_removed.
-
-    stable: docs is a plain scan of files, which numbers its rows alike each time.  Otherwise it is written first.
-    """
-    names = docs.columns
-    inner = [f"_c{i}" for i in range(len(names))]
-    at = names.index("text")
-    rows = docs.toDF(*inner).withColumn("_r", F.monotonically_increasing_id())
-    if not stable:
-        rows = written(rows, "lines-input")
-    doc = inner[names.index("doc_id")]
-    text = rows.select(F.coalesce(F.col(doc).cast("long"), F.lit((1 << 63) - 1)).alias("d"), F.col("_r").alias("r"), F.col(inner[at]).cast("string").alias("text"))
-    places = text.mapInArrow(_occurrences, "key binary, d long, r long, l int")
+def line_dedup(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
+    """All columns of docs, with the cleaned text, and n_lines and n_removed."""
+    rows, inner = renamed(docs, ("n_lines", "n_removed"))
+    rows, own = identified(rows), inner["text"]
+    text = rows.select(F.coalesce(F.col(inner["doc_id"]).cast("long"), F.lit((1 << 63) - 1)).alias("d"), F.col("_f").alias("f"), F.col("_i").alias("i"), F.col(own).cast("string").alias("text"))
+    places = text.mapInArrow(_occurrences, "key binary, d long, f long, i long, l int")
     places = written(places, "lines-places")
-    firsts = written(places.groupBy("key").agg(F.min(F.struct("d", "r", "l")).alias("first"), F.count("*").alias("times")), "lines-first")
+    firsts = written(places.groupBy("key").agg(F.min(F.struct("d", "f", "i", "l")).alias("first"), F.count("*").alias("times")), "lines-first")
     similar = similar_to_earlier(text.select("text"), firsts, size, percent)
-    marked = firsts.join(similar, "key", "left").where("times > 1 or all").select("key", F.col("first.r").alias("stays_r"), F.col("first.l").alias("stays_l"), "all")
+    marked = firsts.join(similar, "key", "left").where("times > 1 or all").select("key", F.col("first.f").alias("stays_f"), F.col("first.i").alias("stays_i"), F.col("first.l").alias("stays_l"), "all")
     marked = written(marked, "lines-marked")
     bitmap = docs.sparkSession.sparkContext.broadcast(bitmap_of(marked, "key"))
     out = (
-        places.select("key", "r", "l")
-        .mapInArrow(_listed(bitmap), "key binary, r long, l int")
+        places.select("key", "f", "i", "l")
+        .mapInArrow(_listed(bitmap), "key binary, f long, i long, l int")
         .join(marked, "key")
-        .where(F.col("all").isNotNull() | (F.col("r") != F.col("stays_r")) | (F.col("l") != F.col("stays_l")))
-        .groupBy("r")
+        .where(F.col("all").isNotNull() | (F.col("f") != F.col("stays_f")) | (F.col("i") != F.col("stays_i")) | (F.col("l") != F.col("stays_l")))
+        .groupBy("f", "i")
         .agg(F.collect_list("l").alias("_out"))  # at most a document's lines
     )
-    others = [c for c in inner if c != inner[at]]
+    others = [c for c in inner.values() if c != own]
     kinds = dict(rows.dtypes)
     listed = ", ".join(f"{c} {kinds[c]}" for c in others)
-    small = rows.withColumnRenamed(inner[at], "_text").select("_r", *others, "_text").mapInArrow(_small(["_r", *others]), f"_r long, {listed}, _text binary")
-    joined = small.join(out.withColumnRenamed("r", "_r"), "_r", "left").select(*others, "_text", "_out")
+    small = rows.withColumnRenamed(own, "_text").select("_f", "_i", *others, "_text").mapInArrow(_small(["_f", "_i", *others]), f"_f long, _i long, {listed}, _text binary")
+    joined = small.join(out.withColumnRenamed("f", "_f").withColumnRenamed("i", "_i"), ["_f", "_i"], "left").select(*others, "_text", "_out")
     cleaned = joined.mapInArrow(_without(others), f"{listed}, _text string, _lines long, _removed long")
-    return cleaned.select(*(F.col("_text" if i == at else c).alias(n) for i, (c, n) in enumerate(zip(inner, names))), F.col("_lines").alias("n_lines"), F.col("_removed").alias("n_removed"))
+    return cleaned.select(*(F.col("_text" if c == own else c).alias(n) for n, c in inner.items()), F.col("_lines").alias("n_lines"), F.col("_removed").alias("n_removed"))

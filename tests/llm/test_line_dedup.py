@@ -60,5 +60,30 @@ def test_empty_and_clashing_columns(spark):
 def test_given_documents(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     rows = [(r["doc_id"], r["text"]) for r in docs.orderBy("doc_id").collect()]
-    got = {r["doc_id"]: r["text"] for r in line_dedup(docs, stable=True).collect()}
+    got = {r["doc_id"]: r["text"] for r in line_dedup(docs).collect()}
     assert [got[d] for d, _ in rows] == brute_force(rows)
+
+
+def test_result_columns_give_way(spark):
+    df = spark.createDataFrame([(1, "a b", 5, "x"), (2, "a b", 6, "y")], "doc_id long, text string, n_lines int, N_Removed string")
+    got = line_dedup(df)
+    assert got.columns == ["doc_id", "text", "n_lines", "n_removed"]
+    assert sorted(tuple(r) for r in got.collect()) == [(1, "a b", 1, 0), (2, "", 1, 1)]
+
+
+def test_rows_keep_their_names(spark, tmp_path):
+    """However a later job splits the files, rows are the same rows."""
+    from appprov.llm.common import identified
+
+    spark.range(5000).selectExpr("id as doc_id", "repeat('x', 50) as text").repartition(5).write.parquet(str(tmp_path / "docs"))
+
+    def names(at_once):
+        spark.conf.set("spark.sql.files.maxPartitionBytes", at_once)
+        return {(r["_f"], r["_i"]): r["doc_id"] for r in identified(spark.read.parquet(str(tmp_path / "docs"))).collect()}
+
+    before = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    try:
+        few, many = names("128m"), names("4k")
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", before)
+    assert few == many and len(few) == 5000
