@@ -5,8 +5,12 @@ row salt) range-partition the normalised bytes; an external sort inside each par
 to each other and neighbours are compared in full.  The salt lets splitters fall inside a huge group of copies,
 so that no single task sorts it whole; the digest names the group across such a border.
 
+What a class's rows learn of it comes from a join.  Classes of over a thousandth of all rows, which can't be more
+than a thousand, are broadcast for it, and their rows stay where they are; so no task gets the rows of a huge one.
+
 Nulls: a null text counts as empty; a null doc_id loses every tie and never names a group unless all its
 members lack one.  Repeated rows are copies like any other: exactly one row of a group is kept.  Other columns of the input are ignored.
+An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -23,6 +27,7 @@ from pyspark.sql import functions as F
 from appprov.llm.common import SPACE, raw, slices, written
 
 LEADING = 32
+HOT = 1000
 
 
 def _normalise(batches):
@@ -69,7 +74,13 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     )
     slim = written(ordered.mapInArrow(_neighbours, "doc_id long, points int, class string, row long"), "exact")
     rank = F.struct((-F.col("points")).alias("p"), F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"), F.col("row").alias("r"))
-    groups = slim.groupBy("class").agg(F.count("*").alias("group_size"), F.min(rank).alias("best"))
-    return slim.join(groups, "class").select(
-        "doc_id", F.col("best.d").alias("keep_id"), "group_size", (F.col("best.r") == F.col("row")).alias("kept"), F.substring("class", 1, 64).alias("text_sha256")
-    )
+    groups = written(slim.groupBy("class").agg(F.count("*").alias("n"), F.min(rank).alias("best")).where("n > 1"), "exact-groups")
+    least = slim.count() // HOT
+    hot = groups.where(F.col("n") > least).select(F.col("class").alias("hot"), F.col("n").alias("hot_n"), F.col("best").alias("hot_best"))  # fewer than HOT rows
+    slim = slim.join(F.broadcast(hot), F.col("class") == F.col("hot"), "left").withColumn("key", F.when(F.col("hot").isNotNull(), F.concat(F.lit("row "), F.col("row"))).otherwise(F.col("class")))
+    rest = groups.where(F.col("n") <= least).withColumnRenamed("class", "key")
+    best = F.coalesce("hot_best", "best")
+    return slim.join(rest, "key", "left").select(
+        "doc_id", F.when(best.isNull(), F.col("doc_id")).otherwise(best["d"]).alias("keep_id"), F.coalesce("hot_n", "n", F.lit(1)).alias("group_size"), F.coalesce(best["r"] == F.col("row"), F.lit(True)).alias("kept"),
+        F.substring("class", 1, 64).alias("text_sha256"),
+    )
