@@ -6,12 +6,12 @@ segment tree over the rows' capacities by how many rows have each remaining room
 token is lost or repeated: the pieces of a document, in order of `start`, are its ids.
 
 A row of the result is a row of the matrix: its ids and, of the same length, the positions, which restart from 0
-at every segment, both little-endian unsigned 16-bit (32-bit for larger vocabularies or capacities);
-cumulative segment lengths from 0 to n_tokens; and the segments' documents, pieces and starts.  Rows are padded
+at every segment, both little-endian unsigned 16-bit, or 32-bit where the tokenizer's ids, the end id or the
+capacity need it; cumulative segment lengths from 0 to n_tokens; and the segments' documents, pieces and starts.  Rows are padded
 with `pad_id` to `capacity` only by `matrix`, for training code that wants a rectangle.
 
 Nulls: a null text is an empty document: one piece with only the end token; null doc_ids are carried along.
-Repeated rows are packed like any other.
+Repeated rows are packed like any other.  Further columns of the input are ignored.  An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from appprov.llm.common import raw, slices
-from appprov.llm.tokens import coder, word_bpe
+from appprov.llm.tokens import coder, largest_id, word_bpe
 
 
 class RoomTree:
@@ -115,10 +115,12 @@ def _pack(path: str, capacity: int, end_id: int, window: int, wide: bool):
     return run
 
 
-def packed_tokens(docs: DataFrame, capacity: int = 4096, tokenizer: str | None = None, end_id: int = 1, window: int = 1 << 22, wide: bool = False) -> DataFrame:
+def packed_tokens(docs: DataFrame, capacity: int = 4096, tokenizer: str | None = None, end_id: int = 1, window: int = 1 << 22) -> DataFrame:
     """A row per packed sequence, see above."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(_pack(tokenizer or word_bpe(), capacity, end_id, window, wide or capacity > 65536), SCHEMA)
+    path = tokenizer or word_bpe()
+    wide = max(largest_id(path), end_id, capacity - 1) > 65535
+    return rows.mapInArrow(_pack(path, capacity, end_id, window, wide), SCHEMA)
 
 
 def write_matrices(packed: DataFrame, path: str) -> None:
@@ -126,10 +128,10 @@ def write_matrices(packed: DataFrame, path: str) -> None:
     packed.write.option("compression", "zstd").parquet(path)
 
 
-def matrix(rows, capacity: int, pad_id: int = 0, wide: bool = False) -> np.ndarray:
+def matrix(rows, capacity: int, pad_id: int = 0) -> np.ndarray:
     """Rows of the result (as collected or read) as one rectangle of ids."""
     out = np.full((len(rows), capacity), pad_id, np.uint32)
     for k, r in enumerate(rows):
-        ids = np.frombuffer(bytes(r["ids"]), "<u4" if wide else "<u2")
+        ids = np.frombuffer(bytes(r["ids"]), f"<u{len(r['ids']) // r['n_tokens']}")
         out[k, : len(ids)] = ids
     return out

@@ -92,6 +92,11 @@ def coder(path: str) -> WordCoder:
     return _coders[path]
 
 
+def largest_id(path: str) -> int:
+    """The largest id that the tokenizer can give."""
+    return max(coder(path).tokenizer.get_vocab(with_added_tokens=True).values(), default=0)
+
+
 def word_bpe() -> str:
     from appprov import _tokenizer_assets
 
