@@ -7,17 +7,20 @@ shingle: the rarest in the whole corpus.  Document places whose shingle is some
 the shingle's offset in the window gives the place where the window must start (positional bound) and end inside
 the document (length bound); an exact comparison of all words of the window decides.
 
-The benchmark is cut into blocks of at most `block_bytes` of text, so what is broadcast has a fixed bound; each
-block is held against all documents, and blocks are merged per document where there is more than one.
+The benchmark is cut into blocks of at most `block_bytes` of text.  What is broadcast of a block are its items' words
+and a few numbers for each window, some six times its text; each block is held against all documents and let go of
+before the next one is built, and blocks are merged per document where there is more than one.
 
 Nulls: a null or wordless text has no words and is never hit; a null or wordless item has no windows.  A null
-item_id reads as the empty string in the digest.  Repeated item rows count once per item_id; repeated documents
-repeat in the result; null doc_ids are carried along.
+item_id reads as the empty string in the digest.  Items of one item_id count once, whatever their texts; repeated
+documents repeat in the result; null doc_ids are carried along.  Further columns of the input are ignored.  An empty
+table of documents gives an empty one, an empty benchmark hits nothing.
 """
 
 from __future__ import annotations
 
 import re
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -79,60 +82,77 @@ class Index:
     """A block of the benchmark: the windows, their shingles and, once counts are known, the prefix of each."""
 
     def __init__(self, items: list[tuple[str, list[bytes]]], window: int, size: int):
-        self.items = [i for i, _ in items]
-        self.windows: dict[tuple[bytes, ...], set[int]] = {}
-        for k, (_, words) in enumerate(items):
+        self.items, self.words = [i for i, _ in items], [w for _, w in items]
+        windows: dict[tuple[bytes, ...], list[tuple[int, int]]] = {}
+        for k, words in enumerate(self.words):
             for at in range(max(1, len(words) - window + 1)) if words else ():
-                self.windows.setdefault(tuple(words[at : at + window]), set()).add(k)
+                windows.setdefault(tuple(words[at : at + window]), []).append((k, at))
+        self.windows = [(len(w), places) for w, places in windows.items()]  # a window's words stand in the item of its first place
+        hashes = [word_hashes(w) for w in self.words]
         self.parts = []  # for each window: shingle size and shingle hashes
-        for words in self.windows:
-            own = min(size, len(words))
-            self.parts.append((own, shingles(word_hashes(list(words)), own)))
+        for n, places in self.windows:
+            k, at = places[0]
+            own = min(size, n)
+            self.parts.append((own, shingles(hashes[k][at : at + n], own)))
         self.sizes = sorted({own for own, _ in self.parts})
         self.tokens = {own: np.unique(np.concatenate([t for o, t in self.parts if o == own])) for own in self.sizes}
 
     def choose(self, frequency: dict[tuple[int, int], int]) -> None:
-        """The prefix of each window: its rarest shingle, of those the smallest hash."""
-        chosen: dict[tuple[int, int], list[tuple[int, tuple[bytes, ...], list[int]]]] = {}
-        for (words, owners), (own, tokens) in zip(self.windows.items(), self.parts):
+        """The prefix of each window: its rarest shingle, of those the smallest hash.
+
+        Kept as sorted arrays, by shingle size: prefix, its offset in the window, the window's item, place and
+        length, and a slice of all items that have the window.
+        """
+        rows: dict[int, list[tuple]] = {own: [] for own in self.sizes}
+        owners: list[int] = []
+        for (n, places), (own, tokens) in zip(self.windows, self.parts):
             best = min(range(len(tokens)), key=lambda i: (frequency.get((own, int(tokens[i])), 0), int(tokens[i])))
             if frequency.get((own, int(tokens[best])), 0):  # else no document has this window
-                chosen.setdefault((own, int(tokens[best])), []).append((best, words, sorted(owners)))
-        self.prefix = chosen
-        self.keys = {own: np.array(sorted(t for o, t in chosen if o == own), np.uint64) for own in self.sizes}
+                k, at = places[0]
+                with_it = sorted({i for i, _ in places})
+                rows[own].append((int(tokens[best]), best, k, at, n, len(owners), len(owners) + len(with_it)))
+                owners += with_it
+        self.owners = np.array(owners, np.int32)
+        self.prefix = {}
+        for own, found in rows.items():
+            found.sort()
+            self.prefix[own] = np.array([r[0] for r in found], np.uint64), np.array([r[1:] for r in found], np.int32).reshape(-1, 6)
         del self.windows, self.parts, self.tokens
 
-    def match(self, words: list[bytes]) -> tuple[int, list[int]]:
+    def match(self, words: list[bytes]) -> tuple[np.ndarray | None, set[int]]:
         """Words hit, and the items whose windows occur."""
         hashes = word_hashes(words)
         hit, owners = None, set()
-        for own, keys in self.keys.items():
+        for own, (keys, places) in self.prefix.items():
             tokens = shingles(hashes, own)
             if not len(tokens) or not len(keys):
                 continue
-            at = np.searchsorted(keys, tokens)
-            for p in np.flatnonzero(keys[np.minimum(at, len(keys) - 1)] == tokens).tolist():
-                for offset, wanted, owned in self.prefix[own, int(tokens[p])]:
+            first = np.searchsorted(keys, tokens)
+            for p in np.flatnonzero(keys[np.minimum(first, len(keys) - 1)] == tokens).tolist():
+                i = int(first[p])
+                while i < len(keys) and keys[i] == tokens[p]:
+                    offset, k, at, n, lo, hi = places[i].tolist()
                     start = p - offset
-                    if 0 <= start and start + len(wanted) <= len(words) and tuple(words[start : start + len(wanted)]) == wanted:
+                    if 0 <= start and start + n <= len(words) and words[start : start + n] == self.words[k][at : at + n]:
                         if hit is None:
                             hit = np.zeros(len(words), bool)
-                        hit[start : start + len(wanted)] = True
-                        owners.update(owned)
+                        hit[start : start + n] = True
+                        owners.update(self.owners[lo:hi].tolist())
+                    i += 1
         return hit, owners
 
 
 def _count(index):
-    """Of each task: in how many documents a benchmark shingle occurs."""
+    """Of each task: in how many documents a benchmark shingle occurs; index: shingle size -> shingles."""
 
     def run(batches):
-        block = index.value
-        counts = {own: np.zeros(len(t), np.int64) for own, t in block.tokens.items()}
+        sought = index.value
+        counts = {own: np.zeros(len(t), np.int64) for own, t in sought.items()}
         for whole in batches:
             for batch in slices(whole, "text"):
                 for text in raw(batch.column("text")):
                     hashes = word_hashes(words_of(text))
-                    for own, known in block.tokens.items():
+                    for own, known in sought.items():
                         tokens = shingles(hashes, own)
                         if len(tokens):
                             at = np.minimum(np.searchsorted(known, tokens), len(known) - 1)
@@ -140,7 +160,7 @@ def _count(index):
         for own, n in counts.items():
             some = np.flatnonzero(n)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.full(len(some), own, np.int32)), pa.array(block.tokens[own][some].view(np.int64)), pa.array(n[some])], names=["size", "token", "n"]
+                [pa.array(np.full(len(some), own, np.int32)), pa.array(sought[own][some].view(np.int64)), pa.array(n[some])], names=["size", "token", "n"]
             )
 
     return run
@@ -159,7 +179,7 @@ def _match(index, keep: list[str]):
                     n_hit.append(0 if hit is None else int(hit.sum()))
                     edges = [] if hit is None else np.flatnonzero(np.diff(np.concatenate(([0], hit.view(np.int8), [0])))).tolist()
                     spans.append(edges)
-                    owners.append(sorted(block.items[k] for k in owned))
+                    owners.append(sorted({block.items[k] for k in owned}))
                 yield pa.RecordBatch.from_arrays(
                     [*(batch.column(c) for c in keep), pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), pa.array(spans, pa.list_(pa.int32())), pa.array(owners, pa.list_(pa.string()))],
                     names=[*keep, "n_words", "n_hit", "spans", "items"],
@@ -184,34 +204,37 @@ def _blocks(benchmark: DataFrame, block_bytes: int):
     yield block
 
 
+def _indexed(docs: DataFrame, items: list[tuple[str, list[bytes]]], window: int, size: int) -> Index:
+    """The index of a block, with prefixes chosen by how many documents have each shingle."""
+    index, frequency = Index(items, window, size), {}
+    if index.sizes:
+        shared = docs.sparkSession.sparkContext.broadcast(index.tokens)
+        counted = docs.select("text").mapInArrow(_count(shared), "size int, token long, n long").groupBy("size", "token").agg(F.sum("n").alias("n")).collect()
+        frequency = {(r["size"], r["token"] & (1 << 64) - 1): r["n"] for r in counted}  # no more rows than the block has shingles
+        shared.destroy()
+    index.choose(frequency)
+    return index
+
+
 def matches(docs: DataFrame, benchmark: DataFrame, keep: list[str], window: int = 13, size: int = 5, block_bytes: int = 4 << 20) -> DataFrame:
     """`keep` columns of every document, n_words, n_hit, spans (first word, word after the last, ...), items (sorted)."""
     spark = docs.sparkSession
-    text = docs.select("text")
-    parts = []
-    for items in _blocks(benchmark, block_bytes):
-        index = Index(items, window, size)
-        if index.sizes:
-            shared = spark.sparkContext.broadcast(index)  # at most block_bytes of text
-            counted = text.mapInArrow(_count(shared), "size int, token long, n long").groupBy("size", "token").agg(F.sum("n").alias("n")).collect()
-            frequency = {(r["size"], r["token"] & (1 << 64) - 1): r["n"] for r in counted}  # no more rows than the block has shingles
-        else:
-            frequency = {}
-        index.choose(frequency)
-        kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
-        schema = ", ".join(f"`{c}` {kinds[c]}" for c in keep) + ", n_words long, n_hit long, spans array<int>, items array<string>"
-        columns = list(dict.fromkeys([*keep, "text"]))
-        parts.append((index, columns, schema))
-    if len(parts) == 1:
-        index, columns, schema = parts[0]
-        return docs.select(*columns).mapInArrow(_match(spark.sparkContext.broadcast(index), keep), schema)
+    kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
+    found_in = "n_words long, n_hit long, spans array<int>, items array<string>"
+    schema = ", ".join(f"`{c}` {kinds[c]}" for c in keep) + ", " + found_in
+    blocks = _blocks(benchmark, block_bytes)
+    items, more = next(blocks), next(blocks, None)
+    if more is None:
+        index = _indexed(docs, items, window, size)
+        return docs.select(*dict.fromkeys([*keep, "text"])).mapInArrow(_match(spark.sparkContext.broadcast(index), keep), schema)
     # several blocks: number the rows once, then merge what each block found
-    numbered = written(docs.select(*parts[0][1], F.monotonically_increasing_id().alias("_row")), "decontaminate")
+    numbered = written(docs.select(*dict.fromkeys([*keep, "text"]), F.monotonically_increasing_id().alias("_row")), "decontaminate")
     each = None
-    for index, _, _ in parts:
-        found = numbered.select("_row", "text").mapInArrow(_match(spark.sparkContext.broadcast(index), ["_row"]), "_row long, n_words long, n_hit long, spans array<int>, items array<string>")
+    for items in chain([items, more], blocks):
+        index = spark.sparkContext.broadcast(_indexed(numbered, items, window, size))
+        found = written(numbered.select("_row", "text").mapInArrow(_match(index, ["_row"]), f"_row long, {found_in}"), "decontaminate-block")
+        index.destroy()
         each = found if each is None else each.union(found)
-    each = written(each, "decontaminate-blocks")
     merged = each.groupBy("_row").agg(F.max("n_words").alias("n_words"), F.collect_list("spans").alias("all_spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
     kinds = "_row long, n_words long, n_hit long, spans array<int>, items array<string>"
 
