@@ -10,10 +10,14 @@ extreme-value law, whose two constants come from clean sample documents, so a se
 has an expected number E = K n exp(-lambda S) of equals by chance.  Every segment with E under `expected` is a
 toxic passage; a document's evidence is the sum of -log E over them, and a logistic fit turns it into a score.
 
-Counts live in BUCKETS hashed cells, so their size is fixed.  Corpus counts cover all documents; labels come from
-at most `most_per_class` rows a class (the bound of the sample).  A null or empty text has no words and scores
-as a document without passages.  Repeated rows score alike; a null doc_id counts as not held out.  Without both
-labels every score is 0.
+Tokens are told apart by 64-bit hashes.  Those of the labelled sample are counted first, then each of
+them in the whole corpus, a word counting once a document; tokens that no sampled document has can't have a z-score of note.  So what is
+broadcast is bounded by the sample, at most `most_per_class` rows a class, whatever the corpus's vocabulary.  Counts
+are summed up in two steps, by groups of tasks and then in all.
+
+A null or empty text has no words and scores as a document without passages.  Repeated rows score alike; a null
+doc_id counts as not held out.  Without both labels every score is 0.  Further columns of the input are ignored.  An
+empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -31,7 +35,7 @@ from pyspark.sql import functions as F
 from appprov.llm.common import raw, slices
 from appprov.llm.labelled import logistic, remainder, sample
 
-BUCKETS, BLOCKS = 1 << 20, 64
+BLOCKS = 64  # ranges of tokens that are summed up apart
 WORD = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 
 
@@ -39,71 +43,144 @@ def words_of(text: bytes | None) -> list[bytes]:
     return WORD.findall((text or b"").lower())
 
 
-def buckets_of(word: bytes) -> tuple[int, ...]:
-    """Cells of the word, and of its leading 4 and 6 characters where it is longer."""
-    digest, mask = xxhash.xxh3_64_intdigest, BUCKETS - 1
-    out = [digest(word, 1) & mask]
+def tokens_of(word: bytes) -> tuple[int, ...]:
+    """Hashes of the word, and of its leading 4 and 6 characters where it is longer."""
+    digest = xxhash.xxh3_64_intdigest
+    out = [digest(word, 1)]
     if len(word) > 4:
         chars = word.decode("utf-8", "replace")
         for n in (4, 6):
             if len(chars) > n:
-                out.append(digest(chars[:n].encode(), n) & mask)
+                out.append(digest(chars[:n].encode(), n))
     return tuple(out)
 
 
-def _add(cells: np.ndarray, words: Counter) -> None:
-    index, weight = [], []
-    for w, n in words.items():
-        b = buckets_of(w)
-        index += b
-        weight += [n] * len(b)
-    if index:
-        cells += np.bincount(np.array(index), weights=np.array(weight), minlength=BUCKETS).astype(np.int64)
+class WordTokens:
+    """The tokens of a document's distinct words; those of a word are kept, bounded."""
 
+    def __init__(self, most: int = 200_000):
+        self.kept, self.most = {}, most
 
-def _count(known):
-    """Of each task: all, toxic and clean counts, in blocks of cells."""
+    def __call__(self, words: set[bytes]) -> np.ndarray:
+        kept = self.kept
+        if len(kept) > self.most:
+            kept.clear()
+        for w in words:
+            if w not in kept:
+                kept[w] = tokens_of(w)
+        return np.fromiter((t for w in words for t in kept[w]), np.uint64)
+
+
+def _labelled(known):
+    """Of each task: how often toxic and clean labelled documents have each token; packed, by block."""
 
     def run(batches):
-        labels = known.value
-        cells = np.zeros((3, BUCKETS), np.int64)
-        pending = [Counter(), Counter(), Counter()]
+        labels, tokens = known.value, WordTokens()
+        held: list[list[np.ndarray]] = [[], []]
         for whole in batches:
             for batch in slices(whole, "text"):
                 for doc, text in zip(batch.column("doc_id").to_pylist(), raw(batch.column("text"))):
-                    words = set(words_of(text))  # a word counts once a document: junk repeats itself
-                    pending[0].update(words)
-                    if (label := labels.get(doc)) is not None:
-                        pending[1 if label else 2].update(words)
-                for i in range(3):
-                    if len(pending[i]) > 100_000:
-                        _add(cells[i], pending[i])
-                        pending[i].clear()
-        for i in range(3):
-            _add(cells[i], pending[i])
-        parts = cells.reshape(3, BLOCKS, -1).transpose(1, 0, 2)
-        if cells[0].any():
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(range(BLOCKS), pa.int32()), pa.array([zlib.compress(np.ascontiguousarray(b).tobytes(), 1) for b in parts], pa.binary())], names=["block", "cells"]
-            )
+                    held[labels[doc]].append(tokens(set(words_of(text))))  # a word counts once a document: junk repeats itself
+        each = [np.unique(np.concatenate(h or [np.empty(0, np.uint64)]), return_counts=True) for h in held]
+        names = np.union1d(each[0][0], each[1][0])
+        counts = np.zeros((2, len(names)), np.int64)
+        for label, (own, n) in enumerate(each):
+            counts[label, np.searchsorted(names, own)] = n
+        yield _packed(names, counts)
 
     return run
 
 
-def _sum(batches):
-    total: dict[int, np.ndarray] = {}
+def _packed(names: np.ndarray, counts: np.ndarray) -> pa.RecordBatch:
+    """(block, tokens, clean, toxic): a row for each block of the tokens' leading bits."""
+    cuts = np.searchsorted(names >> np.uint64(58), np.arange(BLOCKS + 1))
+    some = [b for b in range(BLOCKS) if cuts[b + 1] > cuts[b]]
+    cut = lambda x: pa.array([np.ascontiguousarray(x[cuts[b] : cuts[b + 1]]).tobytes() for b in some], pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), cut(names), cut(counts[0]), cut(counts[1])], names=["block", "tokens", "clean", "toxic"])
+
+
+PACKED = "block int, tokens binary, clean binary, toxic binary"
+
+
+def _merged(batches):
+    """The rows of a task's blocks summed up, a row a block again."""
+    held: dict[int, tuple[np.ndarray, np.ndarray]] = {}
     for batch in batches:
-        for block, cells in zip(batch.column("block").to_pylist(), batch.column("cells").to_pylist()):
-            own = np.frombuffer(zlib.decompress(cells), np.int64)
-            total[block] = own if block not in total else total[block] + own
-    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([zlib.compress(t.tobytes(), 1) for t in total.values()], pa.binary())], names=["block", "cells"])
+        for block, *row in zip(*(batch.column(c).to_pylist() for c in ("block", "tokens", "clean", "toxic"))):
+            names, counts = np.frombuffer(row[0], np.uint64), np.stack([np.frombuffer(x, np.int64) for x in row[1:]])
+            if block in held:
+                old, sums = held[block]
+                both = np.union1d(old, names)
+                whole = np.zeros((2, len(both)), np.int64)
+                whole[:, np.searchsorted(both, old)] += sums
+                whole[:, np.searchsorted(both, names)] += counts
+                names, counts = both, whole
+            held[block] = names, counts
+    for names, counts in held.values():
+        yield _packed(names, counts)
+
+
+def _documents(tokens):
+    """Of each task: how often its documents have each known token (packed as number and count), and how many tokens they have in all."""
+
+    def run(batches):
+        find, known = WordTokens(), tokens.value
+        counts, total = np.zeros(len(known), np.int64), 0
+        for whole in batches:
+            for batch in slices(whole, "text"):
+                for text in raw(batch.column("text")):
+                    own = find(set(words_of(text)))
+                    total += len(own)
+                    at = np.minimum(np.searchsorted(known, own), len(known) - 1)
+                    np.add.at(counts, at[known[at] == own], 1)
+        some = np.flatnonzero(counts)
+        yield _counted(some, counts[some], total)
 
+    return run
 
-def log_odds(everywhere: np.ndarray, toxic: np.ndarray, clean: np.ndarray, strength: float) -> tuple[np.ndarray, np.ndarray]:
-    """Log-odds of each cell and its z-score, with prior counts in proportion to the corpus, `strength` in all."""
-    prior = strength * (everywhere + 1.0) / (everywhere.sum() + len(everywhere))
+
+def _counted(at: np.ndarray, n: np.ndarray, total: int) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays(
+        [pa.array([zlib.compress(at.astype(np.int32).tobytes(), 1)], pa.binary()), pa.array([zlib.compress(n.astype(np.int64).tobytes(), 1)], pa.binary()), pa.array([total], pa.int64())], names=["at", "n", "total"]
+    )
+
+
+def _summed(batches):
+    """Counts of a group of tasks in one row; at most one number a known token."""
+    counts, total = np.zeros(0, np.int64), 0
+    for batch in batches:
+        for at, n, own in zip(*(batch.column(c).to_pylist() for c in ("at", "n", "total"))):
+            at = np.frombuffer(zlib.decompress(at), np.int32)
+            if len(at):
+                counts = np.pad(counts, (0, max(0, int(at[-1]) + 1 - len(counts))))
+                counts[at] += np.frombuffer(zlib.decompress(n), np.int64)
+            total += own
+    some = np.flatnonzero(counts)
+    yield _counted(some, counts[some], total)
+
+
+def corpus_counts(rows: DataFrame, tokens: np.ndarray) -> tuple[np.ndarray, int]:
+    """How often the documents have each of the sorted tokens, a word counting once a document; and how many tokens they have in all."""
+    spark = rows.sparkSession
+    shared = spark.sparkContext.broadcast(tokens)
+    each = rows.select("text").mapInArrow(_documents(shared), "at binary, n binary, total long")
+    counts, total = np.zeros(len(tokens), np.int64), 0
+    tasks = max(1, int(each.rdd.getNumPartitions() ** 0.5))  # the root of the tasks meets in each, and as many on the driver
+    for r in each.repartition(tasks).mapInArrow(_summed, "at binary, n binary, total long").toLocalIterator():
+        counts[np.frombuffer(zlib.decompress(bytes(r["at"])), np.int32)] += np.frombuffer(zlib.decompress(bytes(r["n"])), np.int64)
+        total += r["total"]
+    shared.destroy()
+    return counts, total
+
+
+def log_odds(everywhere: np.ndarray, total: float, toxic: np.ndarray, clean: np.ndarray, strength: float) -> tuple[np.ndarray, np.ndarray]:
+    """Log-odds of each token and its z-score, with prior counts in proportion to the corpus, `strength` in all.
+
+    everywhere, toxic, clean: of the tokens listed; total: of all tokens of the corpus.
+    """
+    prior = strength * everywhere / max(total, 1)
     a, b = toxic + prior, clean + prior
-    delta = np.log(a / (a.sum() - a)) - np.log(b / (b.sum() - b))
+    delta = np.log(a / (toxic.sum() + strength - a)) - np.log(b / (clean.sum() + strength - b))
     return delta, delta / np.sqrt(1 / a + 1 / b)
 
 
@@ -130,14 +207,22 @@ def segments(scores: np.ndarray) -> list[tuple[int, int, float]]:
 
 
 class Model:
-    """Word scores and constants; words' scores are kept per process, bounded."""
+    """The tokens of note with what they say, and constants; words' scores are kept per process, bounded."""
 
-    def __init__(self, delta: np.ndarray, z: np.ndarray, margin: float, least_z: float = 4.0):
-        self.delta, self.z, self.margin = delta.astype(np.float32), z.astype(np.float32), margin
+    def __init__(self, tokens: np.ndarray, delta: np.ndarray, z: np.ndarray, margin: float, least_z: float = 4.0):
+        note = np.abs(z) >= least_z
+        self.tokens, self.delta, self.z, self.margin = tokens[note], delta[note], z[note], margin
         self.least_z, self.rate, self.k, self.weights, self.expected = least_z, 1.0, 1.0, None, 0.05
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k != "kept"}
+        return {k: v for k, v in self.__dict__.items() if k not in ("kept", "known")}
+
+    def word_score(self, word: bytes) -> float:
+        """Of the word's tokens the one with the largest z-score speaks."""
+        known = self.__dict__.get("known")
+        if known is None:
+            known = self.known = {t: (abs(z), d * (1 - self.least_z / 2 / abs(z))) for t, d, z in zip(self.tokens.tolist(), self.delta.tolist(), self.z.tolist())}
+        return max((known[t] for t in tokens_of(word) if t in known), default=(0.0, 0.0))[1] - self.margin
 
     def word_scores(self, words: list[bytes]) -> np.ndarray:
         kept = self.__dict__.setdefault("kept", {})
@@ -148,9 +233,7 @@ class Model:
                 kept.clear()
             for w in words:
                 if w not in kept:
-                    b = buckets_of(w)
-                    best = max(b, key=lambda i: abs(self.z[i]))
-                    kept[w] = (float(self.delta[best] * (1 - self.least_z / 2 / abs(self.z[best]))) if abs(self.z[best]) >= self.least_z else 0.0) - self.margin
+                    kept[w] = self.word_score(w)
             return np.fromiter(map(kept.__getitem__, words), np.float64, len(words))
 
     def log_expected(self, score, n_words):
@@ -217,16 +300,19 @@ def train(docs: DataFrame, labels: DataFrame, by: int = 4, held_out: int = 2, mo
     spark = docs.sparkSession
     known = sample(labels, "toxic", by, held_out, most_per_class)
     if len(set(known.values())) < 2:
-        return Model(np.zeros(BUCKETS), np.zeros(BUCKETS), margin)
+        return Model(np.empty(0, np.uint64), np.empty(0), np.empty(0), margin)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     # words are counted on two thirds of the sample; the rest, which they don't know, calibrates
     counting = {d: y for d, y in known.items() if zlib.crc32(b"part %d" % d) % 3}
     known = {d: y for d, y in known.items() if d not in counting}
-    counted = rows.mapInArrow(_count(spark.sparkContext.broadcast(counting)), "block int, cells binary").repartition("block").mapInArrow(_sum, "block int, cells binary").collect()
-    cells = np.zeros((3, BUCKETS), np.int64)
-    for r in counted:
-        cells[:, r["block"] * (BUCKETS // BLOCKS) : (r["block"] + 1) * (BUCKETS // BLOCKS)] += np.frombuffer(zlib.decompress(bytes(r["cells"])), np.int64).reshape(3, -1)
-    model = Model(*log_odds(*cells.astype(float), strength), margin, min(4.0, np.log2(1 + sum(counting.values())) / 2))
+    ids = spark.createDataFrame(sorted(counting), "long").toDF("doc_id")  # at most 2 * most_per_class rows
+    labelled = rows.join(F.broadcast(ids), "doc_id", "left_semi").mapInArrow(_labelled(spark.sparkContext.broadcast(counting)), PACKED)
+    blocks = sorted(labelled.repartition(BLOCKS, "block").mapInArrow(_merged, PACKED).collect(), key=lambda r: r["block"])  # no more than the sample's tokens
+    tokens, clean, toxic = (np.concatenate([np.empty(0, t), *(np.frombuffer(bytes(r[c]), t) for r in blocks)]) for c, t in (("tokens", np.uint64), ("clean", np.int64), ("toxic", np.int64)))
+    if not len(tokens):
+        return Model(tokens, np.empty(0), np.empty(0), margin)
+    everywhere, total = corpus_counts(rows, tokens)
+    model = Model(tokens, *log_odds(everywhere.astype(float), total, toxic.astype(float), clean.astype(float), strength), margin, min(4.0, np.log2(1 + sum(counting.values())) / 2))
     model.expected = expected
     ids = spark.createDataFrame(sorted(known.items()), "doc_id long, label int")  # at most 2 * most_per_class rows
     texts = rows.join(F.broadcast(ids), "doc_id", "left_semi")
@@ -269,7 +355,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, by: int
     """doc_id, held_out, score, predicted, passages (first word, word after the last, ...)."""
     model = train(docs, labels, by, held_out, **options)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # 8 MB of cells
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # no more tokens than the sample has
     return rows.mapInArrow(_score(shared, ["doc_id"]), "doc_id long, score double, passages array<int>").select(
         "doc_id", F.coalesce(remainder("doc_id", by) == held_out, F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "passages"
     )
