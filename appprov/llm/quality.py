@@ -5,12 +5,13 @@ chunks of CHUNK places each, whose bytes overlap by WIDTH - 1, so that no window
 response is max-pooled over each chunk; the chunks' responses are averaged and max-pooled over the whole
 document, and a logistic unit combines both into one probability.
 
-Trained on the driver from at most `most_per_class` labelled documents a class and `most_chunks` chunks of each
-(the parameters that bound the sample).  For scoring, the filters become tables over pairs of bytes; only these
+Trained on the driver from the whole texts of at most `most_per_class` labelled documents a class (the parameter
+that bounds the sample).  For scoring, the filters become tables over pairs of bytes; only these
 tables, of a fixed size, travel to the workers.  Labels, lang, source and doc_id are never inputs.
 
 A null text scores as an empty one, which is one chunk of zero bytes.  Repeated rows score alike; null doc_ids
-are carried along and count as not held out.  An empty sample gives the score 0.5 throughout.
+are carried along and count as not held out.  An empty sample gives the score 0.5 throughout.  Further columns of
+the input are ignored by `quality`.  An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -24,6 +25,7 @@ from appprov.llm.common import raw, slices
 from appprov.llm.labelled import remainder, sample
 
 WIDTH, CHUNK, FILTERS, EMBEDDED = 8, 128, 24, 8
+ROWS = 256  # chunks at a time: the responses stay in the cache
 
 
 def laid_out(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -79,11 +81,15 @@ class Network:
         firsts = np.cumsum(counts) - counts
         data = np.frombuffer(b"".join(c for d in documents for c in d), np.uint8).reshape(-1, CHUNK + WIDTH - 1)
         tables = self.byte_tables()
-        act = tables[0][data[:, :CHUNK]]
-        for k in range(1, WIDTH):
-            act += tables[k][data[:, k : k + CHUNK]]
-        place = act.argmax(axis=1)  # (chunks, F)
-        top = np.maximum(np.take_along_axis(act, place[:, None, :], 1)[:, 0] + self.p["bias"], 0)
+        place, best = np.empty((len(data), FILTERS), np.int64), np.empty((len(data), FILTERS), np.float32)
+        for at in range(0, len(data), ROWS):  # a document may have any number of chunks
+            part = data[at : at + ROWS]
+            act = tables[0][part[:, :CHUNK]]
+            for k in range(1, WIDTH):
+                act += tables[k][part[:, k : k + CHUNK]]
+            place[at : at + ROWS] = own = act.argmax(axis=1)  # (chunks, F)
+            best[at : at + ROWS] = np.take_along_axis(act, own[:, None, :], 1)[:, 0]
+        top = np.maximum(best + self.p["bias"], 0)
         average, largest = np.add.reduceat(top, firsts) / counts[:, None], np.maximum.reduceat(top, firsts)
         x = np.concatenate([average, largest], axis=1)
         p = 1 / (1 + np.exp(-np.clip(x @ self.p["output"] + self.p["intercept"], -30, 30)))
@@ -119,7 +125,7 @@ class Scorer:
         total = int(chunks.sum())
         lasts = np.cumsum(chunks) - 1
         top = np.empty((total, FILTERS), np.float32)
-        rows = 256  # chunks at a time: the responses stay in the cache
+        rows = ROWS
         held = np.empty((rows * CHUNK, FILTERS), np.float32)
         part = np.empty_like(held)
         for at in range(0, total, rows):
@@ -143,30 +149,24 @@ class Scorer:
         return 1 / (1 + np.exp(-np.clip(x @ self.output + self.intercept, -30, 30)))
 
 
-def _chunks(most_chunks: int):
-    """Of each labelled text: chunks at even distances, with the WIDTH - 1 bytes that follow."""
-
-    def run(batches):
-        for whole in batches:
-            for batch in slices(whole, "text"):
-                out = []
-                for text in raw(batch.column("text")):
-                    buffer, chunks = laid_out([text or b""])
-                    n = int(chunks[0])
-                    at = np.unique(np.linspace(0, n - 1, min(n, most_chunks)).astype(int)) * CHUNK
-                    out.append(b"".join(buffer[a : a + CHUNK + WIDTH - 1].tobytes() for a in at.tolist()))
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out, pa.binary())], names=["doc_id", "chunks"])
-
-    return run
+def _chunks(batches):
+    """Of each labelled text: all its chunks, with the WIDTH - 1 bytes that follow each."""
+    for whole in batches:
+        for batch in slices(whole, "text"):
+            out = []
+            for text in raw(batch.column("text")):
+                buffer, chunks = laid_out([text or b""])
+                out.append(b"".join(buffer[a : a + CHUNK + WIDTH - 1].tobytes() for a in range(0, int(chunks[0]) * CHUNK, CHUNK)))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out, pa.binary())], names=["doc_id", "chunks"])
 
 
-def train(docs: DataFrame, labels: DataFrame, by: int = 5, held_out: int = 0, most_per_class: int = 1500, most_chunks: int = 32) -> Scorer:
+def train(docs: DataFrame, labels: DataFrame, by: int = 5, held_out: int = 0, most_per_class: int = 1500) -> Scorer:
     known = sample(labels, "quality", by, held_out, most_per_class)
     if len(set(known.values())) < 2:
         return Scorer(None)
     ids = docs.sparkSession.createDataFrame(sorted((k, v) for k, v in known.items()), "doc_id long, label int")  # at most 2 * most_per_class rows
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(ids), "doc_id", "left_semi")
-    rows = texts.mapInArrow(_chunks(most_chunks), "doc_id long, chunks binary").collect()
+    rows = texts.mapInArrow(_chunks, "doc_id long, chunks binary").collect()
     rows.sort(key=lambda r: (r["doc_id"], bytes(r["chunks"])))
     size = CHUNK + WIDTH - 1
     documents = [[bytes(r["chunks"][a : a + size]) for a in range(0, len(r["chunks"]), size)] for r in rows]
