@@ -2,18 +2,22 @@
 
 A list is a log of dated entries: (pattern, verdict, action, at), where a pattern is a host (which covers its
 subdomains) or a host and the first segment of a path, and the action adds or removes it.  Entries become validity
-intervals: an added one holds from its date until the next entry on the same pattern.  A capture, a URL with its
+intervals: an added one holds from its time until the next entry on the same pattern.  A capture, a URL with its
 time of fetching, is held against the entries that were active then (from <= fetched < until): its candidate
 patterns are the suffixes of its host and the host with the first path segment; the longest active pattern decides,
-`allow` before `block` on ties.
+`allow` before `block` on ties.  Times are dates or timestamps, compared to the microsecond; a date is its midnight.
 
 The join is an equi-join on (pattern, period of the time axis) with the interval as a condition on top: intervals
-are spread over the periods they touch, so neither a pattern with a long history nor a host with a third of all
-captures makes more than its matches, and the skew join of adaptive execution can split a hot host.
-
-Nulls: a null or hostless URL, or a null time, has no candidates: verdict `keep`.  List rows with a null pattern,
-action or date are ignored; of entries on one pattern at one time the removal comes last.  Repeated list rows count
-once; repeated captures repeat in the result.
+are spread over the periods they touch, so a pattern with a long history makes no more than its matches.  Every
+capture under a top-level domain asks for that domain: keys of over a thousandth of all look-ups, of which there
+can't be more than a thousand, are broadcast first; where the list has nothing under them their look-ups end there,
+else they are salted.
+
+Nulls: a null or hostless URL, or a null time, has no candidates: verdict `keep`; such rows join nothing.  List rows
+with a null pattern, action or time are ignored; of entries on one pattern at one time the removal comes last.
+Repeated list rows count once; repeated captures repeat in the result.  All columns of the captures are kept, but
+those named verdict, pattern or since give way to the result's.  Empty tables: no captures give none, an empty list
+keeps all.  URLs may be of any length.
 """
 
 from __future__ import annotations
@@ -21,7 +25,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-PERIOD_DAYS = 64
+from appprov.llm.common import renamed
+
+PERIOD = 64 * 86_400_000_000  # microseconds
+HOT, SALTS = 1000, 32
 
 
 def host_of(url: Column) -> Column:
@@ -35,41 +42,55 @@ def segment_of(url: Column) -> Column:
     return F.nullif(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://[^/?#]*/([^/?#]+)", 1), F.lit(""))
 
 
-def intervals(entries: DataFrame) -> DataFrame:
-    """(pattern, verdict, since, until): one interval per entry that adds; until is null while it still holds."""
-    dated = entries.where("pattern is not null and action is not null and at is not null").select(F.lower("pattern").alias("pattern"), "verdict", "action", F.col("at").cast("date").alias("at")).distinct()
-    order = Window.partitionBy("pattern").orderBy("at", "action", "verdict")  # add < remove
-    return dated.withColumn("until", F.lead("at").over(order)).where((F.col("action") == "add") & (F.col("until").isNull() | (F.col("at") < F.col("until")))).select("pattern", "verdict", F.col("at").alias("since"), "until")
+def micros(time: Column) -> Column:
+    return F.unix_micros(time.cast("timestamp"))
 
 
-def period(day: Column) -> Column:
-    return F.floor(F.unix_date(day) / PERIOD_DAYS).cast("int")
+def intervals(entries: DataFrame) -> DataFrame:
+    """(pattern, verdict, since, starts, ends): one interval per entry that adds; times as given, then in microseconds; ends is null while it still holds."""
+    dated = entries.where("pattern is not null and action is not null and at is not null").select(F.lower("pattern").alias("pattern"), "verdict", "action", F.col("at").alias("since"), micros(F.col("at")).alias("starts")).distinct()
+    order = Window.partitionBy("pattern").orderBy("starts", "action", "verdict")  # add < remove
+    return dated.withColumn("ends", F.lead("starts").over(order)).where((F.col("action") == "add") & (F.col("ends").isNull() | (F.col("starts") < F.col("ends")))).drop("action")
+
+
+def period(at: Column) -> Column:
+    return F.floor(at / PERIOD).cast("int")
+
+
+def active_entries(asked: DataFrame, lists: DataFrame) -> DataFrame:
+    """(_patterns, _at, _best): of each look-up the entry that decides it."""
+    horizon = asked.agg(F.max("_at").alias("horizon"))
+    last = F.coalesce(F.col("ends") - 1, F.col("horizon"))
+    spread = lists.crossJoin(F.broadcast(horizon)).where(last >= F.col("starts")).withColumn("period", F.explode(F.sequence(period(F.col("starts")), period(last)))).drop("horizon")
+    probes = asked.withColumn("pattern", F.explode("_patterns")).withColumn("period", period(F.col("_at")))
+    key = ["pattern", "period"]
+    counts = probes.groupBy(*key).agg(F.count("*").alias("n"))
+    share = counts.agg(F.floor(F.sum("n") / HOT).alias("share"))
+    hot = counts.crossJoin(F.broadcast(share)).where("n > share and n > 100").select(*key).join(spread.select(*key, F.lit(True).alias("listed")).distinct(), key, "left")
+    hot = F.broadcast(hot.select(*key, F.coalesce("listed", F.lit(False)).alias("listed")))  # fewer than HOT rows
+    salt = F.when(F.col("listed"), F.pmod(F.xxhash64("_patterns"), F.lit(SALTS)).cast("int")).otherwise(0)
+    probes = probes.join(hot, key, "left").where("coalesce(listed, true)").withColumn("salt", salt).drop("listed")
+    salts = F.when(F.col("listed"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
+    spread = spread.join(hot, key, "left").withColumn("salt", F.explode(salts)).drop("listed")
+    active = probes.join(spread, [*key, "salt"]).where((F.col("starts") <= F.col("_at")) & (F.col("ends").isNull() | (F.col("_at") < F.col("ends"))))
+    return active.groupBy("_patterns", "_at").agg(F.min(F.struct((-F.length("pattern")).alias("n"), "verdict", "pattern", "since")).alias("_best"))
 
 
 def filter_urls(captures: DataFrame, entries: DataFrame) -> DataFrame:
     """All columns of captures (page_id, url, fetched, ...) and verdict (keep, block, allow), pattern and since of what decided."""
-    names = captures.columns
-    inner = [f"_c{i}" for i in range(len(names))]
-    rows = captures.toDF(*inner)
-    url, day = F.col(inner[names.index("url")]), F.col(inner[names.index("fetched")]).cast("date")
+    rows, inner = renamed(captures, ("verdict", "pattern", "since"))
+    url, at = F.col(inner["url"]), micros(F.col(inner["fetched"]))
     host, segment = host_of(url), segment_of(url)
     labels = F.split(host, r"\.")
     suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda k: F.array_join(F.slice(labels, -k, k), "."))
     patterns = F.array_distinct(F.array_compact(F.concat(suffixes, F.array(F.concat(host, F.lit("/"), segment)))))
-    # one look-up for each (candidates, day) that occurs, not for each capture
-    keyed = rows.withColumn("_day", day).withColumn("_patterns", F.when(host.isNotNull() & day.isNotNull(), patterns))
-    asked = keyed.where("_patterns is not null").select("_patterns", "_day").distinct()
-    lists = intervals(entries)
-    last = F.coalesce(F.date_sub("until", 1), F.col("horizon"))
-    horizon = asked.agg(F.max("_day").alias("horizon"))
-    spread = lists.crossJoin(F.broadcast(horizon)).where(last >= F.col("since")).withColumn("period", F.explode(F.sequence(period(F.col("since")), period(last)))).drop("horizon")
-    probes = asked.withColumn("pattern", F.explode("_patterns")).withColumn("period", period(F.col("_day")))
-    active = probes.join(spread, ["pattern", "period"]).where((F.col("since") <= F.col("_day")) & (F.col("until").isNull() | (F.col("_day") < F.col("until"))))
-    best = active.groupBy("_patterns", "_day").agg(F.min(F.struct((-F.length("pattern")).alias("n"), "verdict", "pattern", "since")).alias("_best"))
-    out = keyed.join(best, ["_patterns", "_day"], "left")
-    return out.select(
-        *(F.col(c).alias(n) for c, n in zip(inner, names)), F.coalesce("_best.verdict", F.lit("keep")).alias("verdict"), F.col("_best.pattern").alias("pattern"), F.col("_best.since").alias("since")
-    )
+    keyed = rows.withColumn("_at", at).withColumn("_patterns", F.when(host.isNotNull() & at.isNotNull(), patterns))
+    # one look-up for each (candidates, time) that occurs, not for each capture
+    asked = keyed.where("_patterns is not null").select("_patterns", "_at").distinct()
+    best = active_entries(asked, intervals(entries))
+    found = keyed.where("_patterns is not null").join(best, ["_patterns", "_at"], "left")
+    out = found.unionByName(keyed.where("_patterns is null"), allowMissingColumns=True)  # rows without candidates pass by the join
+    return out.select(*(F.col(c).alias(n) for n, c in inner.items()), F.coalesce("_best.verdict", F.lit("keep")).alias("verdict"), F.col("_best.pattern").alias("pattern"), F.col("_best.since").alias("since"))
 
 
 def hashed(text: Column, n: int) -> Column:
