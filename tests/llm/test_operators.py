@@ -129,6 +129,13 @@ def test_trie_join_on_dense_prints(spark, most_in_cell):
     assert [stars[i] for i in range(len(known))] == [min(j for j in range(len(known)) if root[known[j]] == root[p]) for p in known]
 
 
+def test_rows_without_ids_link(spark, monkeypatch):
+    prints = [(1, 0), (None, 0b111), (3, 0b111111), (None, 1 << 40 | 0xFFFF)]
+    monkeypatch.setattr(simhash, "signatures", lambda docs, words: docs.select("doc_id", F.col("fp")))
+    got = simhash.simhash_groups(spark.createDataFrame(prints, "doc_id long, fp long")).collect()
+    assert sorted((r["doc_id"] or 0, int(r["fingerprint"], 16), r["component_id"] or 0) for r in got) == [(0, 0b111, 1), (0, 1 << 40 | 0xFFFF, 0), (1, 0, 1), (3, 0b111111, 1)]
+
+
 # decontamination
 
 
@@ -159,7 +166,7 @@ def test_decontamination(spark, sf, block_bytes):
     rows = documents(spark, sf)[:60]
     items = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     long = "one two three four five six seven eight nine ten eleven twelve thirteen fourteen fifteen"
-    items += [(None, "solo"), (900, "Two words"), (901, long), (902, None), (903, " ... "), (904, long), (900, "Two words")]
+    items += [(None, "solo"), (900, "Two words"), (901, long), (902, None), (903, " ... "), (904, long), (900, "Two words"), (7, "pad pad"), (7, "solo two")]
     rows += ODD + [(50, f"x {long.upper()}! y"), (51, "solo-two words. " + "pad " * 60), (52, long.rsplit(" ", 3)[0]), (53, "pad " * 5000 + items[0][1])]
     bench = spark.createDataFrame(items, "item_id long, text string")
     got = decontamination.decontaminate(frame(spark, rows), bench, block_bytes=block_bytes).collect()
@@ -261,6 +268,14 @@ def test_token_output_round_trip(spark, sf, window, tmp_path):
     assert token_output.matrix(got, 256).shape == (len(got), 256)
 
 
+def test_ids_as_wide_as_they_must_be(spark):
+    rows = frame(spark, [(1, "a b c"), (2, None)])
+    for end_id, width in ((1, 2), (70_000, 4)):
+        got = sorted(token_output.packed_tokens(rows, end_id=end_id).collect(), key=lambda r: r["doc_ids"])
+        assert all(len(r["ids"]) == len(r["positions"]) == width * r["n_tokens"] for r in got)
+        assert (token_output.matrix(got, 16) == end_id).sum() == 2
+
+
 def test_segment_tree_against_scan():
     r = random.Random(9)
     for _ in range(50):
@@ -380,6 +395,32 @@ def test_url_filter_against_scan(spark, sf):
     assert {"keep", "block", "allow"} <= {r["verdict"] for r in got}
 
 
+def test_url_filter_within_a_day(spark):
+    import datetime as dt
+
+    at = lambda h: dt.datetime(2023, 5, 1, h)
+    captures = [(1, "http://x.org/a", at(10), "v"), (2, "http://x.org/a", at(15), "v"), (3, "http://x.org/" + "a" * 100_000, at(16), "v"), (4, None, None, "v"), (5, "http://y.org", at(9), "v")]
+    entries = [("x.org", "block", "add", at(8)), ("x.org", "block", "remove", at(15)), ("x.org", "allow", "add", at(16)), ("y.org", "block", "add", at(9)), ("y.org", "block", "add", at(9))]
+    got = url_filter.filter_urls(spark.createDataFrame(captures, "page_id long, url string, fetched timestamp, Verdict string"), spark.createDataFrame(entries, "pattern string, verdict string, action string, at timestamp"))
+    assert got.columns == ["page_id", "url", "fetched", "verdict", "pattern", "since"]
+    assert [(r["verdict"], r["since"]) for r in got.orderBy("page_id").collect()] == [("block", at(8)), ("keep", None), ("allow", at(16)), ("keep", None), ("block", at(9))]
+    none = url_filter.filter_urls(spark.createDataFrame([], "page_id long, url string, fetched date"), spark.createDataFrame(entries, "pattern string, verdict string, action string, at timestamp"))
+    assert none.count() == 0
+    days = spark.createDataFrame([(1, "http://x.org/a", dt.date(2023, 5, 2))], "page_id long, url string, fetched date")
+    assert [r["verdict"] for r in url_filter.filter_urls(days, spark.createDataFrame([], "pattern string, verdict string, action string, at date")).collect()] == ["keep"]
+
+
+def test_url_filter_with_a_hot_domain(spark, monkeypatch):
+    import datetime as dt
+
+    monkeypatch.setattr(url_filter, "HOT", 4)
+    day = dt.date(2023, 5, 1)
+    captures = [(i, f"http://h{i}.{'a' if i % 3 else 'b'}.com/p", day) for i in range(600)]
+    entries = [("com", "block", "add", day), ("b.com", "allow", "add", day), ("h5.a.com", "allow", "add", day)]
+    got = url_filter.filter_urls(spark.createDataFrame(captures, "page_id long, url string, fetched date"), spark.createDataFrame(entries, "pattern string, verdict string, action string, at date"))
+    assert {r["page_id"]: r["pattern"] for r in got.collect()} == {i: "h5.a.com" if i == 5 else "com" if i % 3 else "b.com" for i in range(600)}
+
+
 def test_url_filter_on_deep_hosts(spark):
     import datetime as dt
 
@@ -406,17 +447,43 @@ def test_quotation_links(spark):
 
 
 def quoted_brute(rows):
-    """(conv_id, turn): what it replies to and how many quoted lines are known, every writer counted."""
-    parsed = {(c, t): quotation.parse(text.encode())[1] for c, t, _, text in rows}
+    """(conv_id, turn): what it replies to, how many quoted lines are known, and its text; every writer looked at, message by message."""
+    parsed = {}
+    for c, t, _, text in rows:
+        lines, runs = [], []
+        for line in (text or "").split("\n"):
+            marks = re.match(r"[ \t]*((?:>[ \t]?)+)", line)
+            level = marks[1].count(">") if marks else 0
+            words = " ".join((line[marks.end() :] if marks else line).lower().split())
+            if not runs or runs[-1][0] != level:
+                runs.append((level, []))
+            lines.append((level, len(runs) - 1, words, line))
+            runs[-1][1].extend([words] * bool(words))
+        parsed[c, t] = lines, runs
     out = {}
-    for (c, t), lines in parsed.items():
-        votes, known = {}, 0
-        for level, h in lines:
-            sources = [u for (d, u), ls in parsed.items() if level and d == c and u < t and (0, h) in ls]
-            known += bool(sources)
-            for u in sources:
-                votes[level, u] = votes.get((level, u), 0) + 1
-        out[c, t] = (min(votes, key=lambda v: (v[0], -votes[v], -v[1]))[1] if votes else None, known)
+    for (c, t), (lines, runs) in parsed.items():
+        before = {u: p for (d, u), p in parsed.items() if d == c and u < t}
+        votes, known, gone = {}, 0, set()
+        for r, (level, words) in enumerate(runs):
+            if not level or not words:
+                continue
+            whole = [u for u, (_, own) in before.items() if (0, words) in own]
+            mine = [k for k, x in enumerate(lines) if x[1] == r]
+            if whole:
+                known += len(words)
+                gone |= set(mine)
+                units = [(whole, len(words))]
+            else:
+                each = {k: [u for u, (own, _) in before.items() if any(x[0] == 0 and x[2] == lines[k][2] for x in own)] for k in mine if lines[k][2]}
+                found = {k for k, us in each.items() if us}
+                known += len(found)
+                gone |= found | {k for k in mine if found and not lines[k][2]}
+                units = [(us, 1) for us in each.values()]
+            for sources, n in units:
+                for u in sources:
+                    votes[level, u] = votes.get((level, u), 0) + n
+        best = min(votes, key=lambda v: (v[0], -votes[v], -v[1]))[1] if votes else None
+        out[c, t] = (best, known, "\n".join(x[3] for k, x in enumerate(lines) if k not in gone))
     return out
 
 
@@ -427,12 +494,26 @@ def test_every_writer_of_a_line_counts(spark):
     for c in range(1, 9):
         for t in range(40):  # few lines, so that most have many writers
             pick = lambda n: [f"line {min(rng.randrange(1, 4 * c), rng.randrange(1, 30))}" for _ in range(n)]  # noqa: B023, E731
-            rows.append((c, t, "u", "\n".join([*(f"> {x}" for x in pick(rng.randrange(5))), *(f">> {x}" for x in pick(rng.randrange(3))), *pick(rng.randrange(6))])))
-    got = {(r["conv_id"], r["turn"]): (r["reply_to"], r["n_linked"]) for r in quotation.quotation_links(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
-    assert got[0, 3] == (0, 3)
+            rows.append((c, t, "u", "\n".join([*(f"> {x}" for x in pick(rng.randrange(5))), *([">"] if rng.random() < 0.2 else []), *(f">> {x}" for x in pick(rng.randrange(3))), *([""] if rng.random() < 0.3 else []), *pick(rng.randrange(6))])))
+    got = {(r["conv_id"], r["turn"]): (r["reply_to"], r["n_linked"], r["text"]) for r in quotation.quotation_links(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
+    assert got[0, 3] == (0, 3, "Yes")
     assert got == quoted_brute(rows)
 
 
+def test_a_passage_goes_to_who_wrote_it_as_one(spark):
+    rows = [(0, 0, "u", "one\ntwo\nthree"), (0, 1, "a", "three\nx\ntwo\ny\none"), (0, 2, "u", "> one\n> two\n> three\nnext"), (0, 3, "a", "> one\n>\n> of no one\n\nend \n"), (0, 4, "u", "\n\nonly\n\n")]
+    got = {r["turn"]: (r["reply_to"], r["n_linked"], r["text"]) for r in quotation.quotation_links(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
+    assert got == {t: x for (_, t), x in quoted_brute(rows).items()}
+    assert got[2] == (0, 3, "next") and got[3] == (1, 1, "> of no one\n\nend \n") and got[4] == (None, 0, "\n\nonly\n\n")
+
+
+def test_quotes_among_odd_rows(spark):
+    rows = [(1, 0, "u", "word " * 50_000, "x"), (1, 1, "a", "> " + "word " * 50_000 + "\nyes", "y"), (1, 1, "a", "> yes", "z"), (None, 1, "a", "> yes", None), (1, None, "a", "> yes", None), (1, 2, None, None, None), (2, 0, "u", "", "a")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, level string").withColumn("hash", F.lit(1)).withColumn("id", F.lit("x")).withColumn("place", F.lit("y"))
+    got = sorted(((r["conv_id"], r["turn"], r["text"], r["reply_to"], r["depth"], r["place"]) for r in quotation.quotation_links(df).collect()), key=str)
+    assert got == sorted([(1, 0, rows[0][3], None, 0, 1), (1, 1, "yes", 0, 1, 2), (1, 1, "> yes", None, 1, 2), (None, 1, "> yes", None, 0, 1), (1, None, "> yes", None, 0, 1), (1, 2, "", None, 0, 3), (2, 0, "", None, 0, 1)], key=str)
+
+
 def test_mail_round_trip(spark, sf):
     conversations = spark.read.parquet(f"{sf}/conversations.parquet")
     got = quotation.quotation_links(quotation.as_mail(conversations)).join(conversations.withColumnRenamed("text", "original"), ["conv_id", "turn"])
