@@ -7,8 +7,6 @@ the step's events share the column `_x`, the execution; joining on it keeps exec
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -17,9 +15,19 @@ from appprov.plans.model import Atom, Body, Const, Var
 EXEC = "_x"
 
 
+def escaped(value: Column) -> Column:
+    """A value's text with `\\`, `|` and `@` marked by a backslash, so that the marks between values are told from those in them."""
+    for mark in ("\\", "|", "@"):
+        value = F.replace(value, F.lit(mark), F.lit("\\" + mark))
+    return value
+
+
 def token_of(rel: str, columns: list[str], exec_column: bool = False) -> Column:
-    """Name of a tuple's own token; private relations of several executions have tokens per execution."""
-    key = F.concat_ws("|", *(F.coalesce(F.col(c).cast("string"), F.lit("\\N")) for c in columns))
+    """Name of a tuple's own token; private relations of several executions have tokens per execution.
+
+    Values stand between `|`; a null is `\\N`, which no text gives.  Different tuples have different tokens.
+    """
+    key = F.concat_ws("|", *(F.coalesce(escaped(F.col(c).cast("string")), F.lit("\\N")) for c in columns))
     return F.concat(F.lit(f"t:{rel}:"), key) if not exec_column else F.concat(F.lit(f"t:{rel}:"), key, F.when(F.col(EXEC) == 0, "").otherwise(F.concat(F.lit("@"), F.col(EXEC).cast("string"))))
 
 
@@ -74,7 +82,3 @@ def bindings(body: Body, relations: dict[str, tuple[DataFrame, list[str]]], inpu
 def head_columns(terms, columns: list[tuple[str, str]]) -> list[Column]:
     """A head's terms as columns of its relation, in the relation's types."""
     return [(F.lit(t.value) if isinstance(t, Const) else F.col(t.name)).cast(kind).alias(c) for t, (c, kind) in zip(terms, columns)]
-
-
-def any_of(conditions: list[Column]) -> Column:
-    return reduce(lambda a, b: a | b, conditions)

@@ -9,6 +9,9 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,11 +52,16 @@ def node(kind: str, inputs: str) -> Column:
     chosen = f"""CASE WHEN exists(i, x -> x.lit = '{absorbing}') OR {opposed} THEN {flat(f"'{absorbing}'", 0)}
         WHEN size(r) = 0 THEN {flat(f"'{neutral}'", 0)}
         WHEN size(r) = 1 THEN {flat("r[0]", "array_max(transform(filter(i, x -> x.lit = r[0]), x -> x.level))")}
-        ELSE transform(array(concat('#', md5(concat('{kind}|', array_join(r, '|'))))), d -> {gate})[0] END"""
+        ELSE transform(array(concat('#', md5(concat('{kind}', array_join(transform(r, x -> concat(length(x), ':', x)), ''))))), d -> {gate})[0] END"""
     rest = f"array_sort(array_distinct(transform(filter(i, x -> x.lit <> '{neutral}'), x -> x.lit)))"
     return F.expr(f"transform(array({inputs}), i -> transform(array({rest}), r -> {chosen})[0])[0]")
 
 
+def named(lit: str) -> Column:
+    """The id in a literal."""
+    return F.expr(f"substring({lit}, 2)")
+
+
 def no_inputs() -> str:
     return f"CAST(array() AS {IN})"
 
@@ -70,7 +78,7 @@ def merge(gates: DataFrame) -> DataFrame:
 def wires(gates: DataFrame) -> DataFrame:
     """(parent, child, negated)."""
     child = F.explode("children")
-    return gates.select(F.col("id").alias("parent"), child.alias("c")).select("parent", F.substring("c", 2, 1 << 20).alias("child"), (F.substring("c", 1, 1) == "-").alias("negated"))
+    return gates.select(F.col("id").alias("parent"), child.alias("c")).select("parent", named("c").alias("child"), (F.substring("c", 1, 1) == "-").alias("negated"))
 
 
 def statistics(gates: DataFrame) -> DataFrame:
@@ -89,19 +97,79 @@ def cone(gates: DataFrame, roots: DataFrame, cut) -> DataFrame:
 
     The frontier moves down by one join a round, carrying the root along.
     """
-    frontier = roots.select("root", F.substring("lit", 2, 1 << 20).alias("id")).where("id like '#%'").distinct()
+    frontier = roots.select("root", named("lit").alias("id")).where("id like '#%'").distinct()
     found = None
     while True:
         layer = cut(frontier.join(gates, "id"), "cone")
         if layer.isEmpty():
             break
-        frontier = layer.select("root", F.explode("children").alias("c")).select("root", F.substring("c", 2, 1 << 20).alias("id")).where("id like '#%'").distinct()
+        frontier = layer.select("root", F.explode("children").alias("c")).select("root", named("c").alias("id")).where("id like '#%'").distinct()
         if found is not None:
             frontier = frontier.join(found.select("root", "id"), ["root", "id"], "left_anti")
         found = layer if found is None else found.unionByName(layer)
     return found if found is not None else roots.select("root").limit(0).join(gates.limit(0), how="cross").select("root", *gates.columns)
 
 
+class Compact:
+    """A circuit as arrays, for whole circuits of a bounded size: gates in order of their levels, wires in order of their gates."""
+
+    def __init__(self, gates: pa.Table):
+        gates = gates.take(pc.sort_indices(gates["level"])).combine_chunks()
+        children = gates["children"].combine_chunks()
+        self.ids, level = _one(gates["id"]), gates["level"].to_numpy()
+        self.is_and = pc.equal(_one(gates["kind"]), "and").to_numpy(zero_copy_only=False)
+        wires, n = children.flatten(), pc.list_value_length(children).to_numpy(zero_copy_only=False).astype(np.int64)
+        self.negated = pc.equal(pc.utf8_slice_codeunits(wires, 0, 1), "-").to_numpy(zero_copy_only=False)
+        names = _one(pc.utf8_slice_codeunits(wires, 1))
+        at = pc.index_in(names, self.ids)
+        self.tokens = pc.unique(names.filter(pc.is_null(at)))
+        child = at.fill_null(-1).to_numpy().astype(np.int64)
+        self.child = np.where(child >= 0, child, len(self.ids) + pc.index_in(names, self.tokens).fill_null(0).to_numpy())
+        self.first = np.concatenate(([0], np.cumsum(n)))
+        self.levels = np.concatenate((np.flatnonzero(np.diff(level, prepend=-1)), [len(level)])) if len(level) else np.zeros(1, np.int64)
+
+    @staticmethod
+    def of(gates: DataFrame) -> "Compact":
+        return Compact(gates.select("id", "kind", "level", "children").toArrow())
+
+    def evaluate_both(self, tokens, can: np.ndarray, must: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Bits of all gates.  Of the tokens listed, `can` are the bits that may be true and `must` those that are; other tokens can, but need not."""
+        n = len(self.ids)
+        hi, lo = np.full(n + len(self.tokens), -1, np.int64), np.zeros(n + len(self.tokens), np.int64)
+        self._set(hi, tokens, can)
+        self._set(lo, tokens, must)
+        self._run(hi, lo)
+        return hi[:n], lo[:n]
+
+    def evaluate(self, tokens, bits: np.ndarray) -> np.ndarray:
+        """Bits of all gates; tokens that aren't listed are true."""
+        values = np.full(len(self.ids) + len(self.tokens), -1, np.int64)
+        self._set(values, tokens, bits)
+        self._run(values, values)
+        return values[: len(self.ids)]
+
+    def _set(self, values: np.ndarray, tokens, bits: np.ndarray) -> None:
+        at = pc.index_in(_one(tokens), self.tokens).fill_null(-1).to_numpy(zero_copy_only=False)
+        values[len(self.ids) + at[at >= 0]] = bits[at >= 0]
+
+    def _run(self, hi: np.ndarray, lo: np.ndarray) -> None:
+        for a, b in zip(self.levels, self.levels[1:]):
+            wires = slice(self.first[a], self.first[b])
+            child, negated, starts = self.child[wires], self.negated[wires], self.first[a:b] - self.first[a]
+            new = []
+            for own, other in ((hi, lo), (lo, hi))[: 1 + (hi is not lo)]:
+                v = np.where(negated, ~other[child], own[child])
+                new.append(np.where(self.is_and[a:b], np.bitwise_and.reduceat(v, starts), np.bitwise_or.reduceat(v, starts)))
+            for values, v in zip((hi, lo), new):
+                values[a:b] = v
+
+
+def _one(column) -> pa.Array:
+    out = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    out = out.chunk(0) if isinstance(out, pa.ChunkedArray) else out
+    return out.cast(pa.large_string())
+
+
 @dataclass
 class Local:
     """A circuit in memory: a chosen cone, of at most `most` gates."""

@@ -70,6 +70,7 @@ def run(spec: ProcessSpec, log: DataFrame, db: dict[str, DataFrame], mode: str =
 
     optimize=False materialises after every step, as an evaluator without an optimiser would.
     """
+    log = cut(log, "log")  # every step reads it
     executions = log.select(F.col("exec_id").alias(EXEC)).distinct()
     relations = start(spec, db, executions)
     stopped: DataFrame | None = None

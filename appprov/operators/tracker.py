@@ -186,6 +186,9 @@ class TrackedRun:
     hypothetical: list[str]
     stops: DataFrame | None = None
     base: dict[str, DataFrame] = field(default_factory=dict)
+    wires: int | None = None  # how many, once counted
+    levels: DataFrame | None = None  # the wires by level, once written
+    compact: circuit.Compact | None = None  # the circuit in memory, if small and once asked for
 
     def roots(self, name: str) -> DataFrame:
         """Columns of the relation and `lit`, the literal of each tuple's condition."""
@@ -231,7 +234,8 @@ def track(spec: ProcessSpec, log: DataFrame, db: dict[str, DataFrame], mode: str
     mode: a false guard skips its event (`skip`) or stops the run (`block`).  share=False keeps a gate once for
     each step and execution that makes it, for comparison.
     """
-    executions = log.select(F.col("exec_id").alias(EXEC)).distinct()
+    log = cut(log, "log")  # every step reads it
+    executions = cut(log.select(F.col("exec_id").alias(EXEC)).distinct(), "executions")
     state = State(spec, initial(spec, db, executions))
     base = dict(state.relations)
     done: dict[str, int] = {}
@@ -266,7 +270,7 @@ def tokens_of(run: TrackedRun, name: str) -> DataFrame:
     roots = run.roots(name)
     numbered = roots.withColumn("root", F.col("lit"))
     below = circuit.cone(run.gates, numbered.select("root", "lit").distinct(), cut)
-    leaves = below.select("root", F.explode("children").alias("c")).select("root", F.substring("c", 2, 1 << 20).alias("t")).where("t not like '#%'")
-    direct = numbered.where("lit not like '+#%' and lit not like '-#%' and lit not in ('T', 'F')").select("root", F.substring("lit", 2, 1 << 20).alias("t")).distinct()
+    leaves = below.select("root", F.explode("children").alias("c")).select("root", circuit.named("c").alias("t")).where("t not like '#%'")
+    direct = numbered.where("lit not like '+#%' and lit not like '-#%' and lit not in ('T', 'F')").select("root", circuit.named("lit").alias("t")).distinct()
     grouped = leaves.union(direct).groupBy("root").agg(F.array_sort(F.collect_set("t")).alias("tokens"))
     return numbered.join(grouped, "root", "left").drop("root").withColumn("tokens", F.coalesce("tokens", F.array().cast("array<string>")))

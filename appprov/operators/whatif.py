@@ -1,8 +1,10 @@
 """What-if: truth values for tokens instead of another run.
 
-64 scenarios share one BIGINT lane: a gate is one `bit_and` or `bit_or` over its children's lanes.  The circuit is
-evaluated level by level, one join and one aggregation each, so the cost follows the circuit, not the data.
-Tokens default to true, those of hypothetical events to false.
+64 scenarios share one BIGINT lane: a gate is one `bit_and` or `bit_or` over its children's lanes.  A circuit of at
+most MOST_LOCAL wires, which is counted first, is evaluated in the driver's memory by arrays (`circuit.Compact`).  A
+larger one is evaluated level by level on the cluster, one join and one aggregation each: wires lie in a folder a
+level, and of the values only those are kept that a later level needs and that aren't all true.  Either way the cost
+follows the circuit, not the data.  Tokens default to true, those of hypothetical events to false.
 """
 
 from __future__ import annotations
@@ -10,14 +12,20 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from appprov.functions.storage import cut
+from appprov.operators import circuit
 from appprov.operators.algebra import EXEC
+from appprov.operators.circuit import Compact
 from appprov.operators.tracker import TrackedRun, tracked_tokens
 
 ALL = -1
+MOST_LOCAL = 4_000_000  # wires, or changed tokens, that the driver takes: some 500 MB
 
 
 def scenarios_frame(spark: SparkSession, rows) -> DataFrame:
@@ -72,23 +80,59 @@ def lanes(run: TrackedRun, scenarios: DataFrame) -> DataFrame:
     return both.select("lane", "token", F.coalesce("base", F.lit(ALL)).bitwiseOR(F.coalesce("on", F.lit(0))).bitwiseAND(F.bitwise_not(F.coalesce("off", F.lit(0)))).alias("bits"))
 
 
-def gate_values(run: TrackedRun, changed: DataFrame) -> DataFrame:
-    """(lane, id, bits) of every gate and every changed token."""
+def by_level(run: TrackedRun) -> DataFrame:
+    """(id, kind, child, negated, level), a folder a level; `last` is the highest level that has the gate below it.  Written once a run."""
+    if run.levels is None:
+        wires = run.gates.select("id", "kind", "level", F.explode("children").alias("c")).select("id", "kind", "level", circuit.named("c").alias("child"), (F.substring("c", 1, 1) == "-").alias("negated"))
+        wires = cut(wires, "wires")
+        last = wires.where("child like '#%'").groupBy(F.col("child").alias("id")).agg(F.max("level").alias("last"))
+        run.levels = cut(wires.join(last, "id", "left").withColumn("last", F.coalesce("last", F.lit(0))), "levels", "level")
+    return run.levels
+
+
+def compact(run: TrackedRun, most: int) -> Compact | None:
+    """The circuit in arrays, if it has at most `most` wires; built once a run."""
+    if run.wires is None:
+        run.wires = run.gates.agg(F.coalesce(F.sum(F.size("children")), F.lit(0))).first()[0]
+    if run.compact is None and run.wires <= most:
+        run.compact = Compact.of(run.gates)
+    return run.compact if run.wires <= most else None
+
+
+def gate_values(run: TrackedRun, changed: DataFrame, most_local: int | None = None) -> DataFrame:
+    """(lane, id, bits) of the gates and changed tokens that aren't true in all 64 scenarios of their lane."""
+    most = MOST_LOCAL if most_local is None else most_local
+    whole = compact(run, most)
+    changed = cut(changed.select("lane", F.col("token").alias("id"), F.col("bits").cast("long").alias("bits")), "tokens")
+    if whole is not None and changed.count() <= most:
+        return changed.where(F.col("bits") != ALL).unionByName(_in_memory(run, whole, changed))
     used = cut(changed.select("lane").distinct(), "lanes")
-    changed = cut(changed.select("lane", F.col("token").alias("id"), "bits"), "tokens")
+    wires = by_level(run)
     depth = run.gates.agg(F.max("level")).first()[0] or 0
-    known = [changed]
-    children = run.gates.select("id", "kind", "level", F.explode("children").alias("c")).select("id", "kind", "level", F.substring("c", 2, 1 << 20).alias("child"), (F.substring("c", 1, 1) == "-").alias("negated"))
-    children = cut(children, "wires")
+    last = F.lit(depth).cast("int").alias("last")
+    known = [changed.where(F.col("bits") != ALL).withColumn("last", last)]
     for level in range(1, depth + 1):
-        at = children.where(F.col("level") == level).crossJoin(F.broadcast(used))
-        values = reduce(DataFrame.unionByName, known).withColumnRenamed("id", "child")
+        at = wires.where(F.col("level") == level).crossJoin(F.broadcast(used))
+        values = reduce(DataFrame.unionByName, known).where(F.col("last") >= level).select("lane", F.col("id").alias("child"), "bits")
         signed = F.coalesce("bits", F.lit(ALL).cast("long"))
         joined = at.join(values, ["lane", "child"], "left").withColumn("v", F.when(F.col("negated"), F.bitwise_not(signed)).otherwise(signed))
-        known.append(cut(joined.groupBy("lane", "id").agg(F.when(F.first("kind") == "and", F.bit_and("v")).otherwise(F.bit_or("v")).alias("bits")), "values"))
+        new = joined.groupBy("lane", "id").agg(F.when(F.first("kind") == "and", F.bit_and("v")).otherwise(F.bit_or("v")).alias("bits"), F.first("last").alias("last"))
+        known.append(cut(new.where(F.col("bits") != ALL), "values"))
         if level % 8 == 0:
             known = [cut(reduce(DataFrame.unionByName, known), "values")]
-    return reduce(DataFrame.unionByName, known)
+    return reduce(DataFrame.unionByName, known).select("lane", "id", "bits")
+
+
+def _in_memory(run: TrackedRun, whole: Compact, changed: DataFrame) -> DataFrame:
+    given = changed.toArrow()
+    out = []
+    for lane in pc.unique(given["lane"]).to_pylist():
+        own = given.filter(pc.equal(given["lane"], lane))
+        bits = whole.evaluate(own["id"], own["bits"].to_numpy())
+        some = np.flatnonzero(bits != ALL)
+        out.append(pa.table({"lane": pa.array(np.full(len(some), lane, np.int32)), "id": whole.ids.take(pa.array(some)).cast(pa.string()), "bits": pa.array(bits[some])}))
+    schema = pa.schema([("lane", pa.int32()), ("id", pa.string()), ("bits", pa.int64())])
+    return run.log.sparkSession.createDataFrame(pa.concat_tables(out) if out else schema.empty_table(), "lane int, id string, bits long")
 
 
 def evaluate_many(run: TrackedRun, name: str, scenarios: DataFrame, ids: DataFrame | None = None, values: DataFrame | None = None) -> DataFrame:
@@ -100,14 +144,16 @@ def evaluate_many(run: TrackedRun, name: str, scenarios: DataFrame, ids: DataFra
     ids = (ids if ids is not None else scenarios).select(F.col("scenario_id").cast("int").alias("scenario_id")).distinct()
     if values is None:
         values = gate_values(run, lanes(run, scenarios.unionByName(ids.select("scenario_id", F.lit("").alias("token"), F.lit(True).alias("value")))))
-    roots = run.roots(name).withColumn("id", F.substring("lit", 2, 1 << 20))
-    each = ids.withColumn("lane", F.floor(F.col("scenario_id") / 64).cast("int"))
-    at = roots.crossJoin(F.broadcast(each)).join(values, ["lane", "id"], "left")
+    roots = run.roots(name).withColumn("id", circuit.named("lit"))
+    # a root is joined once a lane; only then its set bits become scenarios
+    each = ids.groupBy(F.floor(F.col("scenario_id") / 64).cast("int").alias("lane")).agg(F.bit_or(F.expr("shiftleft(1L, scenario_id % 64)")).alias("asked"))
+    at = roots.where("lit <> 'F'").crossJoin(F.broadcast(each)).join(values, ["lane", "id"], "left")
     bits = F.coalesce("bits", F.lit(ALL).cast("long"))
-    true = F.expr("bit_get({b}, scenario_id % 64)".replace("{b}", "_bits")) == 1
-    at = at.withColumn("_bits", bits).withColumn("_true", F.when(F.col("lit") == "T", True).when(F.col("lit") == "F", False).when(F.substring("lit", 1, 1) == "-", ~true).otherwise(true))
+    signed = F.when(F.col("lit") == "T", F.lit(ALL).cast("long")).when(F.substring("lit", 1, 1) == "-", F.bitwise_not(bits)).otherwise(bits)
+    at = at.withColumn("_bits", signed.bitwiseAND(F.col("asked"))).where("_bits <> 0")
     columns = [c for c in roots.columns if c not in ("lit", "id")]
-    return at.where("_true").select("scenario_id", *columns)
+    number = F.explode(F.expr("filter(sequence(0, 63), k -> bit_get(_bits, k) = 1)"))
+    return at.select("lane", number.alias("_k"), *columns).select((F.col("lane") * 64 + F.col("_k")).cast("int").alias("scenario_id"), *columns)
 
 
 def evaluate(run: TrackedRun, name: str, scenario: Scenario | None = None) -> DataFrame:
@@ -118,29 +164,37 @@ def evaluate(run: TrackedRun, name: str, scenario: Scenario | None = None) -> Da
     return evaluate_many(run, name, changes, one).drop("scenario_id")
 
 
-def specialize(run: TrackedRun, name: str, known: DataFrame) -> DataFrame:
-    """Partial valuation, known (token, value): ([_x,] columns, certain): certain tuples, and those still open.
-
-    Three values in two lanes: bit 0 takes open tokens as true, bit 1 as false; every gate is evaluated for the
-    ends of what is possible, with negation exchanging them.
-    """
-    gates = run.gates
-    depth = gates.agg(F.max("level")).first()[0] or 0
-    wires = cut(gates.select("id", "kind", "level", F.explode("children").alias("c")).select("id", "kind", "level", F.substring("c", 2, 1 << 20).alias("child"), (F.substring("c", 1, 1) == "-").alias("negated")), "wires")
-    said = known.groupBy("token").agg(F.bool_and("value").alias("v"))
-    said = defaults(run).join(said, "token", "full_outer").select(F.col("token").alias("id"), F.coalesce("v", F.lit(False)).alias("can"), F.coalesce("v", F.lit(False)).alias("must"))
-    values = [cut(said, "known")]
+def _ranges(run: TrackedRun, said: DataFrame, most: int) -> DataFrame:
+    """(id, can, must) of all gates and of the tokens said."""
+    small = compact(run, most)
+    if small is not None and said.count() <= most:
+        given = said.toArrow()
+        can, must = small.evaluate_both(given["id"], *(np.where(given[c].to_numpy(zero_copy_only=False), ALL, 0) for c in ("can", "must")))
+        table = pa.table({"id": small.ids.cast(pa.string()), "can": pa.array(can != 0), "must": pa.array(must != 0)})
+        return said.unionByName(run.log.sparkSession.createDataFrame(table, "id string, can boolean, must boolean"))
+    wires, values = by_level(run), [said]
+    depth = run.gates.agg(F.max("level")).first()[0] or 0
     for level in range(1, depth + 1):
         v = reduce(DataFrame.unionByName, values).withColumnRenamed("id", "child")
         at = wires.where(F.col("level") == level).join(v, "child", "left")
-        gate = F.col("child").like("#%")
-        can, must = F.coalesce("can", F.lit(True)), F.coalesce("must", gate & F.lit(False))
+        can, must = F.coalesce("can", F.lit(True)), F.coalesce("must", F.lit(False))
         at = at.withColumn("_can", F.when(F.col("negated"), ~must).otherwise(can)).withColumn("_must", F.when(F.col("negated"), ~can).otherwise(must))
         values.append(cut(at.groupBy("id").agg(
             F.when(F.first("kind") == "and", F.bool_and("_can")).otherwise(F.bool_or("_can")).alias("can"), F.when(F.first("kind") == "and", F.bool_and("_must")).otherwise(F.bool_or("_must")).alias("must")
         ), "values"))
-    whole = reduce(DataFrame.unionByName, values)
-    roots = run.roots(name).withColumn("id", F.substring("lit", 2, 1 << 20)).join(whole, "id", "left")
+    return reduce(DataFrame.unionByName, values)
+
+
+def specialize(run: TrackedRun, name: str, known: DataFrame, most_local: int | None = None) -> DataFrame:
+    """Partial valuation, known (token, value): ([_x,] columns, certain): certain tuples, and those still open.
+
+    Three values in two lanes: bit 0 takes open tokens as true, bit 1 as false; every gate is evaluated for the
+    ends of what is possible, with negation exchanging them.
+    """
+    said = known.groupBy("token").agg(F.bool_and("value").alias("v"))
+    said = defaults(run).join(said, "token", "full_outer").select(F.col("token").alias("id"), F.coalesce("v", F.lit(False)).alias("can"), F.coalesce("v", F.lit(False)).alias("must"))
+    whole = _ranges(run, cut(said, "known"), MOST_LOCAL if most_local is None else most_local)
+    roots = run.roots(name).withColumn("id", circuit.named("lit")).join(whole, "id", "left")
     can, must, minus = F.coalesce("can", F.lit(True)), F.coalesce("must", F.lit(False)), F.substring("lit", 1, 1) == "-"
     possible = F.when(F.col("lit") == "T", True).when(F.col("lit") == "F", False).when(minus, ~must).otherwise(can)
     certain = F.when(F.col("lit") == "T", True).when(minus, ~can).otherwise(must)
@@ -153,7 +207,7 @@ def stopping_state(run: TrackedRun, scenarios: DataFrame, ids: DataFrame) -> Dat
     assert run.stops is not None, "no guards, or tracked without mode='block'"
     values = gate_values(run, lanes(run, scenarios.unionByName(ids.select("scenario_id", F.lit("").alias("token"), F.lit(True).alias("value")))))
     each = ids.select("scenario_id", F.floor(F.col("scenario_id") / 64).cast("int").alias("lane"))
-    at = run.stops.withColumn("id", F.substring("lit", 2, 1 << 20)).crossJoin(F.broadcast(each)).join(values, ["lane", "id"], "left").withColumn("_bits", F.coalesce("bits", F.lit(ALL).cast("long")))
+    at = run.stops.withColumn("id", circuit.named("lit")).crossJoin(F.broadcast(each)).join(values, ["lane", "id"], "left").withColumn("_bits", F.coalesce("bits", F.lit(ALL).cast("long")))
     on = F.expr("bit_get(_bits, scenario_id % 64)") == 1
     goes_on = F.when(F.col("lit") == "T", True).when(F.col("lit") == "F", False).when(F.substring("lit", 1, 1) == "-", ~on).otherwise(on)
     return at.where(~goes_on).groupBy("scenario_id", EXEC).agg(F.min(F.struct("step", "state")).alias("s")).select("scenario_id", EXEC, "s.step", "s.state")
@@ -171,8 +225,7 @@ def patch(run: TrackedRun, base: DataFrame, changed: DataFrame) -> DataFrame:
     base: values of all gates, computed once (`gate_values`).  Walks upward from the changed tokens and stops at
     gates that keep their value, so a scenario of a few tokens costs what hangs on them, not the whole circuit.
     """
-    wires = run.gates.select("id", "kind", "level", F.explode("children").alias("c")).select("id", "kind", "level", F.substring("c", 2, 1 << 20).alias("child"), (F.substring("c", 1, 1) == "-").alias("negated"))
-    wires = cut(wires, "wires")
+    wires = by_level(run)
     found = cut(changed.select("lane", F.col("token").alias("id"), "bits"), "patch")
     at = 0
     while True:
@@ -190,7 +243,7 @@ def patch(run: TrackedRun, base: DataFrame, changed: DataFrame) -> DataFrame:
         signed = joined.withColumn("v", F.when(F.col("negated"), F.bitwise_not(bits)).otherwise(bits))
         value = signed.groupBy("lane", "id").agg(F.when(F.first("kind") == "and", F.bit_and("v")).otherwise(F.bit_or("v")).alias("bits"))
         kept = base.select("lane", "id", F.col("bits").alias("was"))
-        differs = value.join(kept, ["lane", "id"], "left").where(F.col("was").isNull() | (F.col("was") != F.col("bits"))).select("lane", "id", "bits")
+        differs = value.join(kept, ["lane", "id"], "left").where(F.coalesce("was", F.lit(ALL).cast("long")) != F.col("bits")).select("lane", "id", "bits")
         found = cut(found.unionByName(differs), "patch")
 
 

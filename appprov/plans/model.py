@@ -262,6 +262,8 @@ class ProcessSpec:
 
     def validate(self) -> "ProcessSpec":
         for e in self.edges.values():
+            if any(name.startswith(("#", "t:")) for name in (e.id, e.token)):
+                raise RuleError(f"{e.id}: `#` begins the ids of gates, `t:` those of tuples")
             for r in e.rules:
                 if r.rel in self.inputs:
                     raise RuleError(f"{e.id} writes the user's input {r.rel}")
