@@ -181,7 +181,7 @@ def run_many_users(spark, d):
     return named(replay.run(shop.spec(), log, shop.database(spark, d))["Purchase"])
 
 
-@query(_again(off="edge_id = 'p7' OR exec_id > 40"))
+@query(_again())
 def run_shop_sql_baseline(spark, d):
     log = shop.users_log(spark, d).where("edge_id <> 'p7'")
     return named(replay.run_sql(shop.spec(), log, shop.database(spark, d), "Purchase"))
@@ -360,7 +360,7 @@ def why_shop_price(spark, d):
     return named(why.explain_many(_users(spark, d), "Purchase")).withColumn("events", F.array_join("events", ","))
 
 
-@query(f"SELECT s, qty, 'p:0:3' AS events FROM ({stations.VIEWS['Reading']}) WHERE month = 1 AND s < 20")
+@query(f"SELECT s, qty, 'p:0:3' AS events FROM ({stations.VIEWS['Reading']}) WHERE month = 1")
 def why_stations_last_writer(spark, d):
     """A month is inserted, deleted and inserted again: the last insert explains it."""
     spec = ProcessSpec("again", stations.RELATIONS, "s0", {"s3"})
@@ -494,7 +494,7 @@ def _picker() -> ProcessSpec:
     return spec.edge("choose", "a", "b", "+Basket(x) <- Offers(x, _), ?pick(x)").edge("skip", "a", "b").edge("buy", "b", "c", "+Purchase(x, c) <- Basket(x), Catalog(x, c)").validate()
 
 
-@query(f"SELECT 2 + count(*) + 1 + 1 AS n_edges, 2 AS n_stubs, 3 AS longest FROM ({O}) WHERE item < 60")
+@query(f"SELECT 2 + count(*) + 1 + 1 AS n_edges, 2 AS n_stubs, 3 AS longest FROM ({O})")
 def ground_edge_count(spark, d):
     """Candidates of the pick: items on offer, one fresh value of the goal's and one stub; and how many stubs it takes."""
     db = shop.database(spark, d)
@@ -503,7 +503,7 @@ def ground_edge_count(spark, d):
     return spark.createDataFrame([(len(spec.edges), ground.stub_count(_picker(), 1), len(_picker().edges))], "n_edges long, n_stubs int, longest int")
 
 
-@query(f"SELECT 'bought' AS goal, min(item) >= 0 AS possible, true AS verified FROM ({O}) WHERE item < 60 UNION ALL SELECT 'unknown item', false, false")
+@query(f"SELECT 'bought' AS goal, count(*) > 0 AS possible, count(*) > 0 AS verified FROM ({O}) o JOIN ({C}) c ON c.item = o.item UNION ALL SELECT 'unknown item', count(*) > 0, count(*) > 0 FROM ({O}) o JOIN ({C}) c ON c.item = o.item WHERE o.item = -1 AND c.cents = 5")
 def ground_find_input(spark, d):
     """An input that leads to a purchase is found, with its value; an item nobody offers can't be bought."""
     db = shop.database(spark, d)
