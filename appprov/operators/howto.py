@@ -25,7 +25,7 @@ from appprov.plans.model import Edge, ProcessSpec, RuleError
 
 @dataclass(frozen=True)
 class Goal:
-    """op 'tuple' (a relation and its values), 'and', 'or', 'not'."""
+    """op 'tuple' (a relation and its values), 'exact' (a relation and all its tuples), 'and', 'or', 'not'."""
 
     op: str
     rel: str = ""
@@ -45,13 +45,22 @@ class Goal:
     def __invert__(self) -> "Goal":
         return Goal("not", parts=(self,))
 
+    @staticmethod
+    def exactly(rel: str, tuples) -> "Goal":
+        """The relation holds these tuples and no other."""
+        return Goal("exact", rel, tuple(sorted(set(map(tuple, tuples)))))
+
     def tuples(self) -> set[tuple]:
         return {(self.rel, self.values)} if self.op == "tuple" else {t for p in self.parts for t in p.tuples()}
 
-    def holds(self, has) -> bool:
-        if self.op == "tuple":
-            return has(self.rel, self.values)
-        got = [p.holds(has) for p in self.parts]
+    def exact(self) -> set[tuple]:
+        return {(self.rel, self.values)} if self.op == "exact" else {t for p in self.parts for t in p.exact()}
+
+    def holds(self, has, only) -> bool:
+        """has(rel, values) and only(rel, tuples) say what a result holds."""
+        if self.op in ("tuple", "exact"):
+            return (has if self.op == "tuple" else only)(self.rel, self.values)
+        got = [p.holds(has, only) for p in self.parts]
         return not got[0] if self.op == "not" else all(got) if self.op == "and" else any(got)
 
 
@@ -145,18 +154,28 @@ class StateCircuit:
                 out[rel, values] = rows[0]["lit"]
         return out
 
+    def _listed(self, rel: str, tuples: tuple) -> DataFrame:
+        return self.gates.sparkSession.createDataFrame(list(tuples), ", ".join(f"{c} {t}" for c, t in self.spec.relations[rel].columns))
+
+    def exact_literals(self, rel: str, tuples: tuple) -> tuple[set[str], set[str]]:
+        """Conditions of the tuples, and of all others that the relation may hold; tuples of one condition count once."""
+        names, roots, most = self.spec.relations[rel].names, self.relations[rel], 100_000
+        wanted = roots.join(F.broadcast(self._listed(rel, tuples)), names, "left_semi")
+        others = roots.join(F.broadcast(self._listed(rel, tuples)), names, "left_anti").select("lit").distinct().limit(most + 1).collect()
+        if len(others) > most:
+            raise MemoryError(f"{rel}: more than {most} different conditions")
+        want = {r["lit"] for r in wanted.select("lit").distinct().collect()}
+        return want if wanted.count() == len(tuples) else want | {"F"}, {r["lit"] for r in others}
+
     def exactly(self, rel: str, tuples: list[tuple]) -> Goal:
-        """The relation holds these tuples and no other of those it could hold (a bounded relation)."""
-        want = set(map(tuple, tuples))
-        goal = reduce(lambda a, b: a & b, (Goal.contains(rel, *t) for t in sorted(want)))
-        for r in self.relations[rel].select(*self.spec.relations[rel].names).distinct().collect():
-            if tuple(r) not in want:
-                goal = goal & ~Goal.contains(rel, *tuple(r))
-        return goal
+        """The relation holds these tuples and no other of those it could hold."""
+        return Goal.exactly(rel, tuples)
 
     def encoded(self, goal: Goal, kind: str = "flow") -> Encoder:
         lits = self.literals(goal.tuples())
-        roots = self.gates.sparkSession.createDataFrame([("goal", x) for x in set(lits.values())], "root string, lit string")
+        exact = {t: self.exact_literals(*t) for t in goal.exact()}
+        wanted = set(lits.values()).union(*(part for both in exact.values() for part in both))
+        roots = self.gates.sparkSession.createDataFrame([("goal", x) for x in wanted], "root string, lit string")
         local = Local.load(circuit.cone(self.gates, roots, cut).drop("root").distinct())
         enc = Encoder()
         enc.circuit(local)
@@ -164,10 +183,13 @@ class StateCircuit:
         def of(g: Goal) -> int:
             if g.op == "tuple":
                 return enc.lit(lits[g.rel, g.values])
-            ins = [of(p) for p in g.parts]
+            if g.op == "exact":
+                ins = [enc.lit(x) for x in sorted(exact[g.rel, g.values][0])] + [-enc.lit(x) for x in sorted(exact[g.rel, g.values][1])]
+            else:
+                ins = [of(p) for p in g.parts]
             if g.op == "not":
                 return -ins[0]
-            z, sign = enc.var(f"(goal {len(enc.number)})"), 1 if g.op == "and" else -1
+            z, sign = enc.var(f"(goal {len(enc.number)})"), -1 if g.op == "or" else 1
             enc.clauses.extend([-z * sign, i * sign] for i in ins)
             enc.clauses.append([z * sign, *(-i * sign for i in ins)])
             return z
@@ -202,6 +224,46 @@ class StateCircuit:
         found = self.find_all(goal, 1, kind)
         return found[0] if found else None
 
+    def find_shortest(self, goal: Goal, kind: str = "flow") -> tuple[str, ...] | None:
+        """A path with as few edges as any that reaches the goal: shorter ones are asked for until there are none."""
+        best, enc = None, self.encoded(goal, kind)
+        enc.clauses += [[v] for name, v in enc.number.items() if name.startswith("t:")]
+        edges = {e: enc.var(e) for e in self.spec.edges}
+        # rows of counters: of the first i edges at least j are chosen
+        count: dict[tuple[int, int], int] = {}
+        most = max(map(len, [self.find(goal, kind) or ()]))
+        for i, v in enumerate(edges.values()):
+            for j in range(1, min(i + 1, most) + 1):
+                z = count[i, j] = enc.var(f"(count {i} {j})")
+                if (i - 1, j) in count:
+                    enc.clauses.append([-count[i - 1, j], z])
+                if j == 1 or (i - 1, j - 1) in count:
+                    enc.clauses.append([-v, z] if j == 1 else [-v, -count[i - 1, j - 1], z])
+        while most:
+            got = Solver([*enc.clauses, *([-count[i, j]] for i, j in count if j > most)], len(enc.number)).solve()
+            if not got.satisfiable:
+                return best
+            best, at = [], self.spec.start
+            while at not in self.spec.finals:
+                best.append(next(e for e, v in edges.items() if got.model[v] and self.spec.edges[e].src == at))
+                at = self.spec.edges[best[-1]].dst
+            best, most = tuple(best), len(best) - 1
+        return best
+
+    def bind(self, values: dict) -> "StateCircuit":
+        """Stubs get concrete values, once a question names them; each a value of its own that the data don't have."""
+        if len(set(values.values())) < len(values):
+            raise RuleError("two stubs can't be one value")
+        def bound(c):
+            out = F.col(c)
+            for stub, value in values.items():
+                out = F.when(F.col(c) == F.lit(stub), F.lit(value)).otherwise(out)
+            return out
+        kinds = {type(v) for v in values}
+        fits = lambda kind: (kind == "string") == (str in kinds)
+        relations = {n: df.select(*((bound(c).cast(k) if fits(k) else F.col(c)).alias(c) for c, k in self.spec.relations[n].columns), "lit") for n, df in self.relations.items()}
+        return StateCircuit(self.spec, relations, self.gates, self.db, {e: {c: values.get(v, v) for c, v in given.items()} for e, given in self.inputs.items()})
+
     def possible(self, goal: Goal) -> bool:
         return self.find(goal) is not None
 
@@ -217,7 +279,13 @@ class StateCircuit:
             columns = self.spec.relations[rel].columns
             return not result[rel].where(reduce(lambda a, b: a & b, (F.col(c) == F.lit(v).cast(k) for (c, k), v in zip(columns, values)))).isEmpty()
 
-        return goal.holds(has)
+        def only(rel, tuples):
+            names = self.spec.relations[rel].names
+            want = self._listed(rel, tuples)
+            got = result[rel].select(*names).distinct()
+            return got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+
+        return goal.holds(has, only)
 
 
 def build(spec: ProcessSpec, db: dict[str, DataFrame], inputs: dict[str, dict] | None = None) -> StateCircuit:

@@ -168,8 +168,8 @@ def _users(spark, d, **options) -> TrackedRun:
     return tracker.track(shop.spec(), shop.users_log(spark, d), shop.database(spark, d), **options)
 
 
-def _again(result: str = "Purchase", views=None, off: str = "edge_id = 'p7'", columns: str = "_x AS exec_id, item, cents", mode: str = "skip", steps=None) -> str:
-    return run_as_sql(shop.spec(), steps or shop.STEPS, views or shop.VIEWS, shop.users_log_sql(), result, mode, f"SELECT {columns} FROM {{R}}", off)
+def _again(result: str = "Purchase", views=None, off: str = "edge_id = 'p7'", columns: str = "_x AS exec_id, item, cents", mode: str = "skip", steps=None, log=None) -> str:
+    return run_as_sql(shop.spec(), steps or shop.STEPS, views or shop.VIEWS, log or shop.users_log_sql(), result, mode, f"SELECT {columns} FROM {{R}}", off)
 
 
 KEPT_OFFERS = {"Catalog": C, "Offers": f"SELECT * FROM ({O}) o_ WHERE NOT item % 3 = 0"}
@@ -187,6 +187,16 @@ def run_shop_sql_baseline(spark, d):
     return named(replay.run_sql(shop.spec(), log, shop.database(spark, d), "Purchase"))
 
 
+BROWSING = dict(steps=shop.browsing_steps(4), log=shop.browsing_log_sql(4))
+
+
+@query(_again(**BROWSING))
+def run_shop(spark, d):
+    """Users who pick up to four items and take the third out again."""
+    log = shop.browsing_log(spark, d, 4).where("edge_id <> 'p7'")
+    return named(replay.run(shop.spec(), log, shop.database(spark, d))["Purchase"])
+
+
 # provenance
 
 
@@ -196,6 +206,7 @@ def _tokens(run: TrackedRun, name: str) -> DataFrame:
 
 @query(f"SELECT u AS exec_id, item, concat('p:', u, ':2,t:Offers:', item, '|', offer) AS tokens FROM ({PICKED})")
 def prov_insert_tokens(spark, d):
+    """All users, up to their pick: what a single insertion makes, before later events add their tokens."""
     run = tracker.track(shop.spec(), shop.users_log(spark, d).where("step <= 2"), shop.database(spark, d))
     return _tokens(run, "Basket")
 
@@ -213,6 +224,7 @@ def prov_delete_tokens(spark, d):
 @query(f"""SELECT u AS exec_id, item, price AS cents, concat('p:', u, ':2,p:', u, ':4,p:', u, ':5,t:Catalog:', item, '|', cents, ',t:Offers:', item, '|', offer) AS tokens
 FROM (SELECT *, cents AS price FROM ({PICKED}) UNION ALL SELECT *, offer AS price FROM ({PICKED}))""")
 def prov_modify_tokens(spark, d):
+    """All users, up to the prepared price change: what a single modification makes of both its sides."""
     return _tokens(tracker.track(shop.spec(), shop.users_log(spark, d).where("step <= 5"), shop.database(spark, d)), "Purchase")
 
 
@@ -237,11 +249,31 @@ def prov_track_stations_result(spark, d):
     return whatif.evaluate(run, "Observed").select("s", "month", "qty")
 
 
-@query(f"SELECT 'p:' || u || ':' || s AS token, count(*) AS n FROM ({PICKED}), (SELECT unnest([2, 4]) AS s) GROUP BY 1")
+@query(f"""WITH rows_ AS (SELECT u, item, cents FROM ({PICKED}) UNION SELECT u, item, offer FROM ({PICKED}))
+SELECT 'event' AS policy, 'p:' || u || ':' || s AS token, count(*) AS n FROM rows_, (SELECT unnest([2, 4, 5]) AS s) GROUP BY 2 UNION ALL SELECT 'edge', e, count(*) FROM rows_, (SELECT unnest(['p1', 'p4', 'p7']) AS e) GROUP BY 2""")
 def prov_shared_token_policy(spark, d):
-    """Events with a token per execution and step, against one shared by all executions: the same tuples hang on them."""
-    run = tracker.track(shop.spec(), shop.users_log(spark, d).where("step <= 4"), shop.database(spark, d))
-    return tracker.tokens_of(run, "Purchase").select(F.explode("tokens").alias("token")).where("token like 'p:%'").groupBy("token").agg(F.count("*").alias("n"))
+    """Events with a token per execution and step, then with one per edge, shared by all executions: purchases that hang on each."""
+    log, out = shop.users_log(spark, d), []
+    for policy, own in (("event", log), ("edge", log.withColumn("token", F.col("edge_id")))):
+        tokens = tracker.tokens_of(tracker.track(shop.spec(), own, shop.database(spark, d)), "Purchase").select(F.lit(policy).alias("policy"), F.explode("tokens").alias("token"))
+        out.append(tokens.where("token not like 't:%'").groupBy("policy", "token").agg(F.count("*").alias("n")))
+    return out[0].union(out[1])
+
+
+ODD = """SELECT DISTINCT p_brand || '|' AS a, p_type AS b FROM part UNION SELECT p_brand, '|' || p_type FROM part UNION SELECT p_brand || '@1', p_type FROM part UNION SELECT p_brand || CHR(92), p_type FROM part
+UNION SELECT p_brand, CHR(92) || '|' || p_type FROM part UNION SELECT CHR(92) || 'N', p_type FROM part UNION SELECT NULL, p_type FROM part"""
+
+
+@query(f"SELECT a, b FROM ({ODD}) WHERE a IS NULL OR NOT (a LIKE '%|' OR a LIKE '%@1')")
+def prov_odd_strings(spark, d):
+    """Values that hold the marks used in tokens, and nulls: dropping some tuples leaves those that only look alike."""
+    spark.read.parquet(f"{d}/part.parquet").createOrReplaceTempView("appprov_odd_part")
+    odd = spark.sql(ODD.replace("FROM part", "FROM appprov_odd_part"))
+    text = (("a", "string"), ("b", "string"))
+    spec = ProcessSpec("odd", {"Odd": Relation("Odd", text, private=False), "Copy": Relation("Copy", text), "Kept": Relation("Kept", text)}, "s0", {"s2"})
+    spec.edge("copy", "s0", "s1", "+Copy(a, b) <- Odd(a, b)").edge("keep", "s1", "s2", "+Kept(a, b) <- Copy(a, b)")
+    run = tracker.track(spec.validate(), make_log(spark, spec, [("copy", None), ("keep", None)]), {"Odd": odd})
+    return whatif.evaluate(run, "Kept", Scenario.drop_tuples(run, "Odd", "a like '%|' or a like '%@1'")).select("a", "b")
 
 
 @query("SELECT i AS level, 8 * i AS n_gates, 3 * i AS depth, CAST(8 * pow(2, i) - 7 AS BIGINT) AS formula_nodes FROM range(1, 9) t(i)")
@@ -259,11 +291,10 @@ def circuit_and_formula_size_chain(spark, d):
     return spark.createDataFrame(rows, "level long, n_gates long, depth long, formula_nodes long")
 
 
-@query(f"SELECT 'shared' AS kind, count(*) * 1 AS n_gates FROM (SELECT DISTINCT u, item FROM ({PICKED})) UNION ALL SELECT 'not shared', count(*) FROM ({PICKED})")
+@query("SELECT 'shared' AS kind, 8 * 4 AS n_gates UNION ALL SELECT 'not shared', 8 * 4 * 5")
 def circuit_sharing(spark, d):
-    """Gates of the picks with and without merging equal ones."""
-    log, db = shop.users_log(spark, d).where("step <= 2"), shop.database(spark, d)
-    both = [tracker.track(shop.spec(), log, db, share=s).gates.select(F.lit(k).alias("kind")) for k, s in (("shared", True), ("not shared", False))]
+    """Gates of the doubling chain that five executions take under the same tokens, with and without merging equal ones."""
+    both = [tracker.track(*synthetic.chain(spark, 4, 5), share=s).gates.select(F.lit(k).alias("kind")) for k, s in (("shared", True), ("not shared", False))]
     return both[0].union(both[1]).groupBy("kind").agg(F.count("*").alias("n_gates"))
 
 
@@ -276,6 +307,14 @@ def whatif_drop_tuple(spark, d):
     return named(whatif.evaluate(run, "Purchase", Scenario.drop_tuples(run, "Offers", "item % 3 = 0")))
 
 
+@query(_again(views=KEPT_OFFERS, off="edge_id = 'p7' OR (edge_id = 'p5' AND exec_id % 2 = 0)", **BROWSING))
+def whatif_drop_many(spark, d):
+    """A third of the offers gone and every second user's removals off, where users pick up to four items."""
+    run = tracker.track(shop.spec(), shop.browsing_log(spark, d, 4), shop.database(spark, d))
+    s = Scenario.drop_tuples(run, "Offers", "item % 3 = 0") & Scenario.disable(run, "edge_id = 'p5' and exec_id % 2 = 0")
+    return named(whatif.evaluate(run, "Purchase", s))
+
+
 @query(_again(off="edge_id = 'p7' OR (step = 2 AND exec_id % 2 = 0)"))
 def whatif_disable_event(spark, d):
     run = _users(spark, d)
@@ -310,7 +349,7 @@ def whatif_partial(spark, d):
 
 @query(f"SELECT CAST(i AS INT) AS scenario_id, count(*) AS n FROM ({PICKED}), range(64) s(i) WHERE item % 64 <> i GROUP BY 1")
 def whatif_64_scenarios(spark, d):
-    run = tracker.track(shop.spec(), shop.users_log(spark, d).where("step <= 4"), shop.database(spark, d))
+    run = _users(spark, d)
     tokens = tracker.tracked_tokens(run, "Offers").select(F.expr("cast(item % 64 as int)").alias("scenario_id"), "token", F.lit(False).alias("value"))
     ids = spark.range(64).select(F.col("id").cast("int").alias("scenario_id"))
     return whatif.evaluate_many(run, "Purchase", tokens, ids).groupBy("scenario_id").agg(F.count("*").alias("n"))
@@ -473,6 +512,56 @@ def howto_find_verified(spark, d):
     return _answers(_flow(spark, d, "curate"), goals)
 
 
+EXCLUDING = {"one not two": f"{_has(1)} AND NOT {_has(2)}", "two not one": f"{_has(2)} AND NOT {_has(1)}", "neither": f"NOT {_has(1)} AND NOT {_has(2)}", "first ten without eleven": " AND ".join(_has(x) for x in range(1, 11)) + f" AND NOT {_has(11)}"}
+
+
+@query(_goals_sql("curate", list(EXCLUDING.items())))
+def howto_excluding(spark, d):
+    """Tuples wanted while others must not be there."""
+    has = lambda x: Goal.contains("Corpus", x)
+    goals = {"one not two": has(1) & ~has(2), "two not one": has(2) & ~has(1), "neither": ~has(1) & ~has(2), "first ten without eleven": reduce(lambda a, b: a & b, map(has, range(1, 11))) & ~has(11)}
+    return _answers(_flow(spark, d, "curate"), goals)
+
+
+#: goal -> labels of the vectors that the class members must be, no more and no fewer
+EXACT = {"odd ones": (1,), "even ones": (0, 2), "even ones but two": (0,), "both kinds": (0, 1), "none": ()}
+
+
+def _exact_sql(labels: tuple) -> str:
+    want = f"SELECT label, vec_id AS v FROM embeddings WHERE label IN ({', '.join(map(str, labels)) or 'NULL'})"
+    return f"(SELECT count(*) FROM r_ WHERE path = p) = (SELECT count(*) FROM ({want}) w_) AND (SELECT count(*) FROM r_ JOIN ({want}) w_ ON w_.label = r_.label AND w_.v = r_.v WHERE path = p) = (SELECT count(*) FROM ({want}) w_)"
+
+
+@query(_goals_sql("vectors", [(g, _exact_sql(labels)) for g, labels in EXACT.items()]))
+def howto_exact(spark, d):
+    """Whole instances: all class members, and nothing else."""
+    rows = [(r["label"], r["vec_id"]) for r in spark.read.parquet(f"{d}/embeddings.parquet").where("label <= 2").select("label", "vec_id").collect()]
+    return _answers(_flow(spark, d, "vectors"), {g: Goal.exactly("Member", [x for x in rows if x[0] in labels]) for g, labels in EXACT.items()})
+
+
+@query(f"SELECT label, v, count(*) AS n_runs FROM ({_paths_sql('vectors')}) GROUP BY label, v")
+def howto_brute_force(spark, d):
+    """The baseline: every run, executed again; how many of them reach each tuple."""
+    _, results = howto.run_all_paths(flows.spec("vectors"), {k: cut(v, k) for k, v in flows.database(spark, d, "vectors").items()})
+    return results["Member"].groupBy("label", "v").agg(F.count("*").alias("n_runs"))
+
+
+@query("SELECT * FROM (VALUES ('given', 'A'), ('free', 'A;B')) t(tuples, paths)")
+def howto_free_tuples(spark, d):
+    """If the tuple may be missing from the start, the way that doesn't touch it does, too."""
+    plan = howto.build(*synthetic.parallel_edges(spark))
+    found = {k: plan.find_all(~Goal.contains("R", "t"), 9, free_tuples=free) for k, free in (("given", False), ("free", True))}
+    return spark.createDataFrame([(k, ";".join(sorted({" ".join(p) for p in paths}))) for k, paths in found.items()], "tuples string, paths string")
+
+
+@query("SELECT * FROM (VALUES ('x', 'direct end'), ('not x', NULL)) t(goal, path)")
+def howto_shortest(spark, d):
+    """Of the runs that reach a goal, one with as few steps as any."""
+    plan = howto.build(*synthetic.detours(spark))
+    found = {"x": plan.find_shortest(Goal.contains("R", "x")), "not x": plan.find_shortest(~Goal.contains("R", "x"))}
+    return spark.createDataFrame([(g, p and " ".join(p)) for g, p in found.items()], "goal string, path string")
+
+
 @query("SELECT * FROM (VALUES ('t', 'B'), ('not t', 'A')) t(goal, paths)")
 def howto_parallel_edges(spark, d):
     """A branch not taken must not pass its tuples on; both path constraints agree."""
@@ -514,6 +603,21 @@ def ground_find_input(spark, d):
     return _answers(plan, goals).withColumnRenamed("satisfiable", "possible")
 
 
+@query("SELECT r_regionkey AS region, true AS possible, true AS verified, 'one#77,two#77' AS path FROM region UNION ALL SELECT -5, false, false, NULL")
+def ground_bind(spark, d):
+    """Stubs stand for values that a question names later: one circuit, bound to 77, answers for each region."""
+    keys = [r[0] for r in spark.read.parquet(f"{d}/region.parquet").select("r_regionkey").orderBy("r_regionkey").collect()]
+    spec, db = synthetic.echo(spark, keys)
+    grounded, inputs = ground.ground(spec, db, stubs=[-1, -2])
+    plan = howto.build(grounded, db, inputs).bind({-1: 77, -2: 78})
+    rows = []
+    for k in [*keys, -5]:
+        goal = Goal.contains("Out", 77, k) & Goal.contains("Out", 77, 77) & ~Goal.contains("Out", 78, k)
+        path = plan.find(goal)
+        rows.append((k, path is not None, path is not None and plan.verify(path, goal), path and ",".join(f"{e}#{v['v']}" for e, v in ground.lift(path, plan.inputs, {}))))
+    return spark.createDataFrame(rows, "region int, possible boolean, verified boolean, path string")
+
+
 @query("""SELECT concat('p1(', CASE WHEN k IN (7, 11) THEN k::VARCHAR ELSE '?1' END, ')') AS pattern, count(*) AS n FROM (
 SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k FROM events WHERE event_type = 'click') GROUP BY 1""")
 def ground_classes(spark, d):
@@ -531,7 +635,7 @@ SELECT i, relation, CASE WHEN u % 2 = 0 THEN 'even' ELSE 'odd' END AS kind FROM
 GROUP BY ROLLUP (CAST(i AS INT), relation, kind)""")
 def impact_rollup(spark, d):
     """Tuples lost per scenario (offers of one remainder gone), relation and kind of user, with subtotals."""
-    run = tracker.track(shop.spec(), shop.users_log(spark, d).where("step <= 4"), shop.database(spark, d))
+    run = _users(spark, d)
     tokens = tracker.tracked_tokens(run, "Offers").select(F.expr("cast(item % 3 as int)").alias("scenario_id"), "token", F.lit(False).alias("value"))
     ids = spark.range(3).select(F.col("id").cast("int").alias("scenario_id"))
     values = whatif.gate_values(run, whatif.lanes(run, tokens))
@@ -547,8 +651,7 @@ def impact_rollup(spark, d):
 @query(f"SELECT concat('t:Offers:', item, '|', offer) AS event, count(*) AS n_tuples FROM ({PICKED}) GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 10")
 def topk_tuples(spark, d):
     """The ten offers that most baskets hang on."""
-    run = tracker.track(shop.spec(), shop.users_log(spark, d).where("step <= 2"), shop.database(spark, d))
-    each = tracker.tokens_of(run, "Basket").select(F.explode("tokens").alias("event")).where("event like 't:%'")
+    each = tracker.tokens_of(_users(spark, d), "Basket").select(F.explode("tokens").alias("event")).where("event like 't:Offers:%'")
     return reports.influential(each, 10)
 
 
@@ -565,13 +668,13 @@ def step_windows(spark, d):
 
 
 @query("""WITH v AS (SELECT DISTINCT l_partkey AS item, CAST(l_shipdate AS DATE) AS since, max(CAST(round(l_extendedprice * 100) AS BIGINT)) AS cents FROM lineitem GROUP BY 1, 2),
-f AS (SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS item, CAST(ts AS DATE) - 9000 + 9000 AS day FROM events WHERE event_type = 'click')
+f AS (SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS item, DATE '1992-01-15' + CAST(event_id % 3500 AS INT) AS day FROM events WHERE event_type = 'click')
 SELECT event_id, f.item, (SELECT v.cents FROM v WHERE v.item = f.item AND v.since <= f.day ORDER BY v.since DESC LIMIT 1) AS cents FROM f""")
 def asof_price(spark, d):
-    """The price that a click saw: the latest shipped price of its item at that day."""
+    """The price that a click saw: the latest shipped price of its item at that day; clicks are spread over the days of shipping."""
     line = spark.read.parquet(f"{d}/lineitem.parquet")
     versions = line.groupBy(F.col("l_partkey").alias("item"), F.to_date("l_shipdate").alias("since")).agg(F.max(F.round(F.col("l_extendedprice") * 100).cast("long")).alias("cents"))
-    clicks = spark.read.parquet(f"{d}/events.parquet").where("event_type = 'click'").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("item"), F.to_date("ts").alias("day"))
+    clicks = spark.read.parquet(f"{d}/events.parquet").where("event_type = 'click'").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("item"), F.date_add(F.lit("1992-01-15").cast("date"), (F.col("event_id") % 3500).cast("int")).alias("day"))
     return reports.as_of(clicks, versions, "item", "day", "since", "cents").select("event_id", "item", "cents")
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from appprov.operators.tracker import make_log
@@ -65,16 +65,45 @@ def picks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return events.join(offers, "item", "left").groupBy("user_id").agg(F.coalesce(F.min(F.when(F.col("offered"), F.col("item"))), F.min("item")).alias("item"))
 
 
-def users_log(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One scripted execution per user of `events`."""
-    s = spec()
-    script = spark.createDataFrame([(k, e, s.edges[e].token) for k, e in STEPS], "step int, edge_id string, token string")
-    each = picks(spark, sf_dir).crossJoin(F.broadcast(script))
+def _logged(each: DataFrame) -> DataFrame:
     token = F.concat(F.lit("p:"), F.col("user_id").cast("string"), F.lit(":"), F.col("step").cast("string"))
-    given = F.when(F.col("edge_id") == "p1", F.create_map(F.lit("item"), F.col("item").cast("string"))).otherwise(F.create_map().cast("map<string,string>"))
+    given = F.when(F.col("edge_id").isin("p1", "p2", "p5"), F.create_map(F.lit("item"), F.col("item").cast("string"))).otherwise(F.create_map().cast("map<string,string>"))
     return each.select(F.col("user_id").cast("long").alias("exec_id"), "step", "edge_id", token.alias("token"), given.alias("user_input"))
 
 
+def users_log(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One scripted execution per user of `events`."""
+    script = spark.createDataFrame(STEPS, "step int, edge_id string")
+    return _logged(picks(spark, sf_dir).crossJoin(F.broadcast(script)))
+
+
+def browsing_steps(n: int) -> list[tuple[int, str]]:
+    """n picks from the offers, then as many removals of every third of them, then confirming and paying."""
+    middle = ["p1"] * n + ["offers_all"] + ["p5"] * (n // 3)
+    return list(enumerate(["to_offers", *middle, "p4", "p7", "p9"], 1))
+
+
+def browsing_log(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
+    """Every user picks the first n different items clicked (all, if fewer), in order of time, and removes every third one again."""
+    clicks = spark.read.parquet(f"{sf_dir}/events.parquet").where("event_type = 'click'").select("user_id", "ts", "event_id", F.get_json_object("props", "$.k").cast("long").alias("item"))
+    first = clicks.groupBy("user_id", "item").agg(F.min(F.struct("ts", "event_id")).alias("at"))
+    ranked = first.withColumn("k", F.row_number().over(Window.partitionBy("user_id").orderBy("at"))).where(F.col("k") <= n)
+    picked = ranked.select("user_id", "item", (F.col("k") + 1).cast("int").alias("step"), F.lit("p1").alias("edge_id"))
+    removed = ranked.where("k % 3 = 0").select("user_id", "item", (n + 2 + F.expr("k div 3")).cast("int").alias("step"), F.lit("p5").alias("edge_id"))
+    others = spark.createDataFrame([x for x in browsing_steps(n) if x[1] not in ("p1", "p5")], "step int, edge_id string")
+    rest = ranked.select("user_id").distinct().crossJoin(F.broadcast(others)).select("user_id", F.lit(None).cast("long").alias("item"), "step", "edge_id")
+    return _logged(picked.unionByName(removed).unionByName(rest))
+
+
+def browsing_log_sql(n: int) -> str:
+    """The same for DuckDB."""
+    ranked = f"""SELECT user_id, item, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM (
+SELECT user_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS item, min(ts) AS ts, arg_min(event_id, ts) AS event_id FROM events WHERE event_type = 'click' GROUP BY 1, 2) QUALIFY k <= {n}"""
+    others = " UNION ALL ".join(f"SELECT {k} AS step, '{e}' AS edge_id" for k, e in browsing_steps(n) if e not in ("p1", "p5"))
+    return f"""SELECT user_id AS exec_id, CAST(k + 1 AS INT) AS step, 'p1' AS edge_id, item FROM ({ranked}) r_ UNION ALL SELECT user_id, CAST({n + 2} + k // 3 AS INT), 'p5', item FROM ({ranked}) r_ WHERE k % 3 = 0
+UNION ALL SELECT user_id, step, edge_id, CAST(NULL AS BIGINT) FROM (SELECT DISTINCT user_id FROM ({ranked}) r_) u_, ({others}) s_"""
+
+
 def users_log_sql() -> str:
     """The same for DuckDB."""
     picked = PICKS.format(k="json_extract_string(props, '$.k')", offers=OFFERS)

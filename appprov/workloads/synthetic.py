@@ -32,15 +32,21 @@ def unstable(spark: SparkSession):
     return one_relation("unstable", [("-R('c') <- R('c')", ""), ("+R('a') <- R('s')", ""), ("-R('a') <- R('c')", "")], ["c", "s"], spark)
 
 
-def chain(spark: SparkSession, n: int):
-    """Level i + 1 is filled from level i by two ways for each fact: formulas double, circuits don't."""
-    relations = {f"L{i}": Relation(f"L{i}", FACT) for i in range(n + 1)}
+def chain(spark: SparkSession, n: int, executions: int = 1):
+    """Level i + 1 is filled from level i by two ways for each fact: formulas double, circuits don't.
+
+    Several executions take the same steps under the same tokens: all that they derive is alike.
+    """
+    relations = {f"L{i}": Relation(f"L{i}", FACT, private=i > 0) for i in range(n + 1)}
     relations["Link"] = Relation("Link", (("a", "string"), ("b", "string")), private=False)
     spec = ProcessSpec("chain", relations, "s0", {f"s{n}"})
     for i in range(n):
         spec.edge(f"e{i + 1}", f"s{i}", f"s{i + 1}", f"+L{i + 1}(y) <- L{i}(x), Link(x, y)")
     db = {"L0": spark.createDataFrame([("0",), ("1",)], "a string"), "Link": spark.createDataFrame([(a, b) for a in "01" for b in "01"], "a string, b string")}
-    return spec.validate(), make_log(spark, spec, [(f"e{i}", None) for i in range(1, n + 1)]), db
+    log = make_log(spark, spec, [(f"e{i}", None) for i in range(1, n + 1)])
+    if executions > 1:
+        log = log.drop("exec_id").crossJoin(spark.range(executions).withColumnRenamed("id", "exec_id")).select(*log.columns)
+    return spec.validate(), log, db
 
 
 def independent(spark: SparkSession, n: int):
@@ -59,3 +65,17 @@ def parallel_edges(spark: SparkSession):
     spec = ProcessSpec("parallel", {"R": Relation("R", FACT)}, "s0", {"s1"})
     spec.edge("A", "s0", "s1", "-R('t') <- R('t')").edge("B", "s0", "s1")
     return spec.validate(), {"R": spark.createDataFrame([("t",)], "a string")}
+
+
+def echo(spark: SparkSession, keys: list[int]):
+    """The user says a value, which is kept beside every known key; then another one, kept twice."""
+    spec = ProcessSpec("echo", {"Known": Relation("Known", (("v", "long"),), private=False), "Out": Relation("Out", (("v", "long"), ("w", "long")))}, "a", {"c"}, inputs={"say": (("v", "long"),)})
+    spec.edge("one", "a", "b", "+Out(x, y) <- ?say(x), Known(y)").edge("two", "b", "c", "+Out(x, x) <- ?say(x)")
+    return spec.validate(), {"Known": spark.createDataFrame([(k,) for k in keys], "v long")}
+
+
+def detours(spark: SparkSession):
+    """Two ways to the same fact: one of two steps, one of three."""
+    spec = ProcessSpec("detours", {"R": Relation("R", FACT)}, "s0", {"s3"})
+    spec.edge("direct", "s0", "s2", "+R('x') <- R('seed')").edge("out", "s0", "s1").edge("back", "s1", "s2", "+R('x') <- R('seed')").edge("end", "s2", "s3", "-R('seed') <- R('seed')")
+    return spec.validate(), {"R": spark.createDataFrame([("seed",)], "a string")}
