@@ -176,6 +176,7 @@ class Local:
 
     gates: dict[str, tuple[str, tuple[str, ...]]]
     order: list[str]
+    place: dict[str, int] | None = None
 
     @staticmethod
     def of(rows) -> "Local":
@@ -190,12 +191,15 @@ class Local:
         return Local.of(rows)
 
     def below(self, lit: str) -> "Local":
+        """The cone; what it costs follows the cone's size, not the circuit's."""
+        if self.place is None:
+            self.place = {id: i for i, id in enumerate(self.order)}
         seen, stack = set(), [lit[1:]]
         while stack:
             if (id := stack.pop()) in self.gates and id not in seen:
                 seen.add(id)
                 stack += [c[1:] for c in self.gates[id][1]]
-        return Local({i: self.gates[i] for i in seen}, [i for i in self.order if i in seen])
+        return Local({i: self.gates[i] for i in seen}, sorted(seen, key=self.place.__getitem__))
 
     def tokens(self, lit: str | None = None) -> list[str]:
         part = self if lit is None else self.below(lit)

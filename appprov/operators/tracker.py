@@ -10,6 +10,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 from functools import reduce
 
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -189,6 +190,7 @@ class TrackedRun:
     wires: int | None = None  # how many, once counted
     levels: DataFrame | None = None  # the wires by level, once written
     compact: circuit.Compact | None = None  # the circuit in memory, if small and once asked for
+    shared: Broadcast | None = None  # the same for the workers
 
     def roots(self, name: str) -> DataFrame:
         """Columns of the relation and `lit`, the literal of each tuple's condition."""
@@ -265,12 +267,31 @@ def tracked_tokens(run: TrackedRun, name: str) -> DataFrame:
     return base.select("*", token_of(name, rel.names, EXEC in base.columns).alias("token"))
 
 
+MOST_SHARED = 200_000  # gates that are sent to every worker: some 100 MB
+
+
+def shared_circuit(run: TrackedRun) -> Broadcast | None:
+    """The circuit in the workers' memory, if it has at most MOST_SHARED gates; built once a run."""
+    if run.shared is None and run.gates.count() <= MOST_SHARED:
+        run.shared = run.log.sparkSession.sparkContext.broadcast(circuit.Local.load(run.gates, MOST_SHARED))
+    return run.shared
+
+
 def tokens_of(run: TrackedRun, name: str) -> DataFrame:
-    """(_x, columns, tokens): sorted tokens of each tuple's condition, from its cone."""
+    """(_x, columns, tokens): sorted tokens of each tuple's condition, from its cone; equal conditions are looked at once."""
     roots = run.roots(name)
-    numbered = roots.withColumn("root", F.col("lit"))
-    below = circuit.cone(run.gates, numbered.select("root", "lit").distinct(), cut)
-    leaves = below.select("root", F.explode("children").alias("c")).select("root", circuit.named("c").alias("t")).where("t not like '#%'")
-    direct = numbered.where("lit not like '+#%' and lit not like '-#%' and lit not in ('T', 'F')").select("root", circuit.named("lit").alias("t")).distinct()
-    grouped = leaves.union(direct).groupBy("root").agg(F.array_sort(F.collect_set("t")).alias("tokens"))
-    return numbered.join(grouped, "root", "left").drop("root").withColumn("tokens", F.coalesce("tokens", F.array().cast("array<string>")))
+    asked = roots.select("lit").distinct()
+    shared = shared_circuit(run)
+    if shared is not None:
+
+        def find(batches):
+            for pdf in batches:
+                yield pdf.assign(tokens=[shared.value.tokens(x) for x in pdf["lit"]])
+
+        grouped = asked.where("lit not in ('T', 'F')").mapInPandas(find, "lit string, tokens array<string>")
+    else:
+        below = circuit.cone(run.gates, asked.select(F.col("lit").alias("root"), "lit"), cut)
+        leaves = below.select(F.col("root").alias("lit"), F.explode("children").alias("c")).select("lit", circuit.named("c").alias("t")).where("t not like '#%'")
+        direct = asked.where("lit not like '+#%' and lit not like '-#%' and lit not in ('T', 'F')").select("lit", circuit.named("lit").alias("t"))
+        grouped = leaves.union(direct).groupBy("lit").agg(F.array_sort(F.collect_set("t")).alias("tokens"))
+    return roots.join(grouped, "lit", "left").select(*roots.columns, F.coalesce("tokens", F.array().cast("array<string>")).alias("tokens"))

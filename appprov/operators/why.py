@@ -8,7 +8,6 @@ first; the rest of the run never matters.  Tuple tokens are true.
 from __future__ import annotations
 
 import random
-from itertools import combinations
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -18,7 +17,7 @@ from appprov.functions.sat import Encoder, Solver
 from appprov.functions.storage import cut
 from appprov.operators import circuit
 from appprov.operators.circuit import Local
-from appprov.operators.tracker import TrackedRun, tokens_of
+from appprov.operators.tracker import TrackedRun, shared_circuit, tokens_of
 
 
 class Cone:
@@ -105,16 +104,33 @@ class Cone:
         return [e for e in self.events if e in kept]
 
     def all_minimal(self, limit: int = 4096) -> list[tuple[str, ...]]:
-        """All minimal explanations, smallest first (small cones only)."""
-        found: list[frozenset[str]] = []
-        for k in range(len(self.events) + 1):
-            for c in combinations(self.events, k):
-                kept = frozenset(c)
-                if not any(f <= kept for f in found) and self.is_stable(kept, "exhaustive"):
-                    found.append(kept)
-                    if len(found) >= limit:
-                        raise MemoryError(f"more than {limit} minimal explanations")
-        return [tuple(e for e in self.events if e in f) for f in found]
+        """All minimal explanations, smallest first.
+
+        What contains a stable set is stable.  So a solver proposes sets that aren't known to be either; a stable one
+        is made smaller until it is minimal, and nothing that contains it is proposed again; another one is made
+        larger as long as it isn't stable, and nothing inside it is proposed again.
+        """
+        number = {e: i for i, e in enumerate(self.events, 1)}
+        proposals, found = Solver([], len(number)), []
+        while (got := proposals.solve()).satisfiable:
+            kept = {e for e, i in number.items() if got.model[i]}
+            if self.is_stable(kept):
+                for e in sorted(kept, key=number.get, reverse=True):
+                    if self.is_stable(kept - {e}):
+                        kept.discard(e)
+                found.append(kept)
+                if len(found) > limit:
+                    raise MemoryError(f"more than {limit} minimal explanations")
+                clause = [-number[e] for e in kept]
+            else:
+                for e in self.events:
+                    if e not in kept and not self.is_stable(kept | {e}):
+                        kept.add(e)
+                clause = [i for e, i in number.items() if e not in kept]
+            if not clause:  # the empty set explains it, or nothing does
+                break
+            proposals.add(clause)
+        return sorted((tuple(e for e in self.events if e in f) for f in found), key=lambda f: (len(f), [number[e] for e in f]))
 
     def full(self) -> list[str]:
         """All tokens of the condition: what full provenance offers as an explanation."""
@@ -145,28 +161,33 @@ def cone_of(run: TrackedRun, name: str, predicate: str) -> Cone:
 def explain_many(run: TrackedRun, name: str, predicate: str = "true", method: str = "backward") -> DataFrame:
     """(_x, columns, events): an explanation for every tuple that really is there; tuples are explained in parallel.
 
-    The cones of all roots are found together, level by level; a task gets the cones of its roots one by one.
+    Tuples of one execution with the same condition are explained once.  A small circuit is sent to all tasks; of a
+    larger one, the cones of all conditions are found together, level by level, and a task gets them one by one.
     """
     rel = run.spec.relations[name]
-    roots = run.roots(name).where(predicate).select("_x", F.to_json(F.struct(*rel.names)).alias("row"), "lit")
-    roots = cut(roots.withColumn("root", F.xxhash64("_x", "row")), "roots")
-    below = circuit.cone(run.gates, roots.select("root", "lit"), cut)
-    cones = below.groupBy("root").agg(F.collect_list(F.struct("id", "kind", "children", "level")).alias("gates"))
+    roots = cut(run.roots(name).where(predicate).select("_x", *rel.names, "lit"), "roots")
+    asked = roots.select("_x", "lit").distinct()
     off = run.log.where(F.col("edge_id").isin(*run.hypothetical) if run.hypothetical else F.lit(False)).groupBy(F.col("exec_id").alias("_x")).agg(F.collect_set("token").alias("off"))
-    rows = roots.join(cones, "root", "left").join(event_order(run), "_x").join(off, "_x", "left")
+    rows = asked.join(event_order(run), "_x").join(off, "_x", "left")
+    shared = shared_circuit(run)
+    if shared is None:
+        below = circuit.cone(run.gates, asked.select(F.col("lit").alias("root"), "lit").distinct(), cut)
+        cones = below.groupBy(F.col("root").alias("lit")).agg(F.collect_list(F.struct("id", "kind", "children", "level")).alias("gates"))
+        rows = rows.join(cones, "lit", "left")
 
     def explain(batches):
         for pdf in batches:
             out = []
             for r in pdf.itertuples(index=False):
-                c = Cone(Local.of([] if r.gates is None else list(r.gates)), r.lit, list(r.events), frozenset([] if r.off is None else r.off))
+                local = shared.value if shared is not None else Local.of([] if r.gates is None else list(r.gates))
+                c = Cone(local, r.lit, list(r.events), frozenset([] if r.off is None else r.off))
                 if c.holds(set(c.events)):
-                    out.append((r[0], r.row, getattr(c, method)()))
-            yield pd.DataFrame(out, columns=["_x", "row", "events"])
+                    out.append((r[0], r.lit, getattr(c, method)()))
+            yield pd.DataFrame(out, columns=["_x", "lit", "events"])
 
-    found = rows.select("_x", "row", "lit", "gates", "events", "off").mapInPandas(explain, "_x long, row string, events array<string>")
-    parsed = F.from_json("row", ", ".join(f"{c} {t}" for c, t in rel.columns))
-    return found.select("_x", parsed.alias("r"), "events").select("_x", "r.*", "events")
+    columns = ["_x", "lit", "events", "off"] + (["gates"] if shared is None else [])
+    found = rows.select(*columns).mapInPandas(explain, "_x long, lit string, events array<string>")
+    return roots.join(found, ["_x", "lit"]).select("_x", *rel.names, "events")
 
 
 def cooccurrence(run: TrackedRun, name: str, first: str, second: str) -> DataFrame:
