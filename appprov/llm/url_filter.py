@@ -25,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from appprov.llm.common import renamed
+from appprov.llm.common import renamed, written
 
 PERIOD = 64 * 86_400_000_000  # microseconds
 HOT, SALTS = 1000, 32
@@ -86,10 +86,11 @@ def filter_urls(captures: DataFrame, entries: DataFrame) -> DataFrame:
     patterns = F.array_distinct(F.array_compact(F.concat(suffixes, F.array(F.concat(host, F.lit("/"), segment)))))
     keyed = rows.withColumn("_at", at).withColumn("_patterns", F.when(host.isNotNull() & at.isNotNull(), patterns))
     # one look-up for each (candidates, time) that occurs, not for each capture
-    asked = keyed.where("_patterns is not null").select("_patterns", "_at").distinct()
-    best = active_entries(asked, intervals(entries))
-    found = keyed.where("_patterns is not null").join(best, ["_patterns", "_at"], "left")
-    out = found.unionByName(keyed.where("_patterns is null"), allowMissingColumns=True)  # rows without candidates pass by the join
+    asked = written(keyed.where("_patterns is not null").select("_patterns", "_at").distinct(), "urls-asked")
+    best = active_entries(asked, intervals(entries)).withColumn("_apart", F.lit(0).cast("long"))
+    # rows without candidates find nothing; a number of their own keeps them from meeting under one key
+    apart = F.when(F.col("_patterns").isNull(), F.monotonically_increasing_id()).otherwise(0)
+    out = keyed.withColumn("_apart", apart).join(best, ["_patterns", "_at", "_apart"], "left")
     return out.select(*(F.col(c).alias(n) for n, c in inner.items()), F.coalesce("_best.verdict", F.lit("keep")).alias("verdict"), F.col("_best.pattern").alias("pattern"), F.col("_best.since").alias("since"))
 
 
