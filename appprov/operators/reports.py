@@ -37,6 +37,17 @@ def as_of(facts: DataFrame, versions: DataFrame, key: str, at: str, since: str,
     return facts.join(spans, on, "left").drop("_k", "_since", "_until")
 
 
+def inside(points: DataFrame, intervals: DataFrame, key: str, at: str, start: str, end: str, width: int) -> DataFrame:
+    """points joined to the intervals of their key that hold them (start <= at < end); all three are numbers.
+
+    Time is cut into periods of `width`, and an interval stands in each one it touches: so the join is an equi-join on
+    key and period, and a key with many points and intervals doesn't compare all of them.
+    """
+    spread = intervals.where(F.col(end) > F.col(start)).withColumn("_period", F.explode(F.sequence(F.floor(F.col(start) / width), F.floor((F.col(end) - 1) / width))))
+    probes = points.withColumn("_period", F.floor(F.col(at) / width))
+    return probes.join(spread, [key, "_period"]).where((F.col(start) <= F.col(at)) & (F.col(at) < F.col(end))).drop("_period")
+
+
 def sessions(events: DataFrame, gap_hours: int = 24) -> DataFrame:
     """(user_id, session, started, n_events): sessions numbered per user; a gap of that many hours ends one."""
     order = Window.partitionBy("user_id").orderBy("ts", "event_id")

@@ -61,6 +61,13 @@ class Scenario:
         return self.changes.select(F.lit(scenario_id).alias("scenario_id"), "token", "value")
 
 
+def restrict_log(run: TrackedRun, scenario: Scenario) -> DataFrame:
+    """The steps that the scenario leaves: the sub-sequence that its valuation stands for."""
+    said = scenario.changes.groupBy("token").agg(F.bool_and("value").alias("_said"))
+    usual = ~F.col("edge_id").isin(*run.hypothetical) if run.hypothetical else F.lit(True)
+    return run.log.join(said, "token", "left").where(F.coalesce("_said", usual)).select(*run.log.columns)
+
+
 def defaults(run: TrackedRun) -> DataFrame:
     """Tokens that are false unless a scenario says otherwise."""
     if not run.hypothetical:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition, SimpleDataSourceStreamReader
 
 LOG = "exec_id long, step int, edge_id string, token string, user_input map<string,string>"
 
@@ -46,6 +46,9 @@ class ScriptSource(DataSource):
     def reader(self, schema):
         return ScriptReader(self.options)
 
+    def simpleStreamReader(self, schema):
+        return ScriptStream(self.options)
+
 
 class ScriptReader(DataSourceReader):
     def __init__(self, options):
@@ -61,6 +64,32 @@ class ScriptReader(DataSourceReader):
                 yield x, k, e, f"p:{x}:{k}"
 
 
+class ScriptStream(SimpleDataSourceStreamReader):
+    """The same as a stream: `batch` executions at a time, whole ones."""
+
+    def __init__(self, options):
+        self.script = options.get("script", "").split(",")
+        self.executions, self.batch = int(options.get("executions", "1")), int(options.get("batch", "10"))
+
+    def initialOffset(self):
+        return {"execution": 0}
+
+    def _rows(self, first: int, last: int):
+        return iter([(x, k, e, f"p:{x}:{k}") for x in range(first, last) for k, e in enumerate(self.script, 1)])
+
+    def read(self, start):
+        last = min(self.executions, start["execution"] + self.batch)
+        return self._rows(start["execution"], last), {"execution": last}
+
+    def readBetweenOffsets(self, start, end):
+        return self._rows(start["execution"], end["execution"])
+
+
+def export_json(gates: DataFrame, path: str) -> None:
+    """A line a gate: id, kind, children, level, step."""
+    gates.write.json(path)
+
+
 def save_circuit(gates: DataFrame, path: str) -> None:
     """Append-only store: a folder for each step, so that a step is one atomic append."""
     gates.write.mode("append").partitionBy("step").parquet(path)

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
+from appprov.operators.tracker import track
+
 
 def session_counts(events: DataFrame, gap: str = "24 hours", delay: str = "48 hours") -> DataFrame:
     """(user_id, started, ended, n_events) of every session, batch or stream."""
@@ -44,8 +46,6 @@ class CurrentState(StatefulProcessor):
         self.at = handle.getValueState("at", "state string, step int")
 
     def handleInputRows(self, key, rows, timerValues):
-
-
         state, step = self.at.get() if self.at.exists() else (self.start, 0)
         out = []
         for row in sorted((r for pdf in rows for r in pdf.itertuples(index=False)), key=lambda r: r.step):
@@ -69,6 +69,35 @@ def follow(log: DataFrame, spec) -> DataFrame:
     )
 
 
+def track_batches(spec, db: dict[str, DataFrame], store: str):
+    """For `foreachBatch` on a stream of whole executions: tracks a batch and adds its circuit and relations to the store.
+
+    A batch that comes again replaces what it wrote before; gates are named by their content, so the store's circuit is
+    the union of all folders.
+    """
+
+    def run(batch: DataFrame, batch_id: int) -> None:
+        tracked = track(spec, batch, db)
+        tracked.gates.write.mode("overwrite").parquet(f"{store}/gates/batch={batch_id}")
+        for name, rel in spec.relations.items():
+            if rel.private:
+                tracked.roots(name).write.mode("overwrite").parquet(f"{store}/{name}/batch={batch_id}")
+
+    return run
+
+
+def stored(spark: SparkSession, spec, store: str, name: str) -> DataFrame:
+    """A relation's rows in the store, with their conditions."""
+    return spark.read.parquet(f"{store}/{name}").drop("batch")
+
+
+def track_again(spec, log: DataFrame, late: DataFrame, db: dict[str, DataFrame]):
+    """The runs of the executions that late steps change, and of no others; log: all steps known before."""
+    touched = late.select("exec_id").distinct()
+    whole = log.join(touched, "exec_id", "left_semi").select(*log.columns).union(late.select(*log.columns))
+    return track(spec, whole, db)
+
+
 def split_late(batch: DataFrame, seen: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Rows of a batch that come after all steps seen of their execution, and those that change its history."""
     last = seen.groupBy("exec_id").agg(F.max("step").alias("_last"))

@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from appprov.functions.storage import cut
@@ -18,6 +18,7 @@ from appprov.operators.howto import Goal
 from appprov.operators.tracker import TrackedRun, make_log
 from appprov.operators.whatif import Scenario, scenarios_frame
 from appprov.plans.model import ProcessSpec, Relation, check_paths, rule
+from appprov.plans.sql_functions import register
 from appprov.plans.sql_text import run_as_sql
 from appprov.streaming import sessions
 from appprov.workloads import flows, shop, stations, synthetic
@@ -361,8 +362,7 @@ def commutation_diff(spark, d):
     log, db = shop.users_log(spark, d), shop.database(spark, d)
     run = tracker.track(shop.spec(), log, db)
     s = Scenario.drop_tuples(run, "Offers", "item % 3 = 0") & Scenario.disable(run, "step = 4 and exec_id % 5 = 0")
-    rest = log.where("edge_id <> 'p7' and not (step = 4 and exec_id % 5 = 0)")
-    again = replay.run(shop.spec(), rest, {**db, "Offers": db["Offers"].where("item % 3 <> 0")})
+    again = replay.run(shop.spec(), whatif.restrict_log(run, s), {**db, "Offers": db["Offers"].where("item % 3 <> 0")})
     return reduce(DataFrame.union, (whatif.difference(whatif.evaluate(run, n, s), again[n]).select(F.lit(1).alias("one")) for n in ("Basket", "Purchase"))).agg(F.count("*").alias("n_differences"))
 
 
@@ -685,6 +685,26 @@ def session_runs(spark, d):
     return reports.sessions(spark.read.parquet(f"{d}/events.parquet"))
 
 
+@query("""WITH e AS (SELECT user_id, event_id, event_type, CAST(floor(epoch(ts)) AS BIGINT) AS sec FROM events),
+i AS (SELECT user_id, sec AS opens, least(lead(sec, 1, sec + 86400) OVER (PARTITION BY user_id ORDER BY sec), sec + 86400) AS closes FROM e WHERE event_type = 'purchase')
+SELECT e.event_id, count(*) AS n_open FROM e JOIN i ON i.user_id = e.user_id AND opens <= sec AND sec < closes GROUP BY 1""")
+def interval_events(spark, d):
+    """Events inside the day after a purchase of their user, or until the next purchase."""
+    events = spark.read.parquet(f"{d}/events.parquet").select("event_id", "user_id", "event_type", F.unix_seconds(F.col("ts").cast("timestamp")).alias("at"))
+    following = F.lead("at").over(Window.partitionBy("user_id").orderBy("at"))
+    bought = events.where("event_type = 'purchase'").select("user_id", F.col("at").alias("opens"), F.least(F.coalesce(following, F.col("at") + 86400), F.col("at") + 86400).alias("closes"))
+    return reports.inside(events, bought, "user_id", "at", "opens", "closes", 86400).groupBy("event_id").agg(F.count("*").alias("n_open"))
+
+
+@query(f"SELECT u AS exec_id, item, cents, t AS token FROM ({PICKED}), (SELECT unnest([2, 4, 5]) AS s), LATERAL (SELECT concat('p:', u, ':', s) AS t) UNION ALL SELECT u, item, cents, concat('t:Catalog:', item, '|', cents) FROM ({PICKED}) UNION ALL SELECT u, item, cents, concat('t:Offers:', item, '|', offer) FROM ({PICKED})")
+def sql_functions(spark, d):
+    """Tokens of the purchases at catalogue price, asked for in SQL."""
+    register(_users(spark, d), "appprov_shop")
+    shop.database(spark, d)["Catalog"].createOrReplaceTempView("appprov_shop_catalog")
+    return spark.sql("""SELECT p._x AS exec_id, p.item, p.cents, t.token FROM appprov_shop_Purchase p, LATERAL appprov_shop_tokens(p.lit) t
+        WHERE EXISTS (SELECT 1 FROM appprov_shop_catalog c WHERE c.item = p.item AND c.cents = p.cents)""")
+
+
 @query("SELECT time_bucket(INTERVAL 7 DAYS, CAST(ts AS TIMESTAMP), TIMESTAMP '1970-01-01') AS started, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 def stream_windows_batch_equiv(spark, d):
     """The windowed counts of a stream that reads the table once: equal to the batch's."""

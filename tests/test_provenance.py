@@ -254,3 +254,55 @@ def test_shared_tokens(spark):
     run = tracker.track(spec.validate(), tracker.make_log(spark, spec, [("x", None), ("y", None)]), {"R": spark.createDataFrame([("s",)], "a string")})
     s = Scenario.disable(run, "edge_id = 'x'")
     assert [r["a"] for r in whatif.evaluate(run, "R", s).collect()] == ["s"]
+
+
+def test_arrays_equal_the_cluster(spark, phone):
+    ids = spark.createDataFrame([(0,), (1,), (70,)], "scenario_id int")
+    changes = scenarios_frame(spark, [(1, "p:0:5", True), (70, "p:0:2", False), (0, "t:Catalog:1|320", False)])
+    lanes = whatif.lanes(phone, changes)
+    assert rows(whatif.gate_values(phone, lanes)) == rows(whatif.gate_values(phone, lanes, most_local=0))
+    known = spark.createDataFrame([("p:0:2", True), ("t:Offers:1|299", True)], "token string, value boolean")
+    for name in ("Basket", "Purchase"):
+        slow = whatif.evaluate_many(phone, name, changes, ids, whatif.gate_values(phone, lanes, most_local=0))
+        assert rows(whatif.evaluate_many(phone, name, changes, ids)) == rows(slow)
+        assert rows(whatif.specialize(phone, name, known)) == rows(whatif.specialize(phone, name, known, most_local=0))
+
+
+def test_tuples_that_look_alike(spark):
+    text = (("a", "string"), ("b", "string"))
+    spec = ProcessSpec("p", {"R": Relation("R", text, private=False), "S": Relation("S", text)}, "s0", {"s1"}).edge("e", "s0", "s1", "+S(a, b) <- R(a, b)")
+    pairs = [("p|q", "r"), ("p", "q|r"), ("p\\", "q|r"), ("p", "\\|q|r"), (None, "x"), ("\\N", "x"), ("a@1", "x"), ("a", "x")]
+    run = tracker.track(spec.validate(), tracker.make_log(spark, spec, [("e", None)]), {"R": spark.createDataFrame(pairs, "a string, b string")})
+    assert run.roots("S").select("lit").distinct().count() == len(pairs)
+    for gone in pairs:
+        where = f"a <=> {'null' if gone[0] is None else repr(gone[0])} and b = {gone[1]!r}"
+        if "\\" not in where:
+            left = {(r["a"], r["b"]) for r in whatif.evaluate(run, "S", Scenario.drop_tuples(run, "R", where)).collect()}
+            assert left == set(pairs) - {gone}
+    with pytest.raises(RuleError):
+        ProcessSpec("p", {"R": Relation("R", text)}, "a", {"b"}).edge("t:R:1", "a", "b").validate()
+
+
+def test_shortest_run_and_bound_stubs(spark):
+    plan = howto.build(*synthetic.detours(spark))
+    assert plan.find_shortest(Goal.contains("R", "x")) == ("direct", "end") and plan.find_shortest(Goal.contains("R", "seed")) is None
+    assert {len(p) for p in plan.find_all(Goal.contains("R", "x"), 5)} == {2, 3}
+    spec, db = synthetic.echo(spark, [1, 2])
+    grounded, inputs = ground.ground(spec, db, stubs=[-1, -2])
+    plan = howto.build(grounded, db, inputs).bind({-1: 50, -2: 60})
+    goal = Goal.contains("Out", 50, 1) & Goal.contains("Out", 60, 60)
+    path = plan.find(goal)
+    assert plan.verify(path, goal) and [v["v"] for _, v in ground.lift(path, plan.inputs, {})] == [50, 60]
+    with pytest.raises(RuleError):
+        plan.bind({-1: 5, -2: 5})
+
+
+def test_many_explanations_of_a_long_run():
+    """More events than subsets could be tried of."""
+    events = [f"p:0:{k}" for k in range(1, 31)]
+    local = Local({"#g": ("or", tuple(f"+{e}" for e in events))}, ["#g"])
+    assert why.Cone(local, "+#g", events).all_minimal() == [(e,) for e in events]
+    pairs = Local({f"#{k}": ("or", (f"+{events[2 * k]}", f"+{events[2 * k + 1]}")) for k in range(3)} | {"#g": ("and", ("+#0", "+#1", "+#2"))}, ["#0", "#1", "#2", "#g"])
+    found = why.Cone(pairs, "+#g", events).all_minimal()
+    assert len(found) == 8 and all(len(f) == 3 for f in found)
+    assert why.Cone(Local({}, []), "T", events).all_minimal() == [()]

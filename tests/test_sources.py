@@ -63,3 +63,36 @@ def test_current_state_per_execution(spark):
     first = pd.concat(follower.handleInputRows((1,), rows((2, "p1"), (1, "to_offers")), None))
     second = pd.concat(follower.handleInputRows((1,), rows((3, "p4"), (4, "offers_all")), None))
     assert first.state.tolist() == ["Offers", "Offers"] and second.fits.tolist() == [False, True] and second.state.tolist()[-1] == "All"
+
+
+def test_stream_of_executions_grows_the_store(spark, tmp_path):
+    from appprov.operators import tracker
+    from appprov.workloads import synthetic
+
+    spec, _, db = synthetic.insert_delete_insert(spark)
+    spark.dataSource.register(logs.ScriptSource)
+    stream = spark.readStream.format("execution_log").option("script", "e1,e2,e3").option("executions", 5).option("batch", 3).load().withColumn("user_input", F.create_map().cast("map<string,string>"))
+    one = sessions.track_batches(spec, db, str(tmp_path / "store"))
+    run = stream.writeStream.foreachBatch(lambda df, k: one(df, k) if not df.isEmpty() else None).option("checkpointLocation", str(tmp_path / "offsets")).trigger(processingTime="0 seconds").start()
+    while sessions_seen(spark, spec, tmp_path) < 5:
+        assert run.isActive, run.exception()
+    run.stop()
+    rows = sessions.stored(spark, spec, str(tmp_path / "store"), "R")
+    assert rows.select("_x").distinct().count() == 5
+    log = spark.read.format("execution_log").option("script", "e1,e2").option("executions", 5).load().withColumn("user_input", F.create_map().cast("map<string,string>"))
+    late = spark.createDataFrame([(2, 3, "e3", "p:2:3", {})], log.schema)
+    again = sessions.track_again(spec, log, late, db)
+    assert again.log.select("exec_id").distinct().count() == 1
+    assert {(r["_x"], r["a"]) for r in tracker.tokens_of(again, "R").where("array_contains(tokens, 'p:2:3')").collect()} == {(2, "x")}
+
+
+def sessions_seen(spark, spec, tmp_path):
+    import time
+
+    time.sleep(0.5)
+    if not (tmp_path / "store" / "R").exists():
+        return 0
+    try:
+        return sessions.stored(spark, spec, str(tmp_path / "store"), "R").select("_x").distinct().count()
+    except Exception:  # a folder without files yet
+        return 0
