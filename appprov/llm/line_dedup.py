@@ -243,36 +243,43 @@ def _listed(bitmap):
     return run
 
 
-def _bits(column: str, cells: int):
-    """The bits' numbers, each once."""
+def _bits(column: str, cells: int, parts: int):
+    """The bits' numbers, each once, by ranges of them."""
+    span = cells // parts
 
     def run(batches):
         at = np.unique(np.concatenate([np.empty(0, np.int64), *(np.unique(_low(batch.column(column), cells)) for batch in batches)]))
-        yield pa.RecordBatch.from_arrays([pa.array([at.astype(np.uint32).tobytes()], pa.binary())], names=["bits"])
+        cuts = np.searchsorted(at, np.arange(parts + 1) * span)
+        some = np.flatnonzero(cuts[1:] > cuts[:-1]).tolist()
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array([(at[cuts[k] : cuts[k + 1]] - k * span).astype(np.uint32).tobytes() for k in some], pa.binary())], names=["part", "bits"])
 
     return run
 
 
-def _merge_bits(cells: int):
+def _merge_bits(span: int):
     def run(batches):
-        whole = np.zeros(cells // 8, np.uint8)
+        held: dict[int, np.ndarray] = {}
         for batch in batches:
-            for bits in batch.column("bits").to_pylist():
-                at = np.frombuffer(bits, np.uint32)
+            for part, bits in zip(batch.column("part").to_pylist(), batch.column("bits").to_pylist()):
+                whole, at = held.setdefault(part, np.zeros(span // 8, np.uint8)), np.frombuffer(bits, np.uint32)
                 np.bitwise_or.at(whole, at >> 3, (1 << (at & 7)).astype(np.uint8))
-        yield pa.RecordBatch.from_arrays([pa.array([zlib.compress(whole.tobytes(), 1)], pa.binary())], names=["bits"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int32()), pa.array([zlib.compress(x.tobytes(), 1) for x in held.values()], pa.binary())], names=["part", "bits"])
 
     return run
 
 
 def bitmap_of(values: DataFrame, column: str) -> np.ndarray:
-    """A bit for each value's low digits, 16 bits a value but never more than MOST_CELLS; joined over two levels.  It only rules out."""
+    """A bit for each value's low digits, 16 bits a value but never more than MOST_CELLS.  It only rules out.
+
+    Tasks put together a range of it each, so none reads what all values have left.
+    """
     cells = min(max(LEAST_CELLS, 1 << (16 * values.count() + 1).bit_length()), MOST_CELLS)
-    parts = values.select(column).mapInArrow(_bits(column, cells), "bits binary").repartition(2).mapInArrow(_merge_bits(cells), "bits binary").collect()
-    whole = np.zeros(cells // 8, np.uint8)
-    for p in parts:
-        whole |= np.frombuffer(zlib.decompress(bytes(p["bits"])), np.uint8)
-    return whole
+    tasks = int(values.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    parts = min(1 << tasks.bit_length(), cells >> 10)
+    kind, whole = "part int, bits binary", np.zeros((parts, cells // parts // 8), np.uint8)
+    for p in values.select(column).mapInArrow(_bits(column, cells, parts), kind).repartition(tasks, "part").mapInArrow(_merge_bits(cells // parts), kind).collect():
+        whole[p["part"]] = np.frombuffer(zlib.decompress(bytes(p["bits"])), np.uint8)
+    return whole.reshape(-1)
 
 
 def _live_tokens(bitmap, size: int):
