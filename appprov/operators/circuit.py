@@ -190,11 +190,11 @@ class Local:
             raise MemoryError(f"more than {most} gates: evaluate on Spark, or take a cone")
         return Local.of(rows)
 
-    def below(self, lit: str) -> "Local":
-        """The cone; what it costs follows the cone's size, not the circuit's."""
+    def below(self, *lits: str) -> "Local":
+        """The cone of literals; what it costs follows the cone's size, not the circuit's."""
         if self.place is None:
             self.place = {id: i for i, id in enumerate(self.order)}
-        seen, stack = set(), [lit[1:]]
+        seen, stack = set(), [x[1:] for x in lits]
         while stack:
             if (id := stack.pop()) in self.gates and id not in seen:
                 seen.add(id)

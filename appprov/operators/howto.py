@@ -19,7 +19,7 @@ from appprov.functions.storage import cut
 from appprov.operators import circuit, replay
 from appprov.operators.algebra import EXEC, token_of
 from appprov.operators.circuit import Local, literal, node
-from appprov.operators.tracker import State, annotate, apply_event, make_log, or_groups
+from appprov.operators.tracker import MOST_SHARED, State, annotate, apply_event, make_log, or_groups
 from appprov.plans.model import Edge, ProcessSpec, RuleError
 
 
@@ -134,6 +134,18 @@ class StateCircuit:
     gates: DataFrame
     db: dict[str, DataFrame]
     inputs: dict[str, dict] = field(default_factory=dict)  # of grounded edges
+    small: bool | None = None  # may the whole circuit be held in memory
+    whole: Local | None = None  # it, if so and once asked for
+
+    def cone(self, wanted: set[str]) -> Local:
+        """The cone of literals: of a small circuit from memory, where it stays for further goals, else taken out on Spark."""
+        if self.small is None:
+            self.small = self.gates.count() <= MOST_SHARED
+            self.whole = Local.load(self.gates, MOST_SHARED) if self.small else None
+        if self.whole is not None:
+            return self.whole.below(*wanted)
+        roots = self.gates.sparkSession.createDataFrame([("goal", x) for x in wanted], "root string, lit string")
+        return Local.load(circuit.cone(self.gates, roots, cut).drop("root").distinct())
 
     def save(self, path: str) -> None:
         self.gates.write.parquet(f"{path}/gates")
@@ -175,10 +187,8 @@ class StateCircuit:
         lits = self.literals(goal.tuples())
         exact = {t: self.exact_literals(*t) for t in goal.exact()}
         wanted = set(lits.values()).union(*(part for both in exact.values() for part in both))
-        roots = self.gates.sparkSession.createDataFrame([("goal", x) for x in wanted], "root string, lit string")
-        local = Local.load(circuit.cone(self.gates, roots, cut).drop("root").distinct())
         enc = Encoder()
-        enc.circuit(local)
+        enc.circuit(self.cone(wanted))
 
         def of(g: Goal) -> int:
             if g.op == "tuple":
