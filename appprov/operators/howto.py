@@ -350,8 +350,8 @@ def build(spec: ProcessSpec, db: dict[str, DataFrame], inputs: dict[str, dict] |
             keys = ["dst", *rel.names]
             merged = state.relations[n].join(F.broadcast(at.select(F.col("edge").alias(EXEC), "dst", "token")), EXEC)
             merged = merged.withColumn("_n", node("and", f"array({literal('_g', '_level')}, {literal("concat('+', token)")})"))
-            kept = merged.groupBy(*keys).agg(F.count("*").alias("_c"), F.min("_g").alias("_lo"), F.max("_g").alias("_hi"), F.max("_level").alias("_l"))
-            grouped = or_groups(merged, keys).join(kept.join(F.broadcast(enter), "dst"), keys)
+            also = {"_c": (F.sum, F.lit(1)), "_lo": (F.min, F.col("_g")), "_hi": (F.max, F.col("_g")), "_l": (F.max, F.col("_level"))}
+            grouped = or_groups(merged, keys, also=also).join(F.broadcast(enter), "dst")
             # the same condition behind every way in: the path constraint already says that one is taken
             same = (F.col("_c") == F.col("_ways")) & (F.col("_lo") == F.col("_hi"))
             out = grouped.select(

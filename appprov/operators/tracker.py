@@ -28,18 +28,21 @@ def annotate(df: DataFrame) -> DataFrame:
     return df.withColumn("_g", F.lit(None).cast("string")).withColumn("_level", F.lit(0))
 
 
-def or_groups(rows: DataFrame, keys: list[str], column: str = "_n", kind: str = "or") -> DataFrame:
+def or_groups(rows: DataFrame, keys: list[str], column: str = "_n", kind: str = "or", also: dict[str, tuple] | None = None) -> DataFrame:
     """One gate per group over nodes in `column`: keys, _n, _made (all gates made on the way).
 
     Rows are gathered by buckets of the literal's hash first, so no array holds more than its bucket's share.
+    also: further columns, each (F.sum, F.min or F.max, column), taken on the way in the same two aggregations.
     """
-    rows = rows.select(*keys, F.expr(f"named_struct('lit', {column}.lit, 'level', {column}.level)").alias("_i"), F.col(f"{column}.made").alias("_m"))
+    also = also or {}
+    rows = rows.select(*keys, F.expr(f"named_struct('lit', {column}.lit, 'level', {column}.level)").alias("_i"), F.col(f"{column}.made").alias("_m"), *(value.alias(name) for name, (_, value) in also.items()))
+    again = [how(name).alias(name) for name, (how, _) in also.items()]
     rows = rows.withColumn("_b", F.pmod(F.crc32("_i.lit"), F.lit(16)))
-    parts = rows.groupBy(*keys, "_b").agg(F.collect_set("_i").alias("_is"), F.flatten(F.collect_list("_m")).alias("_ms"))
+    parts = rows.groupBy(*keys, "_b").agg(F.collect_set("_i").alias("_is"), F.flatten(F.collect_list("_m")).alias("_ms"), *again)
     parts = parts.withColumn("_p", node(kind, f"if(size(_is) * 16 <= {FAN_IN}, {no_inputs()}, _is)"))
-    parts = parts.select(*keys, F.expr(f"if(size(_is) * 16 <= {FAN_IN}, _is, array({as_input('_p')}))").alias("_is"), F.concat("_ms", "_p.made").alias("_ms"))
-    whole = parts.groupBy(*keys).agg(F.flatten(F.collect_list("_is")).alias("_is"), F.flatten(F.collect_list("_ms")).alias("_ms"))
-    return whole.withColumn("_n", node(kind, "_is")).select(*keys, "_n", F.concat("_ms", "_n.made").alias("_made"))
+    parts = parts.select(*keys, F.expr(f"if(size(_is) * 16 <= {FAN_IN}, _is, array({as_input('_p')}))").alias("_is"), F.concat("_ms", "_p.made").alias("_ms"), *also)
+    whole = parts.groupBy(*keys).agg(F.flatten(F.collect_list("_is")).alias("_is"), F.flatten(F.collect_list("_ms")).alias("_ms"), *again)
+    return whole.withColumn("_n", node(kind, "_is")).select(*keys, "_n", F.concat("_ms", "_n.made").alias("_made"), *also)
 
 
 @dataclass

@@ -306,3 +306,11 @@ def test_many_explanations_of_a_long_run():
     found = why.Cone(pairs, "+#g", events).all_minimal()
     assert len(found) == 8 and all(len(f) == 3 for f in found)
     assert why.Cone(Local({}, []), "T", events).all_minimal() == [()]
+
+
+def test_all_runs_keep_tuples_with_nulls(spark):
+    columns = (("x", "bigint"), ("y", "string"))
+    spec = ProcessSpec("nulls", {"A": Relation("A", columns, private=False), "B": Relation("B", columns)}, "s", {"f"})
+    spec.edge("e1", "s", "m", "+B(x, y) <- A(x, y)").edge("e2", "s", "m", "+B(x, 'k') <- A(x, _)").edge("e3", "m", "f").validate()
+    plan = howto.build(spec, {"A": spark.createDataFrame([(1, None), (2, "b"), (None, "c")], "x bigint, y string")})
+    assert {tuple(r) for r in plan.relations["B"].select("x", "y").collect()} == {(1, None), (2, "b"), (None, "c"), (1, "k"), (2, "k"), (None, "k")}
