@@ -1,6 +1,8 @@
 import pytest
 from pyspark.sql import functions as F
 
+from appprov.operators import tracker
+from appprov.plans.sql_functions import register
 from appprov.workloads import queries, shop
 from appprov.workloads.queries import QUERIES
 
@@ -42,3 +44,20 @@ def test_grounding_tries_all_offers(spark, sf, monkeypatch):
     assert rows(QUERIES["ground_edge_count"](spark, sf)) == [(len(offers) + 4, 2, 3)]
     assert rows(QUERIES["ground_find_input"](spark, sf)) == [("bought", True, True), ("unknown item", False, False)]
     assert tried == [offers | {-1, -2}] * 2
+
+
+def test_table_functions_of_a_large_circuit(spark, monkeypatch):
+    def asked():
+        names = register(run, "large")
+        lits = " UNION ALL ".join(f"SELECT lit FROM {n}" for n in names) + " UNION ALL SELECT concat(s, id) FROM large_gates, (VALUES '+', '-') v(s) UNION ALL VALUES 'T', 'F', '+t:R:a', '-t:R:a'"
+        return [rows(spark.sql(f"SELECT DISTINCT l.lit, f.* FROM ({lits}) l, LATERAL large_{f} f")) for f in ("tokens(l.lit)", "formula(l.lit, 1000)")]
+
+    run = tracker.track(*shop.tiny(spark))
+    run.gates.createOrReplaceTempView("large_gates")
+    small = asked()
+    assert all(small) and any("!" in f for _, f in small[1])
+    monkeypatch.setattr(tracker, "MOST_SHARED", 0)
+    run.shared = None
+    assert asked() == small
+    with pytest.raises(Exception, match="more nodes than 2"):
+        spark.sql("SELECT f.* FROM large_gates g, LATERAL large_formula(concat('+', g.id), 2) f").collect()
