@@ -3,7 +3,7 @@ from pyspark.sql import functions as F
 
 from appprov.operators import tracker
 from appprov.plans.sql_functions import register
-from appprov.workloads import queries, shop
+from appprov.workloads import queries, shop, stations
 from appprov.workloads.queries import QUERIES
 
 
@@ -61,3 +61,15 @@ def test_table_functions_of_a_large_circuit(spark, monkeypatch):
     assert asked() == small
     with pytest.raises(Exception, match="more nodes than 2"):
         spark.sql("SELECT f.* FROM large_gates g, LATERAL large_formula(concat('+', g.id), 2) f").collect()
+
+
+def test_paths_are_counted_for_the_stations_of_the_table(spark, sf):
+    shapes = [("serial", 24, 1), ("parallel", 8, 3), ("dense", 8, 3), ("parallel", 10, 5), ("dense", 3, 50)]
+    assert [stations.TOPOLOGIES[t](k, f).count_paths() for t, k, f in shapes] == [1, 6561, 6561, 9765625, 125000]
+    readings = {}
+    for s, month, qty in set(rows(spark.read.parquet(f"{sf}/lineitem.parquet").select("l_suppkey", F.month("l_shipdate"), F.col("l_quantity").cast("long")))):
+        readings.setdefault(s, {}).setdefault(month, set()).add(qty)
+    assert len(readings) == 10
+    sizes = {s: (len(m), max(map(len, m.values()))) for s, m in readings.items()}
+    want = [(t, s, k, f, str(f**k)) for s, (k, most) in sizes.items() for t, f in (("serial", 1), ("parallel", most), ("dense", most))]
+    assert rows(QUERIES["howto_paths_count"](spark, sf)) == sorted(want)
